@@ -28,9 +28,11 @@ from .tokens import encoder
 
 #: Steps of one search for a filling, and of the search over whole packings.
 FILL_STEPS = 20_000
-TREE_STEPS = 20_000
+TREE_STEPS = 3_000
 #: Pieces left at which whole packings are searched.
 TREE_PIECES = 60
+#: Up to so many pieces plain best-fit is tried beside the completion, and the better kept.
+BEST_FIT_PIECES = 50_000
 
 
 def fillings(room: int, lengths: list[int], count: dict[int, int], keep: int, steps: int = FILL_STEPS) -> list[tuple[int, ...]]:
@@ -182,7 +184,13 @@ def solve(hist: dict[int, int], cap: int) -> list[tuple[tuple[int, ...], int]]:
                 del count[x]
         out.append((filling, times))
         left -= len(filling) * times
-    return out + [(f, 1) for f in (pack_exactly(count, cap) if count else [])]
+    out += [(f, 1) for f in (pack_exactly(count, cap) if count else [])]
+    made = sum(n for _, n in out)
+    if made > lower_bound(hist, cap) and sum(hist.values()) <= BEST_FIT_PIECES:
+        plain = best_fit(hist, cap)
+        if len(plain) < made:
+            return [(f, 1) for f in plain]
+    return out
 
 
 def pieces(docs: DataFrame, path: str, end_id: int, cap: int) -> DataFrame:
