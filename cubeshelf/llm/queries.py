@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, rans, simhash
+from . import decontam, ngram_lm, packing, rans, simhash
 from .tokens import vocabulary_path
 
 
@@ -27,6 +27,17 @@ def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return back.select("doc_id", "start", "n_tokens", F.crc32("ids").alias("ids_crc32"))
 
 
+def op4_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language-model score of every whole document."""
+    got = ngram_lm.score(table(spark, sf_dir, "documents"))
+    return got.select("doc_id", "n_words", F.round("score", 6).alias("score"))
+
+
+def op10_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every (document, benchmark item) pair within the item's edit budget."""
+    return decontam.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's pieces in as few sequences of 1024 tokens as found."""
     packed = packing.pack(table(spark, sf_dir, "documents"), vocabulary_path("byte_bpe_50k.json"), 2, 1024)
@@ -37,9 +48,13 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash_near_dedup": op1_simhash_near_dedup,
         "op3_token_files": op3_token_files,
+        "op4_backoff_scores": op4_backoff_scores,
         "op5_best_fit_packing": op5_best_fit_packing,
+        "op10_benchmark_leaks": op10_benchmark_leaks,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op4_backoff_scores": ngram_lm.ORACLE_SQL,
+    }
