@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, ngram_lm, packing, rans, simhash
+from . import ann, decontam, ngram_lm, packing, rans, simhash
 from .tokens import vocabulary_path
 
 
@@ -33,6 +33,11 @@ def op4_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", "n_words", F.round("score", 6).alias("score"))
 
 
+def op9_multiprobe_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 10 nearest of every hundredth vector among all others."""
+    return ann.search(table(spark, sf_dir, "embeddings"))
+
+
 def op10_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every (document, benchmark item) pair within the item's edit budget."""
     return decontam.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
@@ -50,6 +55,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_token_files": op3_token_files,
         "op4_backoff_scores": op4_backoff_scores,
         "op5_best_fit_packing": op5_best_fit_packing,
+        "op9_multiprobe_search": op9_multiprobe_search,
         "op10_benchmark_leaks": op10_benchmark_leaks,
     }
 
