@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, decontam, ngram_lm, packing, rans, simhash
+from . import ann, decontam, langid, ngram_lm, packing, quality, rans, simhash
 from .tokens import vocabulary_path
 
 
@@ -33,6 +33,29 @@ def op4_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", "n_words", F.round("score", 6).alias("score"))
 
 
+def op6_crf_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every whole text; a third of the documents is held out from the fit."""
+    docs = table(spark, sf_dir, "documents")
+    model = langid.train(langid.sample(docs))
+    got = langid.identify(docs.select("doc_id", "text"), model)
+    held = F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(3)) == 1
+    return got.select("doc_id", held.alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
+
+
+def ratings_of(labels: DataFrame) -> DataFrame:
+    """Grades 0 toxic, 1 poor, 2 good."""
+    return labels.select("doc_id", F.when(F.col("toxic") == 1, 0).when(F.col("quality") == 0, 1).when(F.col("quality") == 1, 2).alias("grade"))
+
+
+def op8_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Expected grade of every whole document, and whether it is kept as not toxic."""
+    docs = table(spark, sf_dir, "documents")
+    model = quality.fit(*quality.rated_sample(docs, ratings_of(table(spark, sf_dir, "labels"))))
+    got = quality.grade(docs, model)
+    tail = lambda j: F.coalesce(F.get("tails", F.lit(j - 1)), F.lit(0.0))
+    return got.select("doc_id", "expected_grade", tail(1).alias("p_not_toxic"), tail(2).alias("p_good"), (tail(1) >= 0.5).alias("keep"))
+
+
 def op9_multiprobe_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 10 nearest of every hundredth vector among all others."""
     return ann.search(table(spark, sf_dir, "embeddings"))
@@ -55,6 +78,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_token_files": op3_token_files,
         "op4_backoff_scores": op4_backoff_scores,
         "op5_best_fit_packing": op5_best_fit_packing,
+        "op6_crf_language": op6_crf_language,
+        "op8_ordinal_quality": op8_ordinal_quality,
         "op9_multiprobe_search": op9_multiprobe_search,
         "op10_benchmark_leaks": op10_benchmark_leaks,
     }
