@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, decontam, langid, ngram_lm, packing, quality, rans, simhash
+from . import ann, decontam, langid, ngram_lm, packing, pii, quality, rans, simhash
 from .tokens import vocabulary_path
 
 
@@ -21,6 +21,11 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op2_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every whole document with its personal data replaced."""
+    return pii.pseudonymise(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_replaced")
+
+
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ids of every whole document, written as coded files and read back."""
     back = rans.round_trip(spark, table(spark, sf_dir, "documents"), vocabulary_path("word_bpe_49k.json"), 1)
@@ -75,6 +80,7 @@ def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash_near_dedup": op1_simhash_near_dedup,
+        "op2_surrogates": op2_surrogates,
         "op3_token_files": op3_token_files,
         "op4_backoff_scores": op4_backoff_scores,
         "op5_best_fit_packing": op5_best_fit_packing,
