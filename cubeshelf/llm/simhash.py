@@ -78,13 +78,18 @@ def segment_masks(radius: int, segments: int, bits: int = 64) -> list[int]:
     return [sum(part[k] for k in c) for c in combinations(range(segments), segments - radius)]
 
 
+def bit_rows(sketch: np.ndarray) -> np.ndarray:
+    """Sketches (n, words of 64 bits) as rows of single bits."""
+    return np.unpackbits(np.ascontiguousarray(sketch).astype(">u8").view(np.uint8).reshape(len(sketch), -1), axis=1)
+
+
 class BitSlices:
-    """Fingerprints as bit planes, 64 lanes a word."""
+    """Sketches as bit planes, 64 lanes a word."""
 
-    def __init__(self, fps: np.ndarray):
-        self.n = len(fps)
-        bits = np.unpackbits(fps.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).T
-        pad = np.zeros((64, -(-self.n // 64) * 64), np.uint8)
+    def __init__(self, sketch: np.ndarray):
+        self.n = len(sketch)
+        bits = bit_rows(sketch).T
+        pad = np.zeros((len(bits), -(-self.n // 64) * 64), np.uint8)
         pad[:, : self.n] = bits
         self.planes = np.packbits(pad, axis=1, bitorder="little").view("<u8")
         self.idle = np.packbits((np.arange(pad.shape[1]) >= self.n).astype(np.uint8), bitorder="little").view("<u8")
@@ -95,12 +100,12 @@ class BitSlices:
         One pass over the planes serves all queries: a row of counters each, of just
         enough bits to hold the radius, and a mark for lanes beyond it.
         """
-        flip = np.unpackbits(queries.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).astype(bool)
+        flip = bit_rows(queries).astype(bool)
         live = np.arange(len(queries))
         depth = int(radius + 1).bit_length()
         sums = [np.zeros((len(queries), self.planes.shape[1]), "<u8") for _ in range(depth)]
         over = np.broadcast_to(self.idle, sums[0].shape).copy()
-        for k in range(64):
+        for k in range(len(self.planes)):
             carry = np.where(flip[live, k, None], ~self.planes[k], self.planes[k])
             for s in sums:  # carry-save: each counter bit takes the carry of the one below
                 s ^= carry
@@ -150,82 +155,79 @@ def _forest(n: int, pairs: Iterator[tuple[np.ndarray, np.ndarray]]) -> list[tupl
     return out
 
 
-def _links(fps: np.ndarray, side: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """Forest of links among a bucket's fingerprints; of two blocks only links across."""
-    n = len(fps)
+def _links(sketch: np.ndarray, side: np.ndarray, radius: int) -> list[tuple[int, int]]:
+    """Forest of links among a bucket's sketches; of two blocks only links across."""
+    n = len(sketch)
     if n <= 24:  # too few lanes for planes to pay
-        x = fps[:, None] ^ fps[None, :]
-        d = np.bitwise_count(x) <= radius
+        d = np.bitwise_count(sketch[:, None] ^ sketch[None, :]).sum(2, dtype=np.int64) <= radius
         a, b = np.nonzero(np.triu(d, 1))
         return _forest(n, [(a, b)])
     first, second = np.flatnonzero(side == side[0]), np.flatnonzero(side != side[0])
     lanes = second if len(second) else first
-    slices = BitSlices(fps[lanes])
+    slices = BitSlices(sketch[lanes])
 
     def pairs():
         for k in range(0, len(first), 256):
-            q, lane = slices.within(fps[first[k : k + 256]], radius)
+            q, lane = slices.within(sketch[first[k : k + 256]], radius)
             yield first[k : k + 256][q], lanes[lane]
 
     return _forest(n, pairs())
 
 
-def link_classes(classes: DataFrame, radius: int = 2, segments: int = 4, block: int = BLOCK) -> DataFrame:
-    """Links (a, b) among representatives ``rep`` of distinct fingerprints ``fp``."""
-    masks = segment_masks(radius, segments)
-    keyed = classes.select(
-        "fp",
-        "rep",
-        F.explode(F.array(*[F.struct(F.lit(k).alias("choice"), F.col("fp").bitwiseAND(F.lit(m - (1 << 64) if m >> 63 else m)).alias("key")) for k, m in enumerate(masks)])).alias("x"),
-    ).select("fp", "rep", "x.choice", "x.key")
-    # keys of more fingerprints than a block: a table of at most 6 N / block rows, joined, not collected
-    wide = keyed.groupBy("choice", "key").agg(F.count("*").alias("n")).where(F.col("n") > block).withColumn("parts", F.ceil(F.col("n") / block).cast("int"))
-    hot = stage(wide, "wide")
-    here = hot.count()
-    if not here:
+def link_buckets(keyed: DataFrame, sketch: list[str], radius: int, block: int = BLOCK) -> DataFrame:
+    """Links (a, b) of ``rep`` among rows of one (choice, key) whose sketches are within the radius."""
+    # keys of more rows than a block: a table of at most (keys a row) N / block rows, joined, not collected
+    wide = keyed.groupBy("choice", "key").agg(F.count("*").alias("n")).where(F.col("n") > block)
+    hot = stage(wide.withColumn("parts", F.ceil(F.col("n") / block).cast("int")), "wide")
+    if not hot.limit(1).count():
         dealt = keyed.withColumn("cell", F.lit(0)).withColumn("part", F.lit(0))
     else:
         with_parts = keyed.join(hot.select("choice", "key", "parts"), ["choice", "key"], "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
-        mine = with_parts.withColumn("part", F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int"))
+        mine = with_parts.withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
         dealt = mine.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).withColumn(
             "cell", F.least("part", "other") * F.col("parts") + F.greatest("part", "other")
         )
-    dealt = dealt.select("choice", "key", "cell", "part", "fp", "rep")
     by = ["choice", "key", "cell"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
 
-        def work(rows: np.ndarray) -> list[tuple[int, int]]:
-            rep = rows[:, 5]
-            return [(int(rep[a]), int(rep[b])) for a, b in _links(rows[:, 4].astype(np.uint64), rows[:, 3], radius)]
-
-        def groups(rows: np.ndarray, last: bool):
+        def groups(rows: np.ndarray, last: bool) -> list[tuple[int, int]]:
+            out = []
             cut = np.flatnonzero((rows[1:, :3] != rows[:-1, :3]).any(axis=1)) + 1
             edge = np.concatenate([[0], cut, [len(rows)]])
-            stop = len(edge) - 1 if last else len(edge) - 2
-            size = np.diff(edge)[:stop]
+            size = np.diff(edge)[: len(edge) - (1 if last else 2)]
             for k in np.flatnonzero(size > 1):
-                yield from work(rows[edge[k] : edge[k + 1]])
+                own = rows[edge[k] : edge[k + 1]]
+                out += [(int(own[a, 4]), int(own[b, 4])) for a, b in _links(own[:, 5:].astype(np.uint64), own[:, 3], radius)]
             held[:] = [] if last else [rows[edge[-2] :]]
+            return out
 
-        def out(found: list[tuple[int, int]]) -> pa.RecordBatch:
+        def batch(found: list[tuple[int, int]]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array([x[k] for x in found], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
         for b in batches:
-            rows = np.stack([c.to_numpy(zero_copy_only=False).astype(np.int64) for c in b.columns], axis=1)
             if b.num_rows:
-                yield out(list(groups(np.concatenate([*held, rows]), False)))
+                rows = np.stack([c.to_numpy(zero_copy_only=False).astype(np.int64) for c in b.columns], axis=1)
+                yield batch(groups(np.concatenate([*held, rows]), False))
         if held:
-            yield out(list(groups(held[0], True)))
+            yield batch(groups(held[0], True))
 
-    n = width(classes.sparkSession)
-    links = dealt.repartition(n, *by).sortWithinPartitions(*by).mapInArrow(run, "a long, b long")
+    n = width(keyed.sparkSession)
+    links = dealt.select(*by, "part", "rep", *sketch).repartition(n, *by).sortWithinPartitions(*by).mapInArrow(run, "a long, b long")
     found = stage(links, "links")
     drop_stage(hot)
     return found
 
 
+def link_classes(classes: DataFrame, radius: int = 2, segments: int = 4, block: int = BLOCK) -> DataFrame:
+    """Links (a, b) among representatives ``rep`` of distinct fingerprints ``fp``."""
+    signed = [m - (1 << 64) if m >> 63 else m for m in segment_masks(radius, segments)]
+    keys = F.array(*[F.struct(F.lit(k).alias("choice"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for k, m in enumerate(signed)])
+    keyed = classes.select("fp", "rep", F.explode(keys).alias("x")).select("fp", "rep", "x.choice", "x.key")
+    return link_buckets(keyed, ["fp"], radius, block)
+
+
 def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, segments: int = 4) -> DataFrame:
     """(doc_id, fp, component_id) of every row: the smallest doc_id reachable by links."""
     own = stage(fingerprints(docs, words), "fingerprints")
@@ -234,3 +236,70 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, segments:
     comp = connected_components(links)
     moved = classes.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("fp", F.coalesce("component", "rep").alias("component_id"))
     return own.join(moved, "fp").select("doc_id", "fp", "component_id")
+
+
+#: The wide sketch: words of 64 bits, and bands of minima that form its keys.
+WIDE_WORDS = 4
+BANDS = 20
+BAND_ROWS = 4
+_MIX = np.random.default_rng(17).integers(1, 1 << 63, WIDE_WORDS + BANDS * BAND_ROWS).astype(np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def shingle_hashes(text: str | None, words: int, seed: int = 42) -> np.ndarray:
+    """Distinct hashes of all word shingles of a whole text."""
+    from xxhash import xxh64_intdigest
+
+    w = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    n = max(1, len(w) - words + 1) if w else 0
+    return np.unique(np.array([xxh64_intdigest(b" ".join(w[k : k + words]), seed) for k in range(n)], np.uint64))
+
+
+def _mixed(h: np.ndarray, by: np.uint64) -> np.ndarray:
+    x = (h ^ (h >> np.uint64(32))) * by
+    return x ^ (x >> np.uint64(29))
+
+
+def wide_sketch(text: str | None, words: int = 5) -> tuple[list[int], list[int]]:
+    """Majority bits of ``WIDE_WORDS`` hashes of each shingle, and the band keys."""
+    h = shingle_hashes(text, words)
+    if not len(h):
+        return [0] * WIDE_WORDS, [0] * BANDS
+    sketch = []
+    for k in range(WIDE_WORDS):
+        ones = np.zeros(64, np.int64)
+        for a in range(0, len(h), SHINGLES_AT_ONCE):
+            ones += bit_rows(_mixed(h[a : a + SHINGLES_AT_ONCE], _MIX[k])[:, None]).sum(0, dtype=np.int64)
+        sketch.append(int(np.packbits(2 * ones > len(h)).view(">i8")[0]))
+    least = np.array([_mixed(h, m).min() for m in _MIX[WIDE_WORDS:]], np.uint64).reshape(BANDS, BAND_ROWS)
+    key = np.zeros(BANDS, np.uint64)
+    for k in range(BAND_ROWS):
+        key = _mixed(key + least[:, k], _MIX[k])
+    return sketch, key.astype(np.int64).tolist()
+
+
+def similar_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(doc_id, component_id) of rows whose shingle sets are alike to about ``similarity`` or more.
+
+    A similarity of 0.8 is far beyond the few bits that pigeonhole keys allow, so the keys
+    here are bands of the shingles' minima; the comparison is the same, bit sliced over a
+    sketch of 256 bits, whose radius is the expected distance at the similarity and one
+    deviation more.
+    """
+    sketch = [f"s{k}" for k in range(WIDE_WORDS)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            got = [wide_sketch(t, words) for t in b.column(1).to_pylist()]
+            cols = [pa.array([g[0][k] for g in got], pa.int64()) for k in range(WIDE_WORDS)]
+            yield pa.RecordBatch.from_arrays([b.column(0), *cols, pa.array([g[1] for g in got], pa.list_(pa.int64()))], names=["doc_id", *sketch, "bands"])
+
+    bits = 64 * WIDE_WORDS
+    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    radius = int(bits * share + (bits * share * (1 - share)) ** 0.5)
+    schema = "doc_id long, " + "".join(f"{c} long, " for c in sketch) + "bands array<long>"
+    own = stage(docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null").mapInArrow(run, schema), "sketches")
+    classes = stage(own.groupBy(*sketch).agg(F.min(F.struct("doc_id", "bands")).alias("x")).select(*sketch, F.col("x.doc_id").alias("rep"), "x.bands"), "classes")
+    keyed = classes.select(*sketch, "rep", F.posexplode("bands").alias("choice", "key"))
+    comp = connected_components(link_buckets(keyed, sketch, radius))
+    moved = classes.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select(*sketch, F.coalesce("component", "rep").alias("component_id"))
+    return own.join(moved, sketch).select("doc_id", "component_id")
