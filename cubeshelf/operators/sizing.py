@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -46,23 +48,23 @@ def exact_sizes(df: DataFrame, spec: CubeSpec) -> DataFrame:
     finest groups), however many views there are, and no row is multiplied per view.
     """
     n_rows = df.count()
-    done: dict[int, tuple[DataFrame, int]] = {}
     cols = [c for d in spec.dims for c in d.levels]
     finest = df.select(*cols).distinct().persist()
-    sizes = {spec.base_id: n_rows}
-    by_detail = sorted(range(spec.n_views), key=lambda v: (-sum(d.radix - 1 - k for d, k in zip(spec.dims, spec.levels_of(v), strict=True)), v))
-    for v in by_detail:
-        if v == spec.base_id:
-            done[v] = (finest, n_rows)
-            continue
-        src = min((u for u in (v + w for w, d, k in zip(spec.weights(), spec.dims, spec.levels_of(v), strict=True) if k > 0) if u in done), key=lambda u: done[u][1])
-        mine = [c for d, k in zip(spec.dims, spec.levels_of(v), strict=True) for c in d.levels[k:]]
-        got = (done[src][0].select(*mine).distinct() if mine else done[src][0].limit(1).select(F.lit(1).alias("one"))).persist()
-        done[v] = (got, got.count())
-        sizes[v] = done[v][1]
+    done: dict[int, tuple[DataFrame, int]] = {spec.base_id: (finest, n_rows)}
+    detail = lambda v: sum(d.radix - 1 - k for d, k in zip(spec.dims, spec.levels_of(v), strict=True))
+    for depth in range(detail(spec.base_id) - 1, -1, -1):  # one job for all views of a depth
+        frames = {}
+        for v in (x for x in range(spec.n_views) if detail(x) == depth):
+            ups = [v + w for w, k in zip(spec.weights(), spec.levels_of(v), strict=True) if k > 0]
+            src = min(ups, key=lambda u: done[u][1])
+            mine = [c for d, k in zip(spec.dims, spec.levels_of(v), strict=True) for c in d.levels[k:]]
+            frames[v] = (done[src][0].select(*mine).distinct() if mine else done[src][0].limit(1).select(F.lit(1).alias("one"))).persist()
+        counts = [f.agg(F.lit(v).cast("long").alias("view_id"), F.count("*").alias("size")) for v, f in frames.items()]
+        got = {r["view_id"]: r["size"] for r in reduce(DataFrame.unionAll, counts).collect()}
+        done |= {v: (f, got[v]) for v, f in frames.items()}
     for got, _ in done.values():
         got.unpersist()
-    return df.sparkSession.createDataFrame(sorted(sizes.items()), "view_id long, size long")
+    return df.sparkSession.createDataFrame(sorted((v, x[1]) for v, x in done.items()), "view_id long, size long")
 
 
 def cube_sizes(df: DataFrame, spec: CubeSpec) -> DataFrame:
