@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, decontam, langid, ngram_lm, packing, pii, quality, rans, simhash
+from . import ann, decontam, langid, ngram_lm, packing, pii, quality, rans, simhash, suffix
 from .tokens import vocabulary_path
 
 
@@ -47,6 +47,12 @@ def op6_crf_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", held.alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
 
 
+def op7_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every whole document without its 400-byte strings that occur elsewhere."""
+    got = suffix.remove_repeats(table(spark, sf_dir, "documents"), 400)
+    return got.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def ratings_of(labels: DataFrame) -> DataFrame:
     """Grades 0 toxic, 1 poor, 2 good."""
     return labels.select("doc_id", F.when(F.col("toxic") == 1, 0).when(F.col("quality") == 0, 1).when(F.col("quality") == 1, 2).alias("grade"))
@@ -85,6 +91,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_backoff_scores": op4_backoff_scores,
         "op5_best_fit_packing": op5_best_fit_packing,
         "op6_crf_language": op6_crf_language,
+        "op7_suffix_repeats": op7_suffix_repeats,
         "op8_ordinal_quality": op8_ordinal_quality,
         "op9_multiprobe_search": op9_multiprobe_search,
         "op10_benchmark_leaks": op10_benchmark_leaks,
