@@ -5,14 +5,15 @@ others and one for a text's start, so the unigram table has a fixed bound and ma
 broadcast; it is counted over all documents. A document's distinct n-grams become rows
 (key, doc_id, n), the key being the n-gram's word ids as digits of one integer. Count
 tables are aggregated by key with map-side combine and partitioned by its hash, joined
-to the rows, and summed per document. A document's own occurrences are taken off the
-counts of pairs and longer n-grams, so that it cannot vouch for itself.
+to the rows, and summed per document. A text's own occurrences are taken off the counts of
+pairs and longer n-grams, so that it cannot vouch for itself.
 
 score = mean of ln S over a document's words. S of a word is its n-gram's count over its
-context's count where that n-gram occurs in another document, else ``backoff`` times the S
+context's count where that n-gram occurs in another text, else ``backoff`` times the S
 of the next shorter order; at one word it is the word's share of all words. Null or empty
-texts have zero words and a null score; rows that share a doc_id (null too) are one
-document; an empty table gives an empty result; only doc_id and text are read.
+texts have zero words and a null score; rows that share a doc_id (null too) are scored each
+for itself and reported as one; an empty table gives an empty result; only doc_id and text
+are read.
 """
 
 from __future__ import annotations
@@ -64,7 +65,7 @@ def score(docs: DataFrame, order: int = 2, vocabulary: int = VOCABULARY, backoff
     spark = docs.sparkSession
     counts = word_counts(docs).persist()
     top = counts.orderBy(F.desc("n"), "word").limit(vocabulary).collect()
-    n_all, n_docs = counts.agg(F.sum("n")).first()[0] or 0, docs.select("doc_id").distinct().count()
+    n_all, n_docs = counts.agg(F.sum("n")).first()[0] or 0, docs.count()
     counts.unpersist()
     other, start, base = vocabulary, vocabulary + 1, vocabulary + 2
     uni = np.zeros(base, np.int64)
