@@ -52,7 +52,7 @@ def finish(view: DataFrame, columns: list[str], measures: tuple[Measure, ...]) -
     out = []
     for m in measures:
         if m.kind == "avg":
-            out.append((F.col(f"_s_{m.column}") / F.col(f"_n_{m.column}")).alias(m.name))
+            out.append((F.col(f"_s_{m.column}").cast("double") / F.col(f"_n_{m.column}")).alias(m.name))
         elif m.kind == "var":
             s, n, q = (F.col(f"_{k}_{m.column}").cast("double") for k in "snq")
             out.append(((q - s * s / n) / n).alias(m.name))
