@@ -315,3 +315,21 @@ def pick_none(lat: DataFrame) -> DataFrame:
 
 def pick_all(lat: DataFrame) -> DataFrame:
     return pick_smallest(lat, float("inf"))
+
+
+def pick_density_many(lattices: DataFrame, specs: dict[str, CubeSpec], share: float) -> DataFrame:
+    """Lazy greedy over many independent lattices side by side: (cube, pick_no, view_id, density).
+
+    ``lattices`` has (cube, view_id, size); each cube's space is ``share`` of its whole cube.
+    """
+
+    def run(key, t):
+        import pandas as pd
+
+        spec = specs[key[0]]
+        size = t.sort_values("view_id")["size"].to_numpy(float)
+        g = Grid(spec, size, np.full(len(size), 1.0 / len(size)))
+        got = density_order(g, share * float(size[:-1].sum()))
+        return pd.DataFrame([(key[0], k + 1, v, d) for k, (v, _, d, _) in enumerate(got)], columns=["cube", "pick_no", "view_id", "density"])
+
+    return lattices.groupBy("cube").applyInPandas(run, "cube string, pick_no int, view_id long, density double")

@@ -954,3 +954,35 @@ def _(spark, sf):
 
     register(spark)
     return spark.sql("select round(group_estimate(array(10, 100), 500), 6) as groups_, derives(1L, 3L) as below")
+
+
+@query("source_lattice", "select i as view_id, ((case when i % 3 > 0 then 1 else 0 end) + (case when i // 3 > 0 then 1 else 0 end))::int as level_no from generate_series(0, 5) t(i)")
+def _(spark, sf):
+    from .sources.lattice_source import register
+
+    register(spark)
+    return spark.read.format("cube_lattice").option("radices", "3,2").load().select("view_id", "level_no")
+
+
+@query("pick_density_many")
+def _(spark, sf):
+    """The four published profiles side by side, one task each."""
+    out, specs = None, {}
+    for name in profiles.PROFILES:
+        lat, specs[name] = profiles.catalog_profile(spark, name)
+        one = lat.select(F.lit(name).alias("cube"), "view_id", "size")
+        out = one if out is None else out.unionByName(one)
+    return P.pick_density_many(out, specs, 0.3)
+
+
+@query("replay_tiny")
+def _(spark, sf):
+    """A drawn workload over a store of three views: how often each template ran and what it read."""
+    import tempfile
+    import uuid
+
+    df, spec = cube(spark, sf, "tiny")
+    root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
+    store = A.ViewStore(spark, f"{root.rstrip('/')}/views-{uuid.uuid4().hex[:10]}", spec, df)
+    store.materialise_all([1, 3, 12])
+    return A.replay(store, with_uniform(build_lattice(spark, spec), spec), 2_000)

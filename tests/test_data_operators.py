@@ -118,10 +118,27 @@ def test_scans_are_pruned(spark, sf):
     assert "PushedFilters: [IsNotNull(l_partkey), LessThan(l_partkey,10)]" in plan and "l_extendedprice" not in plan
 
 
-@pytest.mark.parametrize("name", ["stream_sessions", "stream_sliding", "recommendations", "weighted_algorithms_sales", "sr_edges_uncertain_sales", "timing_density_first_pick"])
+@pytest.mark.parametrize("name", ["stream_sessions", "stream_sliding", "recommendations", "weighted_algorithms_sales", "sr_edges_uncertain_sales", "timing_density_first_pick", "pick_density_many", "replay_tiny"])
 def test_queries_without_sql_run(spark, sf, name):
     assert Q.QUERIES[name](spark, sf).count() > 0
 
 
 def test_every_sql_belongs_to_a_query():
     assert set(Q.SQL) <= set(Q.QUERIES)
+
+
+def test_reads_are_measured(spark, sf):
+    df, spec = cube(spark, sf, "tiny")
+    x, seen = A.measured_reads(df)
+    A.aggregate(x, ["l_returnflag"], spec.measures).collect()
+    assert seen.get["rows"] == df.count()
+
+
+def test_many_lattices_pick_as_one_would(spark):
+    from cubeshelf.plans import selection as P
+    from cubeshelf.sources import profiles
+
+    got = Q.QUERIES["pick_density_many"](spark, "").where("cube = 'R1'").orderBy("pick_no").collect()
+    lat, spec = profiles.catalog_profile(spark, "R1")
+    g = P.Grid.of(lat, spec)
+    assert [r["view_id"] for r in got] == [x[0] for x in P.density_order(g, 0.3 * float(g.size[:-1].sum()))]
