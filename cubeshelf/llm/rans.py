@@ -122,32 +122,39 @@ def lanes_for(n: int) -> int:
     return max(1, min(MOST_LANES, n // 128))
 
 
+def width_of(path: str, end_id: int) -> str:
+    """Width of an id on the way to the files: two bytes where the vocabulary allows."""
+    return "<u2" if max(encoder(path).lib.get_vocab_size(with_added_tokens=True) - 1, end_id) < 1 << 16 else "<u4"
+
+
 def tokenise(docs: DataFrame, path: str, end_id: int) -> DataFrame:
-    """(doc_id, n_tokens, ids, ids_crc32) of each row; ids end with ``end_id``."""
+    """(doc_id, n_tokens, ids, ids_crc32) of each row; ids end with ``end_id`` and are as wide
+    as ``width_of`` says, the checksum is that of 32-bit ids."""
     end = np.array([end_id], "<u4")
+    narrow = width_of(path, end_id)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(path)
         for b in batches:
             for k in range(0, b.num_rows, 1000):
                 part = b.slice(k, 1000)
-                ids = [np.concatenate([x, end]).astype("<u4").tobytes() for x in enc.encode_many(part.column("text"))]
+                ids = [np.concatenate([x, end]).astype("<u4") for x in enc.encode_many(part.column("text"))]
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id").cast(pa.int64()), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array([zlib.crc32(x) for x in ids], pa.int64())],
+                    [part.column("doc_id").cast(pa.int64()), pa.array([len(x) for x in ids], pa.int64()), pa.array([x.astype(narrow).tobytes() for x in ids], pa.binary()), pa.array([zlib.crc32(x) for x in ids], pa.int64())],
                     names=["doc_id", "n_tokens", "ids", "ids_crc32"],
                 )
 
     return docs.select("doc_id", "text").mapInArrow(run, _IDS)
 
 
-def token_counts(tokens: DataFrame) -> dict[int, int]:
+def token_counts(tokens: DataFrame, kind: str) -> dict[int, int]:
     """Occurrences of each id; at most a row an id of the vocabulary reaches the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(1, np.int64)
         for b in batches:
             for x in b.column(0):
-                n = np.bincount(np.frombuffer(x.as_buffer(), "<u4"))
+                n = np.bincount(np.frombuffer(x.as_buffer(), kind))
                 if len(n) > len(total):
                     total = np.pad(total, (0, len(n) - len(total)))
                 total[: len(n)] += n
@@ -160,9 +167,9 @@ def token_counts(tokens: DataFrame) -> dict[int, int]:
 
 def write(docs: DataFrame, root: str, path: str, end_id: int) -> None:
     """Tokenise whole texts and write the files under ``root``, in ascending doc_id order."""
-    spark = docs.sparkSession
+    spark, kind = docs.sparkSession, width_of(path, end_id)
     tokens = stage(tokenise(docs, path, end_id), "ids")
-    symbols, freq = normalise(token_counts(tokens))
+    symbols, freq = normalise(token_counts(tokens, kind))
     spark.createDataFrame([(int(s), int(f)) for s, f in zip(symbols, freq, strict=True)], "symbol long, freq long").coalesce(1).write.parquet(f"{root}/table")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -174,7 +181,7 @@ def write(docs: DataFrame, root: str, path: str, end_id: int) -> None:
 
         def flush() -> pa.RecordBatch:
             nonlocal held, size, block, start
-            ids = np.concatenate([np.frombuffer(h[2], "<u4") for h in held])
+            ids = np.concatenate([np.frombuffer(h[2], kind) for h in held])
             lanes = lanes_for(len(ids))
             words, states, steps, at = coder.encode(ids, lanes)
             payload = words.tobytes()
