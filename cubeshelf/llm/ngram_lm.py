@@ -64,7 +64,14 @@ def score(docs: DataFrame, order: int = 2, vocabulary: int = VOCABULARY, backoff
         raise ValueError("order is 2 or 3")
     spark = docs.sparkSession
     counts = word_counts(docs).persist()
-    top = counts.orderBy(F.desc("n"), "word").limit(vocabulary).collect()
+    # words of a rank within the vocabulary are at least this frequent; all others stay where they are
+    sizes = sorted(((r[0], r[1]) for r in counts.groupBy(F.floor(4 * F.log2("n")).alias("b")).count().collect()), reverse=True)
+    least, seen = None, 0
+    for b, n in sizes:
+        least, seen = b, seen + n
+        if seen >= vocabulary:
+            break
+    top = counts.where(F.floor(4 * F.log2("n")) >= (least or 0)).orderBy(F.desc("n"), "word").limit(vocabulary).collect()
     n_all, n_docs = counts.agg(F.sum("n")).first()[0] or 0, docs.count()
     counts.unpersist()
     other, start, base = vocabulary, vocabulary + 1, vocabulary + 2
