@@ -293,6 +293,8 @@ def repeated_spans(docs: DataFrame, length: int = 400) -> DataFrame:
     """(k, spans) of texts that hold repeats; ``docs`` has (k, text), k naming the text's row."""
     found = all_windows(docs, length)
     keys = found.groupBy("key").agg(F.count("*").alias("n"), (F.min("whole") == F.max("whole")).alias("alike")).where("n >= 2").select("key", "alike")
+    # staged, so that the join below reads two plain exchanges and a hot key's windows can be split
+    keys = stage(keys, "keys")
     open_ = stage(found.join(keys, "key"), "windows")
     mixed = open_.where("not alike")
     kinds = mixed.groupBy("key", "whole").agg(F.count("*").alias("n"), F.min(F.struct("k", "lo", "hi", "anchor")).alias("x"))
@@ -319,7 +321,7 @@ def repeated_spans(docs: DataFrame, length: int = 400) -> DataFrame:
     plain = open_.where("alike").select("k", span(F.col("lo"), F.col("hi")).alias("s"))
     told = mixed.join(ruled, ["key", "whole"]).select("k", "lo", F.explode("runs").alias("r")).select("k", span(F.col("lo") + F.col("r.a"), F.col("lo") + F.col("r.b")).alias("s"))
     out = stage(plain.unionByName(told).groupBy("k").agg(F.collect_list("s").alias("spans")), "spans")
-    drop_stage(open_, bytes_of, wide, ruled)
+    drop_stage(keys, open_, bytes_of, wide, ruled)
     return out
 
 
