@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .tokens import encoder
+from .tokens import forget
 
 #: Bounds of the training sample: texts of each language and their longest, and words of each language.
 TRAIN_TEXTS = 160
@@ -249,7 +249,7 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast((model.labels, model.weights.astype(np.float32), model.moves))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder.cache_clear()  # a reused worker may still hold an earlier operator's pieces
+        forget()  # a reused worker may still hold an earlier operator's pieces
         labels, weights, moves = sent.value
         m = Model(labels, weights, moves)
         for b in batches:

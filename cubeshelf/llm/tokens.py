@@ -11,7 +11,6 @@ from __future__ import annotations
 import re
 from array import array
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -126,6 +125,23 @@ class Encoder:
             yield from self._batch(texts.slice(a, b - a))
 
 
-@lru_cache(maxsize=4)
+#: Encoders of this process by path, as many as there are vocabularies in use.
+_LOADED: dict[str, Encoder] = {}
+
+
 def encoder(path: str) -> Encoder:
-    return Encoder(path)
+    if path not in _LOADED:
+        _LOADED[path] = Encoder(path)
+    return _LOADED[path]
+
+
+def forget() -> None:
+    """Give back what encoders of this process remember, before work that needs no tokens.
+
+    An encoder and its memos refer to each other, so dropping the encoder alone frees nothing
+    until the collector happens to run; the memos are emptied in place.
+    """
+    for known in _LOADED.values():
+        known.word.clear()
+        known.piece.clear()
+    pa.default_memory_pool().release_unused()

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from cubeshelf.llm import decontam, ngram_lm, packing, pii, rans, simhash, suffix
 from cubeshelf.llm.common import connected_components
-from cubeshelf.llm.tokens import encoder, vocabulary_path
+from cubeshelf.llm.tokens import encoder, forget, vocabulary_path
 
 EXTRA = ", fp string, key string, n int, k int, ids int, rank int, part int, own int"
 
@@ -99,6 +99,16 @@ def test_components(spark):
     assert {got[k] for k in range(1, 61)} == {1} and got[203] == got[201] == 200 and 100 not in got
 
 
+def test_forgetting_empties_the_memos_and_keeps_the_ids():
+    e = encoder(vocabulary_path("byte_bpe_50k.json"))
+    texts = pa.array(["alpha beta alpha", None, "gamma\nbeta"])
+    before = [x.tolist() for x in e.encode_many(texts)]
+    assert len(e.word) and len(e.piece)
+    forget()
+    assert not len(e.word) and not len(e.piece)
+    assert [x.tolist() for x in e.encode_many(texts)] == before
+
+
 @pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
 def test_encoder_equals_the_library(name):
     import pyarrow as pa
