@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import drop_stage, scratch, stage, width
-from .tokens import encoder
+from .tokens import encoder, forget
 
 #: Fixed values of the format.
 SCALE_BITS = 20
@@ -151,6 +151,7 @@ def token_counts(tokens: DataFrame, kind: str) -> dict[int, int]:
     """Occurrences of each id; at most a row an id of the vocabulary reaches the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()  # all texts have their ids by now
         total = np.zeros(1, np.int64)
         for b in batches:
             for x in b.column(0):
@@ -175,6 +176,7 @@ def write(docs: DataFrame, root: str, path: str, end_id: int) -> None:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
+        forget()
         coder, part, block, start = Coder(symbols, freq), TaskContext.get().partitionId(), 0, 0
         held: list[tuple] = []
         size = 0
@@ -221,6 +223,7 @@ def read(spark: SparkSession, root: str) -> DataFrame:
         total += n
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         coder = Coder(symbols, freq)
         for b in batches:
             for r in b.to_pylist():
