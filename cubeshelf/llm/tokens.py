@@ -82,9 +82,15 @@ class Encoder:
         return np.asarray(self.lib.encode(text or "", add_special_tokens=False).ids, "<u4")
 
     def _merged(self, word: str) -> bytes:
-        return array("I", [t.id for t in self.lib.model.tokenize(word.encode().decode("latin-1").translate(_LETTERS))]).tobytes()
+        if word.isascii() and word.isprintable():  # of these only the space has a stand-in
+            shown = word.replace(" ", _LETTERS[32])
+        else:
+            shown = word.encode().decode("latin-1").translate(_LETTERS)
+        return array("I", [t.id for t in self.lib.model.tokenize(shown)]).tobytes()
 
     def _plain(self, piece: str) -> bytes:
+        if piece.isascii() and piece.isalpha():  # one word, whichever the split
+            return self.word[piece if self.kind == "words" else " " + piece]
         if self.kind == "bytes":  # marks of encode_many: a text's start, a line's start, else a space before
             piece = piece[1:] if piece[:1] == "\x01" else "\n" + piece[1:] if piece[:1] == "\x02" else " " + piece
         return b"".join(map(self.word.__getitem__, self.words.findall(piece)))
