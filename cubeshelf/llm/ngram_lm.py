@@ -1,12 +1,13 @@
 """Stupid-backoff language-model scores, computed relationally.
 
-The vocabulary is the ``vocabulary`` most frequent words; one further word stands for all
-others and one for a text's start, so the unigram table has a fixed bound and may be
-broadcast; it is counted over all documents. A document's distinct n-grams become rows
-(key, doc_id, n), the key being the n-gram's word ids as digits of one integer. Count
-tables are aggregated by key with map-side combine and partitioned by its hash, joined
-to the rows, and summed per document. A text's own occurrences are taken off the counts of
-pairs and longer n-grams, so that it cannot vouch for itself.
+A word is its 64-bit hash and so is an n-gram, so that every word of the text has counts of
+its own, however many there are; one further word stands for a text's start. A document's
+distinct n-grams become rows (key, doc_id, n). Tables of words and n-grams are aggregated
+with map-side combine, partitioned by hash and joined; none reaches the driver or is sent to
+all. Of a pair's words only one has a say (the first where the pair occurs in another text,
+else the second), so its count is joined to the distinct pairs, and those to the rows. A
+text's own occurrences are taken off the counts of pairs and longer n-grams, so that it
+cannot vouch for itself. Hashes of m words or pairs have about m * m / 2**65 collisions.
 
 score = mean of ln S over a document's words. S of a word is its n-gram's count over its
 context's count where that n-gram occurs in another text, else ``backoff`` times the S
@@ -20,16 +21,20 @@ from __future__ import annotations
 
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Most frequent words with an id of their own: a bound of the model, not of the counts.
+from .common import stage
+
+#: Most frequent words that ``ORACLE_SQL`` tells apart; the scores know no such bound.
 VOCABULARY = 1 << 16
 BACKOFF = 0.4
+#: The word before a text's first.
+START = 0
 _WORDS = re.compile("[^ \\t-\\r]+")
 
 
@@ -38,14 +43,20 @@ def words_of(text: str | None) -> list[str]:
     return _WORDS.findall(text.lower()) if text else []
 
 
+def word_hashes(words: Iterable[str]) -> np.ndarray:
+    from xxhash import xxh64_intdigest
+
+    return np.array([xxh64_intdigest(x.encode("utf-8", "surrogatepass"), 42) for x in words], np.uint64).astype(np.int64)
+
+
 def word_counts(docs: DataFrame) -> DataFrame:
-    """(word, n) over all documents; each task combines before it sends."""
+    """(w, n) of the hashes of all words of all documents; each task combines before it sends."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: Counter = Counter()
 
         def out() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array(list(total.values()), pa.int64())], names=["word", "n"])
+            return pa.RecordBatch.from_arrays([pa.array(word_hashes(total)), pa.array(list(total.values()), pa.int64())], names=["w", "n"])
 
         for b in batches:
             for t in b.column(0).to_pylist():
@@ -55,87 +66,88 @@ def word_counts(docs: DataFrame) -> DataFrame:
                     total.clear()
         yield out()
 
-    return docs.select("text").mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select("text").mapInArrow(run, "w long, n long").groupBy("w").agg(F.sum("n").alias("n"))
 
 
-def score(docs: DataFrame, order: int = 2, vocabulary: int = VOCABULARY, backoff: float = BACKOFF) -> DataFrame:
-    """(doc_id, n_words, score) of every document, by n-grams of two or three words."""
-    if order not in (2, 3):
-        raise ValueError("order is 2 or 3")
-    spark = docs.sparkSession
-    counts = word_counts(docs).persist()
-    # words of a rank within the vocabulary are at least this frequent; all others stay where they are
-    sizes = sorted(((r[0], r[1]) for r in counts.groupBy(F.floor(4 * F.log2("n")).alias("b")).count().collect()), reverse=True)
-    least, seen = None, 0
-    for b, n in sizes:
-        least, seen = b, seen + n
-        if seen >= vocabulary:
-            break
-    top = counts.where(F.floor(4 * F.log2("n")) >= (least or 0)).orderBy(F.desc("n"), "word").limit(vocabulary).collect()
-    n_all, n_docs = counts.agg(F.sum("n")).first()[0] or 0, docs.count()
-    counts.unpersist()
-    other, start, base = vocabulary, vocabulary + 1, vocabulary + 2
-    uni = np.zeros(base, np.int64)
-    uni[: len(top)] = [r["n"] for r in top]
-    uni[other], uni[start] = n_all - int(uni.sum()), n_docs
-    ids = spark.sparkContext.broadcast({r["word"]: k for k, r in enumerate(top)})
-    unigrams = spark.sparkContext.broadcast(uni)
+def gram_rows(docs: DataFrame, order: int) -> DataFrame:
+    """(w1, .., doc_id, n) of each document's distinct n-grams; a document without words has one row of n = 0.
+
+    For triples ``own`` is how often the document holds the pair that ends each.
+    """
+    names = [f"w{k + 1}" for k in range(order)] + ["doc_id", "n"] + ["own"] * (order == 3)
 
     def grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        get = ids.value.get
         for b in batches:
             for k in range(0, b.num_rows, 400):
                 part = b.slice(k, 400)
-                keys, ns, docs_of, pairs = [], [], [], []
+                seen: dict[str | None, int] = {None: 0}  # words of these texts, numbered
+                cols: list[list[np.ndarray]] = [[] for _ in names[1:]]
+                docs_of = []
                 for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    w = np.array([start] * (order - 1) + [get(x, other) for x in words_of(text)], np.int64)
-                    m = len(w) - order + 1
-                    key = w[:m]
-                    for j in range(1, order):
-                        key = key * base + w[j : j + m]
-                    uniq, n = np.unique(key, return_counts=True) if m else (np.array([-1]), np.array([0]))
-                    keys.append(uniq)
-                    ns.append(n)
-                    docs_of += [doc] * len(uniq)
-                    if order == 3:  # how often the document holds the pair that ends each n-gram
-                        pair, at = np.unique(uniq % base**2, return_inverse=True)
-                        pairs.append(np.bincount(at, n, len(pair)).astype(np.int64)[at])
-                cols = [pa.array(np.concatenate(keys)), pa.array(docs_of, pa.int64()), pa.array(np.concatenate(ns))]
-                yield pa.RecordBatch.from_arrays(cols + ([pa.array(np.concatenate(pairs))] if order == 3 else []), names=names)
-
-    names = ["key", "doc_id", "n"] + ["own2"] * (order == 3)
-    rows = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(grams, ", ".join(f"{c} long" for c in names))
-
-    @F.pandas_udf("long")
-    def word_n(k):
-        import pandas as pd
-
-        return pd.Series(unigrams.value[k.to_numpy()])
-
-    b, b2 = F.lit(base), F.lit(base * base)
-    count_of = lambda key, name: rows.where("n > 0").groupBy(key.alias(name)).agg(F.sum("n").alias(f"c_{name}"))
+                    w = np.array([0] * (order - 1) + [seen.setdefault(x, len(seen)) for x in words_of(text)], np.int64)
+                    got = _distinct(w, order)
+                    docs_of += [doc] * len(got[0])
+                    for c, x in zip(cols, got, strict=True):
+                        c.append(x)
+                words = iter(seen)
+                next(words)
+                hashed = np.concatenate([np.array([START], np.int64), word_hashes(words)])
+                flat = [np.concatenate(c) for c in cols]
+                flat[:order] = [hashed[c] for c in flat[:order]]
+                arrays = [pa.array(c) for c in flat]
+                yield pa.RecordBatch.from_arrays([*arrays[:order], pa.array(docs_of, pa.int64()), *arrays[order:]], names=names)
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(grams, ", ".join(f"{c} long" for c in names))
+
+
+def _distinct(w: np.ndarray, order: int) -> list[np.ndarray]:
+    """Words and count of each distinct n-gram of numbered words, and the ending pair's count for triples."""
+    if len(w) < order:
+        return [np.zeros(1, np.int64) for _ in range(order + 1 + (order == 3))]
+    low = (1 << 31) - 1
     if order == 2:
-        got = rows.join(count_of(F.col("key"), "key"), "key", "left")
-        last, before, pair = F.pmod("key", b), F.expr(f"key div {base}"), F.col("c_key") - F.col("n")
-    else:
-        got = rows.withColumn("tail", F.pmod("key", b2)).withColumn("head", F.expr(f"key div {base}"))
-        pairs = count_of(F.pmod(F.col("key"), b2), "tail")
-        heads = pairs.select(F.col("tail").alias("head"), F.col("c_tail").alias("c_head"))
-        got = got.join(count_of(F.col("key"), "key"), "key", "left").join(pairs, "tail", "left").join(heads, "head", "left")
-        last, before, pair = F.pmod("tail", b), F.expr(f"tail div {base}"), F.col("c_tail") - F.col("own2")
+        uniq, n = np.unique(w[:-1] << 31 | w[1:], return_counts=True)
+        return [uniq >> 31, uniq & low, n]
+    pair, at = np.unique(w[:-1] << 31 | w[1:], return_inverse=True)
+    uniq, first, n = np.unique(at[:-1] << 31 | w[2:], return_index=True, return_counts=True)
+    return [w[first], w[first + 1], w[first + 2], n, np.bincount(at[1:], minlength=len(pair)).astype(np.int64)[at[first + 1]]]
+
+
+def score(docs: DataFrame, order: int = 2, backoff: float = BACKOFF) -> DataFrame:
+    """(doc_id, n_words, score) of every document, by n-grams of two or three words."""
+    if order not in (2, 3):
+        raise ValueError("order is 2 or 3")
+    spark = docs.sparkSession
+    words = stage(word_counts(docs), "words")
+    n_all, n_docs = words.agg(F.sum("n")).first()[0] or 0, docs.count()
+    unigrams = words.unionByName(spark.range(1).select(F.lit(START).cast("long").alias("w"), F.lit(n_docs).cast("long").alias("n")))
+    rows = gram_rows(docs, order)
     some = F.col("n") > 0
-    zero = F.lit(0).cast("long")
-    # the text's start has no pair before it: a context of starts alone counts once a document
-    s = F.when(pair > 0, pair / word_n(F.when(some, before).otherwise(zero))).otherwise(backoff * word_n(F.when(some, last).otherwise(zero)) / F.lit(float(max(n_all, 1))))
-    if order == 3:
-        triple = F.col("c_key") - F.col("n")
-        s = F.when(triple > 0, triple / F.coalesce("c_head", F.lit(n_docs))).otherwise(backoff * s)
+    share = lambda c: backoff * F.col(c) / F.lit(float(max(n_all, 1)))
+    if order == 2:
+        pairs = rows.where(some).groupBy("w1", "w2").agg(F.sum("n").alias("c"), F.count("*").alias("holders"))
+        shared = F.col("holders") > 1
+        asked = pairs.select(F.xxhash64("w1", "w2").alias("key"), F.when(shared, F.col("w1")).otherwise(F.col("w2")).alias("w"), F.when(shared, F.col("c")).alias("c"))
+        known = asked.join(unigrams.withColumnRenamed("n", "c_w"), "w").select("key", "c", "c_w")
+        got = rows.select(F.when(some, F.xxhash64("w1", "w2")).otherwise(F.xxhash64("doc_id")).alias("key"), "doc_id", "n").join(known, "key", "left")
+        s = F.when(F.col("c").isNotNull(), (F.col("c") - F.col("n")) / F.col("c_w")).otherwise(share("c_w"))
+    else:
+        keys = {"key": ("w1", "w2", "w3"), "head": ("w1", "w2"), "tail": ("w2", "w3")}
+        rows = rows.select("doc_id", "n", "own", "w2", "w3", *[F.xxhash64(*c).alias(k) for k, c in keys.items()])
+        count_of = lambda k: rows.where(some).groupBy(k).agg(F.sum("n").alias(f"c_{k}"))
+        pairs = count_of("tail")
+        got = rows.join(count_of("key"), "key", "left").join(pairs, "tail", "left").join(pairs.select(F.col("tail").alias("head"), F.col("c_tail").alias("c_head")), "head", "left")
+        for w in ("w2", "w3"):
+            got = got.join(unigrams.select(F.col("w").alias(w), F.col("n").alias(f"c_{w}")), w, "left")
+        s = F.when(F.col("c_tail") > F.col("own"), (F.col("c_tail") - F.col("own")) / F.col("c_w2")).otherwise(share("c_w3"))
+        # the text's start has no pair before it: a context of starts alone counts once a document
+        s = F.when(F.col("c_key") > F.col("n"), (F.col("c_key") - F.col("n")) / F.coalesce("c_head", F.lit(n_docs))).otherwise(backoff * s)
     each = got.select("doc_id", "n", F.when(some, F.col("n") * F.log(s)).otherwise(0.0).alias("part"))
     total = each.groupBy("doc_id").agg(F.sum("n").alias("n_words"), F.sum("part").alias("part"))
     return total.select("doc_id", "n_words", F.when(F.col("n_words") > 0, F.col("part") / F.col("n_words")).alias("score"))
 
 
-#: The same by string words, whole tables.
+#: By string words, whole tables; it still pools all words beyond the most frequent ones, which ``score`` does not.
 ORACLE_SQL = rf"""
 with words as (
   select doc_id, w, i from (

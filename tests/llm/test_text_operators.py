@@ -343,3 +343,13 @@ def test_backoff_scores(spark, corpus, order):
     for d, (n, s) in want.items():
         assert got[d][0] == n and (got[d][1] == pytest.approx(s) if s is not None else got[d][1] is None), d
     assert ngram_lm.score(make(spark, [])).count() == 0
+
+
+def test_rare_words_have_counts_of_their_own(spark):
+    common = " ".join(f"w{k} w{k}" for k in range(66_000))
+    rows = [(1, common), (2, "once only"), (3, "once other"), (4, "never seen"), (5, "never else")]
+    got = {r["doc_id"]: (r["n_words"], r["score"]) for r in ngram_lm.score(make(spark, rows)).collect()}
+    want = brute_score(rows, 2)
+    assert got.keys() == want.keys()
+    for d, (n, s) in want.items():
+        assert got[d] == (n, pytest.approx(s)), d
