@@ -19,8 +19,9 @@ text are read.
 
 from __future__ import annotations
 
+import hashlib
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
 
 import numpy as np
@@ -136,8 +137,8 @@ class BitSlices:
         return more
 
 
-def _forest(n: int, pairs: Iterator[tuple[np.ndarray, np.ndarray]]) -> list[tuple[int, int]]:
-    """Links that join what was apart: at most n - 1."""
+def _forest(n: int, pairs: Iterator[tuple[np.ndarray, np.ndarray]], alike: Callable[[int, int], bool] | None = None) -> list[tuple[int, int]]:
+    """Links that join what was apart: at most n - 1. Only pairs that are ``alike`` count, where it is given."""
     root = list(range(n))
     out = []
 
@@ -149,19 +150,19 @@ def _forest(n: int, pairs: Iterator[tuple[np.ndarray, np.ndarray]]) -> list[tupl
 
     for a, b in pairs:
         for x, y in zip(a.tolist(), b.tolist(), strict=True):
-            if (p := find(x)) != (q := find(y)):
+            if (p := find(x)) != (q := find(y)) and (alike is None or alike(x, y)):
                 root[max(p, q)] = min(p, q)
                 out.append((x, y))
     return out
 
 
-def _links(sketch: np.ndarray, side: np.ndarray, radius: int) -> list[tuple[int, int]]:
+def _links(sketch: np.ndarray, side: np.ndarray, radius: int, alike: Callable[[int, int], bool] | None = None) -> list[tuple[int, int]]:
     """Forest of links among a bucket's sketches; of two blocks only links across."""
     n = len(sketch)
     if n <= 24:  # too few lanes for planes to pay
         d = np.bitwise_count(sketch[:, None] ^ sketch[None, :]).sum(2, dtype=np.int64) <= radius
         a, b = np.nonzero(np.triu(d, 1))
-        return _forest(n, [(a, b)])
+        return _forest(n, [(a, b)], alike)
     first, second = np.flatnonzero(side == side[0]), np.flatnonzero(side != side[0])
     lanes = second if len(second) else first
     slices = BitSlices(sketch[lanes])
@@ -171,7 +172,7 @@ def _links(sketch: np.ndarray, side: np.ndarray, radius: int) -> list[tuple[int,
             q, lane = slices.within(sketch[first[k : k + 256]], radius)
             yield first[k : k + 256][q], lanes[lane]
 
-    return _forest(n, pairs())
+    return _forest(n, pairs(), alike)
 
 
 def link_buckets(keyed: DataFrame, sketch: list[str], radius: int, block: int = BLOCK) -> DataFrame:
@@ -259,47 +260,108 @@ def _mixed(h: np.ndarray, by: np.uint64) -> np.ndarray:
     return x ^ (x >> np.uint64(29))
 
 
-def wide_sketch(text: str | None, words: int = 5) -> tuple[list[int], list[int]]:
-    """Majority bits of ``WIDE_WORDS`` hashes of each shingle, and the band keys."""
-    h = shingle_hashes(text, words)
+def majority_bits(h: np.ndarray) -> list[int]:
+    """Majority bits of ``WIDE_WORDS`` hashes of each shingle, as signed words."""
     if not len(h):
-        return [0] * WIDE_WORDS, [0] * BANDS
+        return [0] * WIDE_WORDS
     sketch = []
     for k in range(WIDE_WORDS):
         ones = np.zeros(64, np.int64)
         for a in range(0, len(h), SHINGLES_AT_ONCE):
             ones += bit_rows(_mixed(h[a : a + SHINGLES_AT_ONCE], _MIX[k])[:, None]).sum(0, dtype=np.int64)
         sketch.append(int(np.packbits(2 * ones > len(h)).view(">i8")[0]))
+    return sketch
+
+
+def band_keys(h: np.ndarray) -> list[int]:
+    if not len(h):
+        return [0] * BANDS
     least = np.array([_mixed(h, m).min() for m in _MIX[WIDE_WORDS:]], np.uint64).reshape(BANDS, BAND_ROWS)
     key = np.zeros(BANDS, np.uint64)
     for k in range(BAND_ROWS):
         key = _mixed(key + least[:, k], _MIX[k])
-    return sketch, key.astype(np.int64).tolist()
+    return key.astype(np.int64).tolist()
+
+
+#: Characters of a group's texts that are compared as one block.
+GROUP_CHARS = 1 << 20
+
+
+def verified_links(docs: DataFrame, groups: DataFrame, words: int, similarity: float, radius: int, chars: int = GROUP_CHARS) -> DataFrame:
+    """Links (a, b) of doc_ids of one group (node, component) whose shingle sets are alike to ``similarity``.
+
+    Of a group all pairs within the radius are checked on the sets themselves unless links
+    join them already; a group of more characters than a block is dealt as pairs of blocks.
+    """
+    texts = stage(docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(groups, "node"), "alike")
+    size = texts.groupBy("component").agg(F.ceil(F.sum(F.length("text")) / chars).cast("int").alias("parts"))
+    mine = texts.join(size, "component").withColumn("part", F.pmod(F.xxhash64("node"), F.greatest("parts", F.lit(1))).cast("int"))
+    cell = F.least("part", "other") * F.col("parts") + F.greatest("part", "other")
+    dealt = mine.withColumn("other", F.explode(F.sequence(F.lit(0), F.greatest("parts", F.lit(1)) - 1))).withColumn("cell", cell)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
+
+        def found() -> pa.RecordBatch:
+            out = []
+            if len(held) > 1:
+                sets = [h for _, _, h in held]
+
+                def alike(x: int, y: int) -> bool:
+                    small, large = sorted((len(sets[x]), len(sets[y])))
+                    if small < similarity * large:
+                        return False
+                    both = len(np.intersect1d(sets[x], sets[y], assume_unique=True))
+                    return both / (small + large - both) >= similarity
+
+                sketch = np.array([majority_bits(h) for h in sets], np.int64).astype(np.uint64)
+                out = [(held[a][0], held[b][0]) for a, b in _links(sketch, np.array([p for _, p, _ in held]), radius, alike)]
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+        for b in batches:
+            for group, at, part, node, text in zip(*[c.to_pylist() for c in b.columns], strict=True):
+                if now != (group, at):
+                    yield found()
+                    now, held = (group, at), []
+                h = shingle_hashes(text, words)
+                if len(h):
+                    held.append((node, part, h))
+        yield found()
+
+    by = ["component", "cell"]
+    links = dealt.select(*by, "part", "node", "text").repartition(width(docs.sparkSession), *by).sortWithinPartitions(*by).mapInArrow(run, "a long, b long")
+    out = stage(links, "links")
+    drop_stage(texts)
+    return out
 
 
 def similar_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
-    """(doc_id, component_id) of rows whose shingle sets are alike to about ``similarity`` or more.
+    """(doc_id, component_id) of rows whose sets of shingles are alike to ``similarity`` or more.
 
     A similarity of 0.8 is far beyond the few bits that pigeonhole keys allow, so the keys
     here are bands of the shingles' minima; the comparison is the same, bit sliced over a
-    sketch of 256 bits, whose radius is the expected distance at the similarity and one
-    deviation more.
+    sketch of 256 bits. Sketches only pick candidates: their radius is the expected distance
+    at the similarity and six deviations more (four for sets of four and five shingles,
+    whose sketches lie farther apart), and a link needs the sets' own similarity.
     """
     sketch = [f"s{k}" for k in range(WIDE_WORDS)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            got = [wide_sketch(t, words) for t in b.column(1).to_pylist()]
-            cols = [pa.array([g[0][k] for g in got], pa.int64()) for k in range(WIDE_WORDS)]
-            yield pa.RecordBatch.from_arrays([b.column(0), *cols, pa.array([g[1] for g in got], pa.list_(pa.int64()))], names=["doc_id", *sketch, "bands"])
+            sets = [shingle_hashes(t, words) for t in b.column(1).to_pylist()]
+            bits_of = [majority_bits(h) for h in sets]
+            cols = [pa.array([g[k] for g in bits_of], pa.int64()) for k in range(WIDE_WORDS)]
+            whole = pa.array([hashlib.blake2b(h.tobytes(), digest_size=16).digest() for h in sets], pa.binary())
+            yield pa.RecordBatch.from_arrays([b.column(0), whole, *cols, pa.array([band_keys(h) for h in sets], pa.list_(pa.int64()))], names=["doc_id", "whole", *sketch, "bands"])
 
     bits = 64 * WIDE_WORDS
     share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    radius = int(bits * share + (bits * share * (1 - share)) ** 0.5)
-    schema = "doc_id long, " + "".join(f"{c} long, " for c in sketch) + "bands array<long>"
+    radius = int(bits * share + 6 * (bits * share * (1 - share)) ** 0.5)
+    schema = "doc_id long, whole binary, " + "".join(f"{c} long, " for c in sketch) + "bands array<long>"
     own = stage(docs.select(F.col("doc_id").cast("long"), "text").where("doc_id is not null").mapInArrow(run, schema), "sketches")
-    classes = stage(own.groupBy(*sketch).agg(F.min(F.struct("doc_id", "bands")).alias("x")).select(*sketch, F.col("x.doc_id").alias("rep"), "x.bands"), "classes")
+    classes = stage(own.groupBy("whole").agg(F.min(F.struct("doc_id", *sketch, "bands")).alias("x")).select("whole", F.col("x.doc_id").alias("rep"), *[f"x.{c}" for c in sketch], "x.bands"), "classes")
     keyed = classes.select(*sketch, "rep", F.posexplode("bands").alias("choice", "key"))
-    comp = connected_components(link_buckets(keyed, sketch, radius))
-    moved = classes.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select(*sketch, F.coalesce("component", "rep").alias("component_id"))
-    return own.join(moved, sketch).select("doc_id", "component_id")
+    groups = connected_components(link_buckets(keyed, sketch, radius))
+    comp = connected_components(verified_links(docs, groups, words, similarity, radius))
+    moved = classes.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("whole", F.coalesce("component", "rep").alias("component_id"))
+    return own.join(moved, "whole").select("doc_id", "component_id")

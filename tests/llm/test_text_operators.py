@@ -94,6 +94,20 @@ def test_similar_documents(spark):
     assert got == {5: 2, 2: 2, 9: 9, 4: 4, 7: 4}
 
 
+def test_similar_documents_link_by_shingles(spark):
+    r = random.Random(2)
+    rows, want = [], {}
+    for k, (n, gone) in enumerate([(n, gone) for n in (30, 64, 204) for gone in range(1, n // 5)]):
+        base = [f"{k}x{r.random()}" for _ in range(n)]
+        rows += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(base[:-gone] + [f"{k}y{r.random()}" for _ in range(gone)]))]
+        a, b = ({tuple(w[j : j + 5]) for j in range(n - 4)} for w in (t.split() for _, t in rows[-2:]))
+        want |= {2 * k: 2 * k, 2 * k + 1: 2 * k + (len(a & b) / len(a | b) < 0.8)}
+    assert dict(map(tuple, simhash.similar_documents(make(spark, rows)).collect())) == want
+    docs, groups = make(spark, rows[-40:]), spark.createDataFrame([(d, 0) for d, _ in rows[-40:]], "node long, component long")
+    found = {tuple(sorted(x)) for x in simhash.verified_links(docs, groups, 5, 0.8, 73, 3000).collect()}
+    assert found == {(d - 1, d) for d, _ in rows[-40:] if want[d] == d - 1}
+
+
 def test_components(spark):
     e = spark.createDataFrame([(k, k + 1) for k in range(1, 60)] + [(100, 100), (5, 4), (201, 200), (203, 200)], "a long, b long")
     got = dict(map(tuple, connected_components(e).collect()))
