@@ -3,12 +3,14 @@
 A test item with an edit budget of k is split into k + 1 pieces: whoever holds the item
 with at most k edits holds one piece unchanged. All pieces go into one Aho-Corasick
 automaton, texts are scanned once, and around each hit Myers' bit-parallel distance
-decides (bits of one integer run the whole column of the edit table).
+decides (bits of one integer run the whole column of the edit table). Pieces are the leaves
+of a tree: the two parts of a span of budget k have budgets that sum to k - 1, so that one
+of them is held within its own. A short piece's hit counts only if the spans above it are
+held within theirs, which spares most hits the whole item's comparison.
 
 Texts and items are compared lower-cased, with every run of characters that are neither
 letters nor digits read as one space, and at word boundaries. The budget is ``rate`` of
-an item's length, less where pieces would fall under ``least_piece`` characters; items
-too short for two pieces match only unchanged. Null or empty items match nothing, null or
+an item's length; items of a budget of zero match only unchanged. Null or empty items match nothing, null or
 empty texts hold nothing, repeated items are reported each, rows of a repeated doc_id
 are reported together with the least distance, an empty table gives an empty result;
 only doc_id, text and item_id are read.
@@ -33,14 +35,26 @@ def normal(text: str | None) -> str:
     return f" {t} " if t else ""
 
 
-def budget(length: int, rate: float, least_piece: int) -> int:
-    return max(0, min(int(rate * length), length // least_piece - 1))
-
-
-def split(item: str, k: int) -> list[tuple[int, str]]:
-    """k + 1 pieces of nearly equal length with their offsets."""
-    cut = [round(j * len(item) / (k + 1)) for j in range(k + 2)]
-    return [(a, item[a:b]) for a, b in zip(cut, cut[1:], strict=False)]
+def budget(length: int, rate: float, least_piece: int = 16) -> int:
+    """Edits allowed; ``least_piece`` says which pieces are filtered (see ``Matcher``) and takes nothing off."""
+    return max(0, min(int(rate * length), length - 1))
+
+
+def split(m: int, k: int, upto: int) -> list[tuple[int, int, list[tuple[int, int, int]]]]:
+    """k + 1 pieces (begin, end) of an item of length m, each with the spans (begin, end, budget)
+    of up to ``upto`` characters that hold it, the smallest first."""
+    out, todo = [], [(0, k + 1, [])]
+    cut = [round(j * m / (k + 1)) for j in range(k + 2)]
+    while todo:
+        a, b, above = todo.pop()
+        if b - a == 1:
+            out.append((cut[a], cut[b], above))
+            continue
+        span = (cut[a], cut[b], b - a - 1)
+        inner = [span, *above] if b - a <= k and cut[b] - cut[a] <= upto else above
+        mid = (a + b) // 2
+        todo += [(a, mid, inner), (mid, b, inner)]
+    return out
 
 
 def letters(item: str) -> dict[str, int]:
@@ -78,6 +92,9 @@ def least_distance(masks: dict[str, int], m: int, text: str, enough: int = 0) ->
 
 
 class Matcher:
+    """Items in an automaton. Hits of pieces under ``least_piece`` characters are filtered by
+    the spans of up to four times that."""
+
     def __init__(self, items: list[tuple[int, str]], rate: float, least_piece: int):
         import ahocorasick
 
@@ -88,14 +105,25 @@ class Matcher:
             if not t:
                 continue
             k = budget(len(t), rate, least_piece)
-            for off, piece in split(t, k):
-                at.setdefault(piece, []).append((len(self.items), off + len(piece)))
+            for begin, end, spans in split(len(t), k, 4 * least_piece):
+                at.setdefault(t[begin:end], []).append((len(self.items), end, spans if end - begin < least_piece else []))
             self.items.append((item_id, t, k, letters(t)))
+        self.span_letters: dict[tuple[int, int, int], dict[str, int]] = {}
         for piece, places in at.items():
             self.auto.add_word(piece, places)
         if self.items:
             self.auto.make_automaton()
 
+    def held(self, item: int, spans: list[tuple[int, int, int]], t: str, start: int) -> bool:
+        """Whether a text that would hold the item from ``start`` on holds all of these spans within their budgets."""
+        for a, b, k in spans:
+            masks = self.span_letters.get((item, a, b))
+            if masks is None:
+                masks = self.span_letters[item, a, b] = letters(self.items[item][1][a:b])
+            if least_distance(masks, b - a, t[max(0, start + a - k) : max(0, start + b + k)], k) > k:
+                return False
+        return True
+
     def matches(self, text: str | None) -> list[tuple[int, int]]:
         """(item_id, distance) of every item found in the whole text."""
         t = normal(text)
@@ -103,8 +131,9 @@ class Matcher:
             return []
         starts: dict[int, list[int]] = {}
         for end, places in self.auto.iter(t):
-            for item, upto in places:
-                starts.setdefault(item, []).append(end + 1 - upto)
+            for item, upto, spans in places:
+                if self.held(item, spans, t, end + 1 - upto):
+                    starts.setdefault(item, []).append(end + 1 - upto)
         out = []
         for item, found in starts.items():
             item_id, pattern, k, masks = self.items[item]
