@@ -10,7 +10,10 @@ passes its check digit stays one that passes, a person gets a name of the honori
 gender in the same script.
 
 Collision checks over all distinct entities of the corpus: two entities that drew one
-surrogate, or one that drew another's original, draw again, until all are distinct.
+surrogate, or one that drew another's original, draw again, until all are distinct;
+persons are compared without case and honorific. Later draws of persons add a keyed surname
+of syllables, later draws of mail addresses, phones and secrets more letters or digits, one
+more each time, so that a small pool cannot run out. A secret needs a letter or a digit.
 
 Null text stays null, text without entities stays as it is; null and repeated doc_ids and
 repeated rows keep their rows; an empty table gives an empty result; all columns pass
@@ -30,11 +33,12 @@ MOST_DRAWS = 40
 
 _MAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"
 _IP = r"(?<![\w.])(?:\d{1,3}\.){3}\d{1,3}(?!\w|\.\d)"
-_PHONE = r"(?<![\w+])(?:\+\d{1,3}[ .-]?)?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\w)|(?<![\w+])\+\d{1,3}(?:[ .-]?\d{2,4}){2,4}(?!\w)"
+_PLAIN_PHONE = r"(?<![\w+.-])\d{3}[ .-]\d{3}[ .-]\d{4}(?![\w-])"
+_PHONE = r"(?<![\w+])(?:\+\d{1,3}[ .-]?)?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\w)|(?<![\w+])\+\d{1,3}(?:[ .-]?\d{2,4}){2,4}(?!\w)|" + _PLAIN_PHONE
 _SSN = r"(?<![\w-])\d{3}-\d{2}-\d{4}(?![\w-])"
 _CARD = r"(?<![\w.-])\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{1,7}(?!\w)"
 _KEY = r"(?<!\w)(?:AKIA|ASIA)[0-9A-Z]{16}(?!\w)"
-_SECRET = r"(?<=(?i:token|password|passwd|secret|api_key|apikey)[ ]{0,2}[=:][ ]{0,2}[\"']?)[A-Za-z0-9_\-]{8,}"
+_SECRET = r"(?<=(?i:token|password|passwd|secret|api_key|apikey)[ ]{0,2}[=:][ ]{0,2}[\"']?)(?=[_\-]*[A-Za-z0-9])[A-Za-z0-9_\-]{8,}"
 #: Honorifics by gender, and names to draw from by gender and script.
 HONORIFICS = {"m": ["Mr", "Herr", "Señor", "Monsieur", "Господин"], "f": ["Mrs", "Ms", "Miss", "Frau", "Señora", "Madame", "Госпожа"]}
 NAMES = {
@@ -47,6 +51,12 @@ NAMES = {
 }
 _PERSON = rf"(?<!\w)(?:{'|'.join(HONORIFICS['m'] + HONORIFICS['f'])})\.? \p{{Lu}}\p{{L}}+(?: \p{{Lu}}\p{{L}}+)?"
 PATTERN = "|".join((_MAIL, _SECRET, _KEY, _IP, _PHONE, _SSN, _CARD, _PERSON))
+SYLLABLES = {
+    "latin": ["ba", "ce", "di", "fo", "gu", "ha", "ke", "li", "mo", "nu", "pa", "re", "si", "to", "vu", "ze"],
+    "cyrillic": ["ба", "ве", "ги", "до", "жу", "за", "ке", "ли", "мо", "ну", "па", "ре", "си", "то", "фу", "ха"],
+}
+#: Draws from which a surrogate grows by a sign a draw.
+GROWS = 8
 #: Text without any of these holds no entity; it spares most texts the full pattern.
 _HINT = rf"[0-9@]|(?i:token|password|passwd|secret|api_?key)|{'|'.join(HONORIFICS['m'] + HONORIFICS['f'])}"
 
@@ -63,7 +73,7 @@ def kind_of(raw: Column) -> Column:
         .when(raw.rlike(r"^(?:\d{1,3}\.){3}\d{1,3}$"), "ip")
         .when(raw.rlike(r"^(?:AKIA|ASIA)[0-9A-Z]{16}$"), "key")
         .when(raw.rlike(r"^\d{3}-\d{2}-\d{4}$"), "ssn")
-        .when(raw.rlike(r"^[+(]"), "phone")
+        .when(raw.rlike(r"^[+(]|^\d{3}[ .-]\d{3}[ .-]\d{4}$"), "phone")
         .when(whole(_PERSON.replace(r"(?<!\w)", "")), "person")
         .when(raw.rlike(r"^\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{1,7}$"), "card")
         .otherwise("secret")
@@ -121,15 +131,24 @@ def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Colum
 
     plain = F.array_join(F.transform(F.sequence(F.lit(0), n - 1), letter), "")
     first = F.get(streams, F.lit(0))
+    signs = lambda abc, at, k: F.array_join(F.transform(F.sequence(F.lit(1), k), lambda i: F.element_at(F.array(*map(F.lit, abc)), (_byte(first, i + at) % len(abc) + 1).cast("int"))), "")
+    more = F.greatest(draw - GROWS + 1, F.lit(1))
+    grown = (
+        F.when((draw >= GROWS) & (kind == "mail"), F.concat(signs("abcdefghijklmnopqrstuvwxyz", 15, more), plain))
+        .when((draw >= GROWS) & (kind == "phone"), F.concat(plain, signs("0123456789", 15, more)))
+        .when((draw >= GROWS) & (kind == "secret"), F.concat(plain, signs("0123456789abcdef", 15, more)))
+        .otherwise(plain)
+    )
     num = lambda i: _byte(first, F.lit(i)) * 256 + _byte(first, F.lit(i + 1))
     ip = F.concat_ws(".", F.lit(1) + num(0) % 223, num(2) % 256, num(4) % 256, F.lit(1) + num(6) % 254)
     card = F.when(_luhn_rest(canon) == 0, _with_check(plain)).otherwise(plain)
     cyr = canon.rlike(r"\p{IsCyrillic}")
     given = lambda g: F.when(cyr, _pick(NAMES[g, "cyrillic"], num(0))).otherwise(_pick(NAMES[g, "latin"], num(0)))
     family = lambda i: F.when(cyr, _pick(NAMES["s", "cyrillic"], num(i))).otherwise(_pick(NAMES["s", "latin"], num(i)))
-    last = F.when(draw < 2, family(4)).otherwise(F.concat_ws("-", family(4), family(8), F.when(draw > 8, family(12))))
+    name = F.initcap(F.when(cyr, signs(SYLLABLES["cyrillic"], 15, draw + 2)).otherwise(signs(SYLLABLES["latin"], 15, draw + 2)))
+    last = F.when(draw < 2, family(4)).otherwise(F.concat_ws("-", family(4), name))
     person = F.when(canon.contains(" "), F.concat_ws(" ", F.when(canon.startswith("f:"), given("f")).otherwise(given("m")), last)).otherwise(last)
-    return F.when(kind == "ip", ip).when(kind == "person", person).when(kind == "card", card).otherwise(plain)
+    return F.when(kind == "ip", ip).when(kind == "person", person).when(kind == "card", card).otherwise(grown)
 
 
 def _luhn_rest(digits: Column) -> Column:
@@ -156,9 +175,10 @@ def as_mentioned(raw: Column, kind: Column, surrogate: Column) -> Column:
     digit = lambda i: F.length(F.regexp_replace(raw.substr(F.lit(1), i + 1), r"\D", ""))
     by_digit = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.when(raw.substr(i + 1, F.lit(1)).rlike(r"\d"), surrogate.substr(digit(i), F.lit(1))).otherwise(raw.substr(i + 1, F.lit(1))))
     by_case = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.when(raw.substr(i + 1, F.lit(1)).rlike(r"\p{Lu}"), F.upper(surrogate.substr(i + 1, F.lit(1)))).otherwise(surrogate.substr(i + 1, F.lit(1))))
+    over = lambda k: surrogate.substr(k + 1, F.length(surrogate))
     shout = F.regexp_replace(raw, r"^\S+ ", "").rlike(r"^[\p{Lu} .-]+$")
     person = F.concat_ws(" ", F.regexp_extract(raw, r"^\S+", 0), F.when(shout, F.upper(surrogate)).otherwise(surrogate))
-    return F.when(kind.isin("phone", "card", "ssn"), F.array_join(by_digit, "")).when(kind == "mail", F.array_join(by_case, "")).when(kind == "person", person).otherwise(surrogate)
+    return F.when(kind.isin("phone", "card", "ssn"), F.concat(F.array_join(by_digit, ""), over(digit(n - 1)))).when(kind == "mail", F.concat(F.array_join(by_case, ""), over(n))).when(kind == "person", person).otherwise(surrogate)
 
 
 def assign(entities: DataFrame, key: str) -> DataFrame:
@@ -169,7 +189,9 @@ def assign(entities: DataFrame, key: str) -> DataFrame:
     for _ in range(MOST_DRAWS):
         same = W.partitionBy("kind", "surrogate").orderBy("draw", "canon")
         twice = now.select("kind", "canon", F.row_number().over(same).alias("no")).where("no > 1").select("kind", "canon")
-        taken = now.join(now.select("kind", F.col("canon").alias("surrogate")), ["kind", "surrogate"], "left_semi").select("kind", "canon")
+        person = F.col("kind") == "person"  # by name alone, whatever the honorific said
+        originals = now.select("kind", F.when(person, F.regexp_replace("canon", "^[mf]:", "")).otherwise(F.col("canon")).alias("plain"))
+        taken = now.withColumn("plain", F.when(person, F.lower("surrogate")).otherwise(F.col("surrogate"))).join(originals, ["kind", "plain"], "left_semi").select("kind", "canon")
         again = stage(twice.unionByName(taken).distinct(), "redraw")
         if not again.limit(1).count():
             drop_stage(again)

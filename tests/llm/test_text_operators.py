@@ -344,6 +344,21 @@ def test_surrogates_stay_distinct(spark):
     assert len(set(out)) == 200
 
 
+def test_surrogates_never_run_out(spark):
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    rows = [(1, "Password: ________ and token = --------"), (2, "call 606-555-7814 now")]
+    rows += [(100 + k, f"Господин А{chr(0x430 + k // 30)}{chr(0x430 + k % 30)} wrote") for k in range(700)]
+    rows += [(1000 + k, f"secret = {c}-------") for k, c in enumerate(letters + letters.upper() + "0123456789")]
+    names = [f"{g} {n}" for g in ("Mr", "Mrs") for n in pii.NAMES["s", "latin"]]
+    rows += [(2000 + k, f"{n} wrote") for k, n in enumerate(names)]
+    out = {r["doc_id"]: r["text"] for r in pii.pseudonymise(make(spark, rows)).collect()}
+    assert out[1] == rows[0][1] and re.fullmatch(r"call \d{3}-\d{3}-\d{4} now", out[2]) and out[2] != rows[1][1]
+    assert len(set(out.values())) == len(rows)
+    secrets = {t for d, t in rows if 1000 <= d < 2000}
+    assert not [d for d in out if 1000 <= d < 2000 and out[d] in secrets]
+    assert not {out[d].split()[1] for d in out if d >= 2000} & set(pii.NAMES["s", "latin"])
+
+
 def brute_score(rows, order):
     texts = [(d, ["<s>"] * (order - 1) + ngram_lm.words_of(x)) for d, x in rows]
     grams_of = lambda p, k: Counter(tuple(p[j - k + 1 : j + 1]) for j in range(order - 1, len(p)))
