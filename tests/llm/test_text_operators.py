@@ -359,49 +359,48 @@ def test_surrogates_never_run_out(spark):
     assert not {out[d].split()[1] for d in out if d >= 2000} & set(pii.NAMES["s", "latin"])
 
 
-def brute_score(rows, order):
-    texts = [(d, ["<s>"] * (order - 1) + ngram_lm.words_of(x)) for d, x in rows]
-    grams_of = lambda p, k: Counter(tuple(p[j - k + 1 : j + 1]) for j in range(order - 1, len(p)))
-    uni, grams = Counter(), {k: Counter() for k in range(2, order + 1)}
+def brute_score(rows, order, backoff=0.4):
+    """Scores by plain counting: contexts shorter than the order begin with one start."""
+    texts = [(d, ["<s>", *re.findall("[^ \t-\r]+", (x or "").lower())]) for d, x in rows]
+
+    def grams_of(p):
+        return Counter(tuple(p[max(0, j - k + 1) : j + 1]) for k in range(1, order + 1) for j in range(1, len(p)) if k == 1 or j >= k - 1)
+
+    whole = Counter()
     for _, p in texts:
-        uni.update(p[order - 1 :])
-        for k in grams:
-            grams[k].update(grams_of(p, k))
-    total = sum(uni.values())
-    uni["<s>"] = len(rows)
-    out = {}
+        whole.update(grams_of(p))
+    total = sum(n for g, n in whole.items() if len(g) == 1)
+    out = []
     for d, p in texts:
-        own = {k: grams_of(p, k) for k in grams}
-        part, n = out.get(d, (0.0, 0))
-        for j in range(order - 1, len(p)):
-            s = 0.4 * uni[p[j]] / total
-            for k in grams:
-                g = tuple(p[j - k + 1 : j + 1])
-                c = grams[k][g] - own[k][g]
-                if c > 0:
-                    s = c / (uni[g[0]] if k == 2 else grams[k - 1][g[:-1]] or len(rows))
-                elif k > 2:
-                    s = 0.4 * s
-            part, n = part + math.log(s), n + 1
-        out[d] = (part, n)
-    return {d: (n, part / n if n else None) for d, (part, n) in out.items()}
-
-
-@pytest.mark.parametrize("order", [2, 3])
-def test_backoff_scores(spark, corpus, order):
-    got = {r["doc_id"]: (r["n_words"], r["score"]) for r in ngram_lm.score(make(spark, corpus), order).collect()}
-    want = brute_score(corpus, order)
-    assert got.keys() == want.keys()
-    for d, (n, s) in want.items():
-        assert got[d][0] == n and (got[d][1] == pytest.approx(s) if s is not None else got[d][1] is None), d
-    assert ngram_lm.score(make(spark, [])).count() == 0
+        own, part = grams_of(p), 0.0
+        rest = lambda g: len(rows) - 1 if g == ("<s>",) else whole[g] - own[g]  # noqa: E731, B023
+        for j in range(1, len(p)):
+            s = max(1, rest((p[j],))) / total
+            for k in range(2, order + 1):
+                g = tuple(p[max(0, j - k + 1) : j + 1])
+                s = rest(g) / rest(g[:-1]) if rest(g) > 0 else backoff * s
+            part += math.log(s)
+        out.append((d, len(p) - 1, part / (len(p) - 1) if len(p) > 1 else None))
+    return out
+
+
+def same_scores(got, want):
+    key = lambda r: (r[0] is None, r[0] or 0, r[1], r[2] or 0.0)
+    got = sorted([tuple(r) for r in got], key=key)
+    assert len(got) == len(want)
+    for a, b in zip(got, sorted(want, key=key), strict=True):
+        assert a[:2] == b[:2] and (a[2] == pytest.approx(b[2]) if b[2] is not None else a[2] is None), a
+
+
+@pytest.mark.parametrize("order", [1, 2, 3])
+def test_backoff_scores(spark, corpus, order, monkeypatch):
+    monkeypatch.setattr(ngram_lm, "BATCH_BYTES", 20_000)  # many batches
+    monkeypatch.setattr(ngram_lm, "BUCKET_WORDS", 100)
+    same_scores(ngram_lm.score(make(spark, corpus), order).collect(), brute_score(corpus, order))
+    assert ngram_lm.score(make(spark, []), order).count() == 0
 
 
 def test_rare_words_have_counts_of_their_own(spark):
     common = " ".join(f"w{k} w{k}" for k in range(66_000))
-    rows = [(1, common), (2, "once only"), (3, "once other"), (4, "never seen"), (5, "never else")]
-    got = {r["doc_id"]: (r["n_words"], r["score"]) for r in ngram_lm.score(make(spark, rows)).collect()}
-    want = brute_score(rows, 2)
-    assert got.keys() == want.keys()
-    for d, (n, s) in want.items():
-        assert got[d] == (n, pytest.approx(s)), d
+    rows = [(1, common), (2, "once only"), (3, "once other"), (4, "never seen"), (5, "never else"), (6, "\u00c9t\u00e9 once " * 300_000)]
+    same_scores(ngram_lm.score(make(spark, rows)).collect(), brute_score(rows, 2))
