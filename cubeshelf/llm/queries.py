@@ -48,9 +48,10 @@ def op6_crf_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every whole document without its 400-byte strings that occur elsewhere."""
+    """Every whole document without its 400-byte strings that occur elsewhere, and what it
+    holds of repeated passages of 256 bytes (some fifty short words) and more."""
     got = suffix.remove_repeats(table(spark, sf_dir, "documents"), 400)
-    return got.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    return got.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), "n_passages", "n_passage_bytes")
 
 
 def ratings_of(labels: DataFrame) -> DataFrame:

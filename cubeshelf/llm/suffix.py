@@ -21,6 +21,7 @@ sorted recursively.
 Null text counts as empty; matches never cross documents; overlapping occurrences count;
 strings are judged on the input. Repeated rows count as occurrences and keep their rows;
 null doc_ids stay; an empty table gives an empty result; only doc_id and text are read.
+A text is named by its doc_id and a hash, so texts of different doc_ids are never confused.
 """
 
 from __future__ import annotations
@@ -40,7 +41,7 @@ BLOCK = 16
 #: Starts handled at once, windows of one suffix array, distinct windows of a key that meet in a task.
 CHUNK = 1 << 20
 TOGETHER = 20_000
-MOST_WINDOWS = 20_000
+MOST_WINDOWS = 1_000
 
 
 def group_suffixes(s: list[int]) -> list[int]:
@@ -133,11 +134,11 @@ def windows_of(data: bytes, length: int) -> tuple[np.ndarray, np.ndarray, np.nda
     return np.concatenate(los), np.concatenate(his), np.concatenate(anchors)
 
 
-_WINDOW = "k long, key long, whole long, lo int, hi int, anchor int"
+_WINDOW = "d long, h long, key long, whole long, lo int, hi int, anchor int"
 
 
-def _utf8(text: str | None) -> bytes:
-    return (text or "").encode("utf-8", "surrogatepass")
+def _utf8(text: str | bytes | None) -> bytes:
+    return text if isinstance(text, bytes) else (text or "").encode("utf-8", "surrogatepass")
 
 
 def all_windows(docs: DataFrame, length: int) -> DataFrame:
@@ -147,8 +148,8 @@ def all_windows(docs: DataFrame, length: int) -> DataFrame:
         from xxhash import xxh64_intdigest
 
         for b in batches:
-            cols: list[list] = [[] for _ in range(6)]
-            for k, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            cols: list[list] = [[] for _ in range(7)]
+            for d, h, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 data = _utf8(text)
                 if len(data) < length:
                     continue
@@ -156,12 +157,12 @@ def all_windows(docs: DataFrame, length: int) -> DataFrame:
                 view = memoryview(data)
                 key = np.array([xxh64_intdigest(view[x : x + core]) for x in a.tolist()], np.uint64).astype(np.int64)
                 whole = np.array([xxh64_intdigest(view[x : y + length], z - x) for x, y, z in zip(lo.tolist(), hi.tolist(), a.tolist(), strict=True)], np.uint64).astype(np.int64)
-                for c, x in zip(cols, (np.full(len(a), k), key, whole, lo.astype(np.int32), hi.astype(np.int32), a.astype(np.int32)), strict=True):
+                for c, x in zip(cols, (np.full(len(a), d), np.full(len(a), h), key, whole, lo.astype(np.int32), hi.astype(np.int32), a.astype(np.int32)), strict=True):
                     c.append(x)
             if cols[0]:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], names=["k", "key", "whole", "lo", "hi", "anchor"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], names=["d", "h", "key", "whole", "lo", "hi", "anchor"])
 
-    return docs.select("k", "text").mapInArrow(run, _WINDOW)
+    return docs.select("d", "h", "text").mapInArrow(run, _WINDOW)
 
 
 def _prefix_hashes(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -290,16 +291,21 @@ def decide_by_counts(windows: DataFrame, length: int) -> DataFrame:
 
 
 def repeated_spans(docs: DataFrame, length: int = 400) -> DataFrame:
-    """(k, spans) of texts that hold repeats; ``docs`` has (k, text), k naming the text's row."""
+    """(d, h, spans) of texts that hold repeats; ``docs`` has (d, h, text).
+
+    d and h (a doc_id and a hash of the text) together name a text; rows that agree in both
+    hold one text, occur twice and have the same spans.
+    """
+    name = ["d", "h"]
     found = all_windows(docs, length)
     keys = found.groupBy("key").agg(F.count("*").alias("n"), (F.min("whole") == F.max("whole")).alias("alike")).where("n >= 2").select("key", "alike")
     # staged, so that the join below reads two plain exchanges and a hot key's windows can be split
     keys = stage(keys, "keys")
     open_ = stage(found.join(keys, "key"), "windows")
     mixed = open_.where("not alike")
-    kinds = mixed.groupBy("key", "whole").agg(F.count("*").alias("n"), F.min(F.struct("k", "lo", "hi", "anchor")).alias("x"))
-    at = kinds.select(F.col("x.k").alias("k"), F.struct("key", "whole", "n", F.col("x.lo").alias("lo"), F.col("x.hi").alias("hi"), F.col("x.anchor").alias("anchor")).alias("w"))
-    of_text = at.groupBy("k").agg(F.collect_list("w").alias("ws"))  # bounded by the text's length
+    kinds = mixed.groupBy("key", "whole").agg(F.count("*").alias("n"), F.min(F.struct(*name, "lo", "hi", "anchor")).alias("x"))
+    at = kinds.select("x.d", "x.h", F.struct("key", "whole", "n", F.col("x.lo").alias("lo"), F.col("x.hi").alias("hi"), F.col("x.anchor").alias("anchor")).alias("w"))
+    of_text = at.groupBy(name).agg(F.collect_list("w").alias("ws"))  # bounded by the text's length
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -308,7 +314,7 @@ def repeated_spans(docs: DataFrame, length: int = 400) -> DataFrame:
                 cols = [[w["key"] for w in ws], [w["whole"] for w in ws], [w["n"] for w in ws], [w["anchor"] - w["lo"] for w in ws], [w["hi"] - w["lo"] + 1 for w in ws], [data[w["lo"] : w["hi"] + length] for w in ws]]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["key", "whole", "n", "left", "span", "data"])
 
-    bytes_of = stage(docs.join(of_text, "k").select("text", "ws").mapInArrow(cut, "key long, whole long, n long, left int, span int, data binary").dropDuplicates(["key", "whole"]), "kinds")
+    bytes_of = stage(docs.join(of_text, name).select("text", "ws").mapInArrow(cut, "key long, whole long, n long, left int, span int, data binary").dropDuplicates(["key", "whole"]), "kinds")
     # keys of many distinct windows: at most windows / MOST_WINDOWS of them, joined as a table
     wide = bytes_of.groupBy("key").count().where(F.col("count") > MOST_WINDOWS).select("key")
     wide = stage(wide, "wide")
@@ -318,37 +324,82 @@ def repeated_spans(docs: DataFrame, length: int = 400) -> DataFrame:
         ruled = decide(bytes_of, length)
     ruled = stage(ruled.where(F.size("runs") > 0), "ruled")
     span = lambda a, b: F.struct(a.alias("a"), (b + length).alias("b"))
-    plain = open_.where("alike").select("k", span(F.col("lo"), F.col("hi")).alias("s"))
-    told = mixed.join(ruled, ["key", "whole"]).select("k", "lo", F.explode("runs").alias("r")).select("k", span(F.col("lo") + F.col("r.a"), F.col("lo") + F.col("r.b")).alias("s"))
-    out = stage(plain.unionByName(told).groupBy("k").agg(F.collect_list("s").alias("spans")), "spans")
+    plain = open_.where("alike").select(*name, span(F.col("lo"), F.col("hi")).alias("s"))
+    told = mixed.join(ruled, ["key", "whole"]).select(*name, "lo", F.explode("runs").alias("r")).select(*name, span(F.col("lo") + F.col("r.a"), F.col("lo") + F.col("r.b")).alias("s"))
+    out = stage(plain.unionByName(told).groupBy(name).agg(F.collect_list("s").alias("spans")), "spans")
     drop_stage(keys, open_, bytes_of, wide, ruled)
     return out
 
 
-def remove_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept) of every row: ``kept`` is what remains."""
-    if length < 2 * REACH:
-        raise ValueError(f"strings of {2 * REACH} bytes and more")
-    keyed = docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("doc_id", "text").alias("k"))
-    spans = repeated_spans(keyed.select("k", "text"), length)
+def merged(spans: list[dict] | None) -> list[list[int]]:
+    """Maximal runs [a, b) that the spans cover, in order."""
+    out: list[list[int]] = []
+    for a, b in sorted((x["a"], x["b"]) for x in spans or ()):
+        if out and a <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], b)
+        else:
+            out.append([a, b])
+    return out
+
+
+def spans_within(docs: DataFrame, spans: DataFrame, length: int) -> DataFrame:
+    """``repeated_spans`` of a greater ``length``, from those of a smaller one.
+
+    A repeated string lies inside one maximal run of shorter repeats, and so do the places
+    where it occurs again: only runs of ``length`` bytes or more are looked at, as texts of
+    their own.
+    """
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = []
+            for d, h, text, ss in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                data = None
+                for a, z in merged(ss):
+                    if z - a >= length:
+                        data = _utf8(text) if data is None else data
+                        rows.append((d, h, a, data[a:z]))
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.binary()))], names=["d", "of", "a", "text"])
+
+    runs = docs.join(spans, ["d", "h"]).select("d", "h", "text", "spans").mapInArrow(cut, "d long, of long, a long, text binary")
+    runs = stage(runs.withColumn("h", F.xxhash64("of", "a")), "runs")
+    inner = repeated_spans(runs.select("d", "h", "text"), length)
+    back = inner.join(runs.select("d", "h", "of", "a").distinct(), ["d", "h"])
+    moved = F.transform("spans", lambda s: F.struct((s["a"] + F.col("a")).cast("int").alias("a"), (s["b"] + F.col("a")).cast("int").alias("b")))
+    out = stage(back.select("d", F.col("of").alias("h"), moved.alias("spans")).groupBy("d", "h").agg(F.flatten(F.collect_list("spans")).alias("spans")), "spans")
+    drop_stage(runs, inner)
+    return out
+
+
+_RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, n_passages long, n_passage_bytes long, kept binary"
+
+
+def remove_repeats(docs: DataFrame, length: int = 400, passage: int = 256) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, n_passages, n_passage_bytes, kept) of every row.
+
+    ``kept`` is what remains without the strings of ``length`` bytes that occur elsewhere.
+    Shorter passages of at least ``passage`` bytes that occur elsewhere are reported (maximal
+    runs and the bytes they cover) but stay.
+    """
+    if not 2 * REACH <= passage <= length:
+        raise ValueError(f"passages of {2 * REACH} bytes and more, strings at least as long")
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.coalesce(F.col("doc_id").cast("long"), F.lit(0)).alias("d"), F.xxhash64("text").alias("h"))
+    short = repeated_spans(keyed.select("d", "h", "text"), passage)
+    long_ = spans_within(keyed.select("d", "h", "text"), short, length) if passage < length else short
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             rows = []
-            for doc, text, ss in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                data = _utf8(text)
-                merged: list[list[int]] = []
-                for s in sorted((x["a"], x["b"]) for x in ss or ()):
-                    if merged and s[0] <= merged[-1][1]:
-                        merged[-1][1] = max(merged[-1][1], s[1])
-                    else:
-                        merged.append(list(s))
-                kept, at = [], 0
-                for a, z in merged:
+            for doc, text, all_, gone in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                data, seen = _utf8(text), merged(all_)
+                cut, kept, at = merged(gone), [], 0
+                for a, z in cut:
                     kept.append(data[at:a])
                     at = z
                 kept.append(data[at:])
-                rows.append((doc, len(data), sum(z - a for a, z in merged), len(merged), b"".join(kept)))
-            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()))], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
+                rows.append((doc, len(data), sum(z - a for a, z in cut), len(cut), len(seen), sum(z - a for a, z in seen), b"".join(kept)))
+            kinds = [*[pa.int64()] * 6, pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate(kinds)], names=[x.split()[0] for x in _RESULT.split(", ")])
 
-    return keyed.join(spans, "k", "left").select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
+    both = short.withColumnRenamed("spans", "all_").join(long_.withColumnRenamed("spans", "gone"), ["d", "h"], "left")
+    return keyed.join(both, ["d", "h"], "left").select("doc_id", "text", "all_", "gone").mapInArrow(run, _RESULT)

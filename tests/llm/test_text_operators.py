@@ -248,8 +248,11 @@ def test_repeats(spark, corpus, monkeypatch, most):
     r = random.Random(8)
     shared = "".join(r.choice("abcdefgh ") for _ in range(900))
     rows = [*corpus, *[(200 + k, "".join(r.choice("xyz ") for _ in range(k * 7)) + shared[k * 3 : 900 - k * 11] + str(k) * 30) for k in range(25)]]
-    got = suffix.remove_repeats(make(spark, rows), 400).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("h"))
-    assert Counter(map(tuple, got.collect())) == brute_repeats(rows, 400)
+    rows += [(300, shared[:300] + "q" * 20), (301, "w" * 30 + shared[:300]), (302, shared[100:300]), (303, "?" + shared[500:755]), (304, "!" + shared[500:756])]
+    got = suffix.remove_repeats(make(spark, rows), 400)
+    assert Counter(map(tuple, got.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("h")).collect())) == brute_repeats(rows, 400)
+    short = Counter((d, n, gone, runs) for (d, n, gone, runs, _), times in brute_repeats(rows, 256).items() for _ in range(times))
+    assert Counter(map(tuple, got.select("doc_id", "n_bytes", "n_passage_bytes", "n_passages").collect())) == short
     assert suffix.remove_repeats(make(spark, [])).count() == 0
 
 
