@@ -5,7 +5,7 @@ A file set holds one frequency table (``table``) that every block shares, and bl
 covers lost executors and any file system works). A block codes whole documents in
 interleaved lanes: lane j codes symbols j, j+K, j+2K, ... so that one vector step
 moves all lanes. Checkpoints hold lane states and the word offset every so many
-steps, so that one block can be decoded from several places; the payload and every
+steps; a block is decoded from all of them side by side. The payload and every
 document carry checksums.
 
 Null text counts as empty, an empty document has only the end id; a null doc_id sorts
@@ -33,7 +33,7 @@ WORD_BITS = 32
 #: Symbols after which a block closes, most lanes, symbols between checkpoints.
 BLOCK_SYMBOLS = 1 << 18
 MOST_LANES = 512
-CHECKPOINT_SYMBOLS = 1 << 17
+CHECKPOINT_SYMBOLS = 1 << 16
 
 _IDS = "doc_id long, n_tokens long, ids binary, ids_crc32 long"
 _BLOCK = (
@@ -97,25 +97,34 @@ class Coder:
         steps.reverse()
         return words, np.array(states[::-1], "<u8").reshape(-1, lanes), steps, [int(before[t]) for t in steps]
 
-    def decode(self, words: np.ndarray, n: int, lanes: int, states: np.ndarray, step: int = 0, at: int = 0, until: int | None = None) -> np.ndarray:
-        """Symbols of steps ``step`` to ``until`` from the lane states of a checkpoint."""
-        last = -(-n // lanes) if until is None else until
-        x, out = states.astype(np.uint64), np.empty(min(n, last * lanes) - step * lanes, "<u4")
-        mask = np.uint64((1 << SCALE_BITS) - 1)
-        words = words.astype(np.uint64)
-        for t in range(step, last):
-            a, b = t * lanes, min(n, (t + 1) * lanes)
-            y = x[: b - a]
-            low = y & mask
-            s = self.slot[low]
-            out[a - step * lanes : b - step * lanes] = s
-            y[:] = self.freq[s] * (y >> np.uint64(SCALE_BITS)) + low - self.cum[s]
-            short = y < LOW
-            k = int(np.count_nonzero(short))
-            if k:
-                y[short] = (y[short] << np.uint64(WORD_BITS)) | words[at : at + k]
-                at += k
-        return out
+    def decode(self, words: np.ndarray, n: int, lanes: int, states: np.ndarray, steps: list[int], at: list[int]) -> np.ndarray:
+        """All symbols, decoded from every checkpoint (states, steps, word offsets) side by side."""
+        last, whole = -(-n // lanes), n // lanes  # of the steps, all but perhaps the last fill every lane
+        out, words = np.empty(last * lanes, "<u4"), np.append(words.astype(np.uint64), np.uint64(0))
+        x, at = states.astype(np.uint64), np.array(at, np.int64)
+        begin = np.array(steps, np.int64)
+        end = np.append(begin[1:], whole)
+        for j in range(int((end - begin).max()) if len(begin) else 0):
+            live = int(np.count_nonzero(end - begin > j))  # a prefix: only the last run of steps can be short
+            self._step(x[:live], words, at[:live], out.reshape(last, lanes), begin[:live] + j)
+        if last > whole:
+            rest = n - whole * lanes
+            tail = np.empty((1, rest), "<u4")
+            self._step(x[-1:, :rest], words, at[-1:], tail, np.zeros(1, np.int64))
+            out[whole * lanes : n] = tail[0]
+        return out[:n]
+
+    def _step(self, x: np.ndarray, words: np.ndarray, at: np.ndarray, out: np.ndarray, rows: np.ndarray) -> None:
+        """One symbol of each lane of each run; runs that need words take them from their own place."""
+        low = x & np.uint64((1 << SCALE_BITS) - 1)
+        s = self.slot[low]
+        out[rows] = s
+        x[:] = self.freq[s] * (x >> np.uint64(SCALE_BITS)) + low - self.cum[s]
+        short = x < LOW
+        taken = np.cumsum(short, axis=1)
+        where = (at[:, None] + taken - 1)[short]
+        x[short] = (x[short] << np.uint64(WORD_BITS)) | words[where]
+        at += taken[:, -1]
 
 
 def lanes_for(n: int) -> int:
@@ -136,8 +145,8 @@ def tokenise(docs: DataFrame, path: str, end_id: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(path)
         for b in batches:
-            for k in range(0, b.num_rows, 1000):
-                part = b.slice(k, 1000)
+            for k in range(0, b.num_rows, 4000):
+                part = b.slice(k, 4000)
                 ids = [np.concatenate([x, end]).astype("<u4") for x in enc.encode_many(part.column("text"))]
                 yield pa.RecordBatch.from_arrays(
                     [part.column("doc_id").cast(pa.int64()), pa.array([len(x) for x in ids], pa.int64()), pa.array([x.astype(narrow).tobytes() for x in ids], pa.binary()), pa.array([zlib.crc32(x) for x in ids], pa.int64())],
@@ -230,7 +239,7 @@ def read(spark: SparkSession, root: str) -> DataFrame:
                 if zlib.crc32(r["payload"]) != r["payload_crc32"]:
                     raise ValueError(f"damaged block {r['part']}/{r['block']}")
                 states = np.frombuffer(r["states"], "<u8").reshape(-1, r["lanes"])
-                ids = coder.decode(np.frombuffer(r["payload"], "<u4"), r["n_symbols"], r["lanes"], states[0])
+                ids = coder.decode(np.frombuffer(r["payload"], "<u4"), r["n_symbols"], r["lanes"], states, r["check_steps"], r["check_words"])
                 ends = np.cumsum(r["lengths"])
                 each = [ids[e - n : e].tobytes() for e, n in zip(ends, r["lengths"], strict=True)]
                 if [zlib.crc32(x) for x in each] != r["crcs"]:

@@ -19,13 +19,14 @@ import pyarrow.compute as pc
 #: Pieces, and words, that one worker process remembers; later new ones are merged each time.
 MEMO_PIECES = 1_200_000
 #: Text bytes of which the distinct pieces are found together.
-BATCH_BYTES = 6 << 20
-#: Letters, digits and blanks of the plain range, for the libraries' own splits.
+BATCH_BYTES = 12 << 20
+#: Letters, digits and blanks of the plain range, for the libraries' own splits. A zero, which
+#: no plain text holds, ends a piece.
 _L, _N, _S = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\xff", "0-9\xb2\xb3\xb9\xbc-\xbe", " \t-\r"
 _SHORT = "'s|'t|'re|'ve|'m|'ll|'d"
 _SPLITS = {
-    "words": re.compile(f"{_SHORT}|[{_L}]+|[{_N}]|[^{_S}{_L}{_N}]+"),
-    "bytes": re.compile(f"{_SHORT}| ?[{_L}]+| ?[{_N}]+| ?[^{_S}{_L}{_N}]+|[{_S}]+(?![^{_S}])|[{_S}]+"),
+    "words": re.compile(f"\0|{_SHORT}|[{_L}]+|[{_N}]|[^{_S}{_L}{_N}\0]+"),
+    "bytes": re.compile(f"\0|{_SHORT}| ?[{_L}]+| ?[{_N}]+| ?[^{_S}{_L}{_N}\0]+|[{_S}]+(?![^{_S}\0])|[{_S}]+"),
 }
 #: Beyond Latin-1, or controls that the libraries and this module could read differently.
 _ODD = r"[\x00-\x02\x1c-\x1f\x{85}\x{a0}\x{100}-\x{10ffff}]"
@@ -48,18 +49,6 @@ def vocabulary_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-class _Memo(dict):
-    def __init__(self, encode):
-        super().__init__()
-        self.encode = encode
-
-    def __missing__(self, key: str) -> bytes:
-        ids = self.encode(key)
-        if len(self) < MEMO_PIECES and len(key) < 64:
-            self[key] = ids
-        return ids
-
-
 class Encoder:
     """Ids of texts as unsigned 32-bit integers, equal to the library's own."""
 
@@ -71,29 +60,69 @@ class Encoder:
 
         self.lib = Tokenizer.from_file(path)
         self.lib.encode_special_tokens = True
+        if hasattr(self.lib.model, "_resize_cache"):  # the memos below make the library's own needless
+            self.lib.model._resize_cache(0)
         split, folds = str(self.lib.pre_tokenizer), "Lowercase" in str(self.lib.normalizer)
         self.kind = "words" if folds and "behavior=Removed" in split else "bytes" if split.startswith("ByteLevel(add_prefix_space=False") and self.lib.normalizer is None else None
         self.words = _SPLITS.get(self.kind)
-        self.word = _Memo(self._merged)
-        self.piece = _Memo(self._plain)
+        # little-endian ids of pieces between blanks and of words; of "words" a word is a piece like any other
+        self.piece: dict[str, bytes] = {}
+        self.word: dict[str, bytes] = self.piece if self.kind == "words" else {}
 
     def whole(self, text: str | None) -> np.ndarray:
         """The library's ids of one text."""
         return np.asarray(self.lib.encode(text or "", add_special_tokens=False).ids, "<u4")
 
-    def _merged(self, word: str) -> bytes:
-        if word.isascii() and word.isprintable():  # of these only the space has a stand-in
-            shown = word.replace(" ", _LETTERS[32])
+    def _merged(self, words: list[str]) -> dict[str, bytes]:
+        """Ids of words, from the memo or merged by the library."""
+        out = {}
+        merge, room = self.lib.model.tokenize, MEMO_PIECES - len(self.word)
+        for x in words:
+            if (ids := self.word.get(x)) is not None:
+                out[x] = ids
+            else:
+                if x.isascii() and x.isprintable():  # of these only the space has a stand-in
+                    shown = _LETTERS[32] + x[1:] if x[0] == " " else x
+                else:
+                    shown = x.encode().decode("latin-1").translate(_LETTERS)
+                out[x] = ids = array("I", [t.id for t in merge(shown)]).tobytes()
+                if room > 0 and len(x) < 64:
+                    self.word[x] = ids
+                    room -= 1
+        return out
+
+    def _pieces(self, pieces: list[str]) -> list[bytes]:
+        """Ids of distinct pieces; all new ones are split into words by one pass of the pattern."""
+        known = list(map(self.piece.get, pieces))
+        if None not in known:
+            return known
+        new = [k for k, x in enumerate(known) if x is None]
+        letters, others = [], []
+        for k in new:  # of letters alone: one word, whichever the split
+            (letters if (x := pieces[k]).isascii() and x.isalpha() else others).append(x)
+        if self.kind == "bytes":  # marks of _batch: a text's start, a line's start, else a space before
+            letters = [" " + x for x in letters]
+            shown = [x[1:] if x[:1] == "\x01" else "\n" + x[1:] if x[:1] == "\x02" else " " + x for x in others]
         else:
-            shown = word.encode().decode("latin-1").translate(_LETTERS)
-        return array("I", [t.id for t in self.lib.model.tokenize(shown)]).tobytes()
-
-    def _plain(self, piece: str) -> bytes:
-        if piece.isascii() and piece.isalpha():  # one word, whichever the split
-            return self.word[piece if self.kind == "words" else " " + piece]
-        if self.kind == "bytes":  # marks of encode_many: a text's start, a line's start, else a space before
-            piece = piece[1:] if piece[:1] == "\x01" else "\n" + piece[1:] if piece[:1] == "\x02" else " " + piece
-        return b"".join(map(self.word.__getitem__, self.words.findall(piece)))
+            shown = others
+        split = self.words.findall("\0".join([*shown, ""]))
+        ids = self._merged([*letters, *dict.fromkeys(x for x in split if x != "\0")])
+        found = {x.removeprefix(" "): ids[x] for x in letters}
+        at, mine = iter(others), []
+        for x in split:
+            if x == "\0":
+                found[next(at)] = b"".join(mine)
+                mine = []
+            else:
+                mine.append(ids[x])
+        room = MEMO_PIECES - len(self.piece)
+        for k in new:
+            x = pieces[k]
+            known[k] = found[x]
+            if room > 0 and len(x) < 64:
+                self.piece[x] = known[k]
+                room -= 1
+        return known
 
     def _batch(self, texts: pa.Array) -> list[np.ndarray]:
         if self.kind is None:
@@ -106,16 +135,11 @@ class Encoder:
             marked = pc.binary_join_element_wise(pa.scalar("\x01", plain.type), pc.replace_substring(plain, "\n", " \x02"), pa.scalar("", plain.type))
             pieces = pc.split_pattern(marked, " ")
         coded = pieces.flatten().dictionary_encode()
-        known = [self.piece[x] for x in coded.dictionary.to_pylist()]
-        size = np.fromiter(map(len, known), np.int64, len(known)) // 4
-        pool, begin = np.frombuffer(b"".join(known), "<u4"), np.cumsum(size) - size
-        codes = coded.indices.to_numpy()
-        n = size[codes]
-        ends = np.cumsum(n)
-        at = np.arange(ends[-1] if len(ends) else 0) + np.repeat(begin[codes] - (ends - n), n)
-        ids = pool[at]
-        cut = np.concatenate([[0], ends])[pieces.offsets.to_numpy() - pieces.offsets[0].as_py()]
-        done = iter([ids[a:b] for a, b in zip(cut[:-1], cut[1:], strict=True)])
+        known = pa.array(self._pieces(coded.dictionary.to_numpy(zero_copy_only=False).tolist()), pa.large_binary())
+        # copied and joined by Arrow: piece codes to ids, ids of one text end to end
+        offsets = pc.subtract(pieces.offsets, pieces.offsets[0])
+        lists = (pa.LargeListArray if pa.types.is_large_list(pieces.type) else pa.ListArray).from_arrays(offsets, known.take(coded.indices))
+        done = (np.frombuffer(x.as_buffer() or b"", "<u4") for x in pc.binary_join(lists, pa.scalar(b"", pa.large_binary())))
         if not pc.any(odd).as_py():
             return list(done)
         return [self.whole(texts[i].as_py()) if o else next(done) for i, o in enumerate(odd.to_pylist())]

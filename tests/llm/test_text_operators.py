@@ -152,17 +152,15 @@ def test_coder_checkpoints():
     ids = (r.zipf(1.3, 300_000) % 5000).astype("<u4")
     coder = rans.Coder(*rans.normalise(dict(Counter(ids.tolist()))))
     words, states, steps, at = coder.encode(ids, 512)
-    assert np.array_equal(coder.decode(words, len(ids), 512, states[0]), ids)
-    for k in range(1, len(steps)):  # each checkpoint decodes its own stretch
-        until = steps[k + 1] if k + 1 < len(steps) else None
-        part = coder.decode(words, len(ids), 512, states[k], steps[k], at[k], until)
-        assert np.array_equal(part, ids[steps[k] * 512 :][: len(part)]) and len(part)
+    assert len(steps) > 2
+    for k in (0, len(steps) - 1):  # from the start only, and from all checkpoints side by side
+        assert np.array_equal(coder.decode(words, len(ids), 512, states[: k + 1], steps[: k + 1], at[: k + 1]), ids)
     p = np.bincount(ids) / len(ids)
     p = p[p > 0]
     assert 32 * len(words) <= 1.02 * len(ids) * -(p * np.log2(p)).sum() + 32 * 512
     for n in (1, 2, 600):
-        w, s, _, _ = coder.encode(ids[:n], rans.lanes_for(n))
-        assert np.array_equal(coder.decode(w, n, rans.lanes_for(n), s[0]), ids[:n])
+        w, *rest = coder.encode(ids[:n], rans.lanes_for(n))
+        assert np.array_equal(coder.decode(w, n, rans.lanes_for(n), *rest), ids[:n])
 
 
 def test_damage_is_noticed(spark, tmp_path):
