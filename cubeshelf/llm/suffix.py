@@ -342,32 +342,37 @@ def merged(spans: list[dict] | None) -> list[list[int]]:
     return out
 
 
-def spans_within(docs: DataFrame, spans: DataFrame, length: int) -> DataFrame:
-    """``repeated_spans`` of a greater ``length``, from those of a smaller one.
+def shared_cores(docs: DataFrame, passage: int) -> DataFrame:
+    """(d, h, spans) of texts with passages that occur elsewhere, by their anchors alone.
 
-    A repeated string lies inside one maximal run of shorter repeats, and so do the places
-    where it occurs again: only runs of ``length`` bytes or more are looked at, as texts of
-    their own.
+    The ``passage - REACH + 1`` bytes from each anchor are a core; spans are the cores that
+    occur twice or more. A repeated passage of ``passage`` bytes has one at least, so it always
+    shows, and no span holds a byte that is not repeated; a run can be shorter than the passage.
     """
+    core = passage - REACH + 1
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from xxhash import xxh64_intdigest
 
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            rows = []
-            for d, h, text, ss in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                data = None
-                for a, z in merged(ss):
-                    if z - a >= length:
-                        data = _utf8(text) if data is None else data
-                        rows.append((d, h, a, data[a:z]))
-            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.binary()))], names=["d", "of", "a", "text"])
-
-    runs = docs.join(spans, ["d", "h"]).select("d", "h", "text", "spans").mapInArrow(cut, "d long, of long, a long, text binary")
-    runs = stage(runs.withColumn("h", F.xxhash64("of", "a")), "runs")
-    inner = repeated_spans(runs.select("d", "h", "text"), length)
-    back = inner.join(runs.select("d", "h", "of", "a").distinct(), ["d", "h"])
-    moved = F.transform("spans", lambda s: F.struct((s["a"] + F.col("a")).cast("int").alias("a"), (s["b"] + F.col("a")).cast("int").alias("b")))
-    out = stage(back.select("d", F.col("of").alias("h"), moved.alias("spans")).groupBy("d", "h").agg(F.flatten(F.collect_list("spans")).alias("spans")), "spans")
-    drop_stage(runs, inner)
+            cols: list[list] = [[] for _ in range(4)]
+            for d, h, text in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                data = _utf8(text)
+                if len(data) < passage:
+                    continue
+                a = windows_of(data, passage)[2]
+                view = memoryview(data)
+                key = np.array([xxh64_intdigest(view[x : x + core]) for x in a.tolist()], np.uint64).astype(np.int64)
+                for c, x in zip(cols, (np.full(len(a), d), np.full(len(a), h), key, a.astype(np.int32)), strict=True):
+                    c.append(x)
+            if cols[0]:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], names=["d", "h", "key", "anchor"])
+
+    found = docs.select("d", "h", "text").mapInArrow(run, "d long, h long, key long, anchor int")
+    keys = stage(found.groupBy("key").agg(F.count("*").alias("n")).where("n >= 2").select("key"), "keys")
+    span = F.struct(F.col("anchor").alias("a"), (F.col("anchor") + core).alias("b"))
+    out = stage(found.join(keys, "key").groupBy("d", "h").agg(F.collect_list(span).alias("spans")), "cores")  # bounded by the text's length
+    drop_stage(keys)
     return out
 
 
@@ -378,14 +383,15 @@ def remove_repeats(docs: DataFrame, length: int = 400, passage: int = 256) -> Da
     """(doc_id, n_bytes, n_removed, n_spans, n_passages, n_passage_bytes, kept) of every row.
 
     ``kept`` is what remains without the strings of ``length`` bytes that occur elsewhere.
-    Shorter passages of at least ``passage`` bytes that occur elsewhere are reported (maximal
-    runs and the bytes they cover) but stay.
+    Passages of ``passage`` bytes and more that occur elsewhere are reported but stay: runs of
+    their cores and the bytes these cover (``shared_cores``).
     """
     if not 2 * REACH <= passage <= length:
         raise ValueError(f"passages of {2 * REACH} bytes and more, strings at least as long")
     keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.coalesce(F.col("doc_id").cast("long"), F.lit(0)).alias("d"), F.xxhash64("text").alias("h"))
-    short = repeated_spans(keyed.select("d", "h", "text"), passage)
-    long_ = spans_within(keyed.select("d", "h", "text"), short, length) if passage < length else short
+    named = keyed.select("d", "h", "text")
+    gone = repeated_spans(named, length).withColumnRenamed("spans", "gone")
+    seen = shared_cores(named, passage).withColumnRenamed("spans", "all_")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -401,5 +407,5 @@ def remove_repeats(docs: DataFrame, length: int = 400, passage: int = 256) -> Da
             kinds = [*[pa.int64()] * 6, pa.binary()]
             yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], t) for j, t in enumerate(kinds)], names=[x.split()[0] for x in _RESULT.split(", ")])
 
-    both = short.withColumnRenamed("spans", "all_").join(long_.withColumnRenamed("spans", "gone"), ["d", "h"], "left")
+    both = seen.join(gone, ["d", "h"], "full")
     return keyed.join(both, ["d", "h"], "left").select("doc_id", "text", "all_", "gone").mapInArrow(run, _RESULT)
