@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import json
+import re
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,6 +15,10 @@ from .chunks import ChunkGrid, split_hits
 #: How a stored part is aggregated again: fixed by distributivity.
 REAGG = {"sum": F.sum, "count": F.sum, "min": F.min, "max": F.max, "sumsq": F.sum, "sketch": lambda c: F.hll_union_agg(c)}
 
+#: Type of stored sums, so that they do not depend on the order of rows: 26 digits before and
+#: 12 after the point.
+SUM_TYPE = "decimal(38,12)"
+
 
 def parts_of(measures: tuple[Measure, ...]) -> list[tuple[str, str, str | None]]:
     """(column, kind, input) stored for the measures; avg and var keep sums, counts and squares."""
@@ -32,9 +38,8 @@ def parts_of(measures: tuple[Measure, ...]) -> list[tuple[str, str, str | None]]
 
 def _first(kind: str, column: str | None) -> Column:
     c = F.col(column) if column else F.lit(1)
-    if column and kind in ("sum", "sumsq"):
-        c = c.cast("decimal(18,4)")  # sums that do not depend on their order
-    return {"sum": lambda: F.sum(c), "count": lambda: F.count(c), "min": lambda: F.min(c), "max": lambda: F.max(c), "sumsq": lambda: F.sum(c * c), "sketch": lambda: F.hll_sketch_agg(F.xxhash64(c))}[kind]()
+    exact = lambda x: F.sum(x.cast(SUM_TYPE))
+    return {"sum": lambda: exact(c), "count": lambda: F.count(c), "min": lambda: F.min(c), "max": lambda: F.max(c), "sumsq": lambda: F.sum(c.cast("double") * c.cast("double")), "sketch": lambda: F.hll_sketch_agg(F.xxhash64(c))}[kind]()
 
 
 def aggregate(df: DataFrame, columns: list[str], measures: tuple[Measure, ...]) -> DataFrame:
@@ -66,16 +71,35 @@ def finish(view: DataFrame, columns: list[str], measures: tuple[Measure, ...]) -
 class ViewStore:
     """Views as Parquet folders under ``root`` with one manifest row each."""
 
-    def __init__(self, spark: SparkSession, root: str, spec: CubeSpec, base: DataFrame):
-        self.spark, self.root, self.spec, self.base = spark, root.rstrip("/"), spec, base
+    def __init__(self, spark: SparkSession, root: str, spec: CubeSpec, base: DataFrame, grid: ChunkGrid | None = None):
+        self.spark, self.root, self.spec, self.base, self.grid = spark, root.rstrip("/"), spec, base, grid
         self.manifest: dict[int, dict] = {}
 
-    def write(self, view_id: int, frame: DataFrame, chunks: list[int] | None = None, clustered: str | None = None) -> None:
-        path = f"{self.root}/view={view_id}"
-        if clustered:  # files hold ranges of chunks, so a chunk filter skips row groups and files
-            frame = frame.repartitionByRange(clustered).sortWithinPartitions(clustered)
-        frame.write.mode("overwrite").parquet(path)
+    def write(self, view_id: int, frame: DataFrame, chunks: list[int] | None = None) -> None:
+        """Write a view, or the chunks of one that ``frame`` holds, to a path of its own; only then
+        does the manifest point there and the older version go."""
+        path = f"{self.root}/view={view_id}-{uuid.uuid4().hex[:8]}"
+        if chunks is not None:  # files hold ranges of chunks, so a chunk filter skips row groups and files
+            frame = frame.repartitionByRange("chunk_no").sortWithinPartitions("chunk_no")
+        frame.write.parquet(path)
+        old = self.manifest.get(view_id)
         self.manifest[view_id] = {"path": path, "rows": self.spark.read.parquet(path).count(), "chunks": chunks}
+        if old:
+            self._remove(old["path"])
+
+    def _remove(self, path: str) -> None:
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(p, True)
+
+    def write_chunks(self, view_id: int, chunks: list[int]) -> None:
+        """Store some chunks of a view, computed from the base's rows in those chunks alone."""
+        cols = self.view_columns(view_id)
+        want = self.spark.createDataFrame([(int(c),) for c in chunks], "chunk_no long")
+        self.write(view_id, fill_missing(self.base, self.spec, self.grid, cols, want), sorted(map(int, chunks)))
+
+    def read_chunks(self, view_id: int, chunks: list[int]) -> DataFrame:
+        """Direct access to stored chunks: the filter reaches the scan."""
+        return self.read(view_id).where(F.col("chunk_no").isin([int(c) for c in chunks]))
 
     def save_manifest(self) -> DataFrame:
         rows = [(v, m["path"], m["rows"], json.dumps(m["chunks"])) for v, m in sorted(self.manifest.items())]
@@ -140,16 +164,35 @@ class ViewStore:
         x = aggregate(self.base, columns, self.spec.measures) if src is None else roll_up(self.read(src), columns, self.spec.measures)
         return self.spark.sql(text, view=finish(x, columns, self.spec.measures))
 
+    def answer_chunked(self, view_id: int, columns: list[str]) -> DataFrame:
+        """A grouping answered from a view's stored chunks and, for the others, from the base."""
+        m = self.manifest[view_id]
+        return answer_mixed(self.base, self.spec, self.grid, self.view_columns(view_id), self.read(view_id), m["chunks"], columns)
+
+    def ask(self, text: str) -> DataFrame:
+        """SQL over ``{cube}``, a table of all dimension columns and measures, from the cheapest view.
+
+        A dimension column that the text names, in whatever place, is needed; ``{cube}`` then
+        stands for the cube grouped by those columns, so sums, counts, least and greatest
+        values are aggregated again by the text itself.
+        """
+        said = {x.lower() for x in re.findall(r"[A-Za-z_][A-Za-z_0-9]*", text)}
+        need = [c for d in self.spec.dims for c in d.levels if c.lower() in said]
+        src = self.source_of(need)
+        x = aggregate(self.base, need, self.spec.measures) if src is None else roll_up(self.read(src), need, self.spec.measures)
+        return self.spark.sql(text, cube=finish(x, need, self.spec.measures))
+
     def refresh(self, delta: DataFrame) -> None:
-        """Fold appended base rows into every whole stored view."""
-        for v in list(self.manifest):
+        """Fold appended base rows into every stored view; of a view in chunks, into those stored."""
+        for v, m in list(self.manifest.items()):
             cols = self.view_columns(v)
-            new = aggregate(delta, cols, self.spec.measures)
-            both = self.read(v).unionByName(new)
-            fresh = roll_up(both, cols, self.spec.measures)
-            path = self.manifest[v]["path"]
-            fresh.write.mode("overwrite").parquet(f"{path}.next")
-            self.write(v, self.spark.read.parquet(f"{path}.next"))
+            if m["chunks"] is None:
+                self.write(v, roll_up(self.read(v).unionByName(aggregate(delta, cols, self.spec.measures)), cols, self.spec.measures))
+            else:
+                have = self.spark.createDataFrame([(c,) for c in m["chunks"]], "chunk_no long")
+                new = fill_missing(delta, self.spec, self.grid, cols, have)
+                both = self.read(v).unionByName(new)
+                self.write(v, roll_up(both, [*cols, "chunk_no"], self.spec.measures), m["chunks"])
         self.base = self.base.unionByName(delta, allowMissingColumns=True)
 
 
@@ -157,20 +200,20 @@ def answer_mixed(base: DataFrame, spec: CubeSpec, grid: ChunkGrid, view: list[st
     """Answer a coarser grouping from a view's stored chunks and, for the rest, from the base.
 
     ``stored`` holds the view's parts with ``chunk_no``; the base is read only where its rows
-    fall in chunks that are missing.
+    fall in chunks that are missing, by ranges of the view's columns that reach the scan.
     """
     spark = base.sparkSession
     have = spark.createDataFrame([(int(c),) for c in stored_chunks], "chunk_no long")
     wanted = grid.chunks_for(spark, view, {})
     _, missing = split_hits(wanted, have)
-    rest = grid.with_chunks(base, view).join(F.broadcast(missing), "chunk_no", "left_semi")
+    rest = grid.with_chunks(grid.prune(base, view, missing), view).join(F.broadcast(missing), "chunk_no", "left_semi")
     both = stored.join(F.broadcast(have), "chunk_no", "left_semi").drop("chunk_no").unionByName(aggregate(rest, view, spec.measures))
     return finish(roll_up(both, columns, spec.measures), columns, spec.measures)
 
 
 def fill_missing(base: DataFrame, spec: CubeSpec, grid: ChunkGrid, view: list[str], missing: DataFrame) -> DataFrame:
     """The missing chunks of a view, computed from a finer table: only its rows in those chunks."""
-    rest = grid.with_chunks(base, view).join(F.broadcast(missing), "chunk_no", "left_semi")
+    rest = grid.with_chunks(grid.prune(base, view, missing), view).join(F.broadcast(missing), "chunk_no", "left_semi")
     return grid.with_chunks(aggregate(rest, view, spec.measures), view)
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 from math import prod
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -103,6 +104,29 @@ class ChunkGrid:
             w *= self.ranges[c]
         return x.select(F.col("id").alias("chunk_no"))
 
+    def prune(self, df: DataFrame, columns: list[str], chunks: DataFrame) -> DataFrame:
+        """Rows that can fall in ``chunks``, by value ranges of each column that a scan can use.
+
+        A superset: columns are judged one by one. Range 0 also takes null and values that a
+        dictionary does not know, so a column whose range 0 is asked for is not cut.
+        """
+        w = 1
+        for c in columns:
+            n = self.ranges[c]
+            digit = F.pmod(F.expr(f"chunk_no div {w}"), F.lit(n))
+            asked = sorted(r[0] for r in chunks.select(digit.alias("r")).distinct().collect())  # a row a range
+            w *= n
+            if len(asked) == n or (asked and asked[0] == 0):
+                continue
+            if c in self.dicts:
+                ends = self.dicts[c].where(F.col("range_no").isin(asked or [-1])).groupBy("range_no").agg(F.min("value"), F.max("value")).collect()
+                cut = [F.col(c).between(F.lit(r[1]), F.lit(r[2])) for r in ends]
+            else:
+                b = self.bounds[c]
+                cut = [(F.col(c) >= F.lit(b[k - 1])) & ((F.col(c) < F.lit(b[k])) if k < len(b) else F.lit(True)) for k in asked]
+            df = df.where(reduce(Column.__or__, cut, F.lit(False)))
+        return df
+
     def ranges_of(self, column: str, low, high) -> list[int]:
         """Ranges that meet [low, high]."""
         if column in self.dicts:

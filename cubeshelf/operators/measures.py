@@ -90,6 +90,11 @@ def guarantee(f: float) -> float:
     return max(0.0, 0.63 - f)
 
 
+def floor_of(f: float) -> float | None:
+    """The guaranteed share, or None where the largest unit leaves no bound."""
+    return guarantee(f) if f < 0.63 else None
+
+
 def benefit_ratio(benefit: float, best: float) -> float:
     return 1.0 if best == 0 else benefit / best
 

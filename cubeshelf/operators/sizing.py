@@ -43,28 +43,30 @@ def dimension_ndv(df: DataFrame, columns: list[str], exact: bool = True, rsd: fl
 def exact_sizes(df: DataFrame, spec: CubeSpec) -> DataFrame:
     """(view_id, size BIGINT): group counts of all views but the base, which has the table's rows.
 
-    Cascade: the finest groups are reduced to distinct rows once, then each view is counted
-    from the smallest sized parent already reduced. The fact table is read twice (rows and
-    finest groups), however many views there are, and no row is multiplied per view.
+    Cascade by depth: the finest groups are reduced to distinct rows once, then all views of a
+    depth come from their smallest sized parents in one job with one shuffle, as rows tagged
+    with the view (a column that a view drops is null under its tag). The fact table is read
+    twice (rows and finest groups), however many views there are; two depths are held at once.
     """
     n_rows = df.count()
     cols = [c for d in spec.dims for c in d.levels]
-    finest = df.select(*cols).distinct().persist()
-    done: dict[int, tuple[DataFrame, int]] = {spec.base_id: (finest, n_rows)}
-    detail = lambda v: sum(d.radix - 1 - k for d, k in zip(spec.dims, spec.levels_of(v), strict=True))
-    for depth in range(detail(spec.base_id) - 1, -1, -1):  # one job for all views of a depth
-        frames = {}
-        for v in (x for x in range(spec.n_views) if detail(x) == depth):
+    keeps = {v: {c for d, k in zip(spec.dims, spec.levels_of(v), strict=True) for c in d.levels[k:]} for v in range(spec.n_views)}
+    detail = {v: sum(d.radix - 1 - k for d, k in zip(spec.dims, spec.levels_of(v), strict=True)) for v in range(spec.n_views)}
+    sizes = {spec.base_id: n_rows}
+    above = df.select(F.lit(spec.base_id).cast("long").alias("_view"), *cols).distinct().persist()
+    for depth in range(detail[spec.base_id] - 1, -1, -1):
+        views, of = [v for v in keeps if detail[v] == depth], {}
+        for v in views:
             ups = [v + w for w, k in zip(spec.weights(), spec.levels_of(v), strict=True) if k > 0]
-            src = min(ups, key=lambda u: done[u][1])
-            mine = [c for d, k in zip(spec.dims, spec.levels_of(v), strict=True) for c in d.levels[k:]]
-            frames[v] = (done[src][0].select(*mine).distinct() if mine else done[src][0].limit(1).select(F.lit(1).alias("one"))).persist()
-        counts = [f.agg(F.lit(v).cast("long").alias("view_id"), F.count("*").alias("size")) for v, f in frames.items()]
-        got = {r["view_id"]: r["size"] for r in reduce(DataFrame.unionAll, counts).collect()}
-        done |= {v: (f, got[v]) for v, f in frames.items()}
-    for got, _ in done.values():
-        got.unpersist()
-    return df.sparkSession.createDataFrame(sorted((v, x[1]) for v, x in done.items()), "view_id long, size long")
+            of.setdefault(min(ups, key=lambda u: (sizes.get(u, 0), u)), []).append(v)
+        to = F.create_map(*[x for u, vs in of.items() for x in (F.lit(u).cast("long"), F.array(*[F.lit(v).cast("long") for v in vs]))])
+        tagged = above.withColumn("_view", F.explode(F.try_element_at(to, F.col("_view"))))
+        held = tagged.select("_view", *[F.when(F.col("_view").isin([v for v in views if c in keeps[v]]), F.col(c)).alias(c) for c in cols]).distinct().persist()
+        sizes |= dict.fromkeys(views, 0) | {x["_view"]: x["n"] for x in held.groupBy("_view").agg(F.count("*").alias("n")).collect()}
+        above.unpersist()
+        above = held
+    above.unpersist()
+    return df.sparkSession.createDataFrame(sorted(sizes.items()), "view_id long, size long")
 
 
 def cube_sizes(df: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -80,7 +82,7 @@ def cube_sizes(df: DataFrame, spec: CubeSpec) -> DataFrame:
 
 
 def sketch_sizes(df: DataFrame, spec: CubeSpec, rsd: float = 0.02) -> DataFrame:
-    """(view_id, size) by one mergeable sketch a view, all views of a pass in one scan."""
+    """(view_id, size) by one mergeable sketch a view; a scan serves ``SKETCHES_A_PASS`` views."""
     views, out = list(range(1, spec.n_views - 1)), []
     for k in range(0, len(views), SKETCHES_A_PASS):
         part = views[k : k + SKETCHES_A_PASS]
@@ -104,18 +106,20 @@ def merge_states(states: DataFrame, spec: CubeSpec) -> DataFrame:
 
 
 def sampled_sizes(df: DataFrame, spec: CubeSpec, fraction: float, seed: int = 7) -> DataFrame:
-    """Scale-up of sampled group counts: each singleton stands for 1/sqrt(fraction) groups."""
-    part = df.sample(fraction=fraction, seed=seed)
-    rows, out = df.count(), []
-    for v in range(spec.n_views):
-        cols = spec.columns_of(v)
-        if not cols:
-            out.append((v, float(min(1, rows))))
-            continue
-        r = part.groupBy(*cols).count().agg(F.sum((F.col("count") == 1).cast("long")), F.count("*")).first()
-        ones, groups = r[0] or 0, r[1]
-        out.append((v, float(rows) if v == spec.base_id else min(float(rows), ones / fraction**0.5 + groups - ones)))
-    return df.sparkSession.createDataFrame(out, "view_id long, size double")
+    """Scale-up of sampled group counts: each singleton stands for 1/sqrt(fraction) groups.
+
+    One job for all views; the sample is reduced to its finest groups first.
+    """
+    rows = float(df.count())
+    finest = df.sample(fraction=fraction, seed=seed).groupBy(*[c for d in spec.dims for c in d.levels]).agg(F.count("*").alias("n")).persist()
+    ones, each = F.coalesce(F.sum((F.col("n") == 1).cast("long")), F.lit(0)), []
+    for v in range(1, spec.base_id):
+        groups = finest.groupBy(*spec.columns_of(v)).agg(F.sum("n").alias("n"))
+        each.append(groups.agg(F.lit(v).cast("long").alias("view_id"), F.least(F.lit(rows), ones / fraction**0.5 + F.count("*") - ones).alias("size")))
+    got = [tuple(r) for r in reduce(DataFrame.unionAll, each).collect()] if each else []
+    finest.unpersist()
+    ends = {0: min(1.0, rows)} | {spec.base_id: rows}
+    return df.sparkSession.createDataFrame(sorted([*ends.items(), *got]), "view_id long, size double")
 
 
 def with_sizes(lat: DataFrame, sizes: DataFrame) -> DataFrame:

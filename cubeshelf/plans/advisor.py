@@ -12,7 +12,7 @@ from pyspark.sql import Window as W
 from ..operators.measures import curve_slope
 from .selection import Grid, _take, density_order, fill
 from .spec import CubeSpec
-from .structure import check_size_restricted
+from .structure import guarantee_report
 
 
 def prefix_costs(lat: DataFrame) -> DataFrame:
@@ -69,16 +69,20 @@ def log_budgets(lat: DataFrame, n: int = 100) -> list[float]:
     return [float(x) for x in np.round(np.geomspace(2.0, 1.05 * float(total), n), 6)]
 
 
-def recommend_algorithm(lat: DataFrame, spec: CubeSpec, has_chunks: bool, needs_bound: bool, wants_speed: bool, **options) -> dict:
-    """Which algorithm suits: chunks and restricted sizes favour smallest-first with fill; a
-    general lattice needs the greedy where a bound is wanted."""
-    sr = bool(check_size_restricted(lat, spec, **options).first()["is_sr"])
+def recommend_algorithm(lat: DataFrame, spec: CubeSpec, has_chunks: bool, needs_bound: bool, wants_speed: bool, space: float, chunk: float | None = None, **options) -> dict:
+    """Which algorithm suits within ``space``: chunks and restricted sizes favour smallest-first
+    with fill; a general lattice needs the greedy where a bound is wanted.
+
+    ``bound`` is the guaranteed share: of chunks of ``chunk`` tuples where views are filled on a
+    restricted lattice, else of whole views; None where the largest unit leaves none.
+    """
+    report = guarantee_report(lat, spec, space, chunk if has_chunks else None, **options)
+    sr, tail = report["is_sr"], "_chunked" if has_chunks else ""
     if sr:
-        name = "smallest_chunked" if has_chunks else "smallest"
-        return {"algorithm": name, "bound": "0.63 - f'" if has_chunks else "0.63 - f", "size_restricted": True}
+        return {"algorithm": f"smallest{tail}", "bound": report["filled_floor"] if has_chunks and chunk is not None else report["smallest_floor"], "size_restricted": True}
     if needs_bound or not wants_speed:
-        return {"algorithm": "density_chunked" if has_chunks else "density", "bound": "0.63 - f", "size_restricted": False}
-    return {"algorithm": "smallest_chunked" if has_chunks else "smallest", "bound": None, "size_restricted": False}
+        return {"algorithm": f"density{tail}", "bound": report["density_floor"], "size_restricted": False}
+    return {"algorithm": f"smallest{tail}", "bound": None, "size_restricted": False}
 
 
 def timed(run: Callable[[], object]) -> tuple[object, float]:

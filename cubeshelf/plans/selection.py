@@ -10,7 +10,7 @@ joins for lattices beyond one machine's memory.
 from __future__ import annotations
 
 import heapq
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -62,15 +62,21 @@ class Grid:
     spec: CubeSpec
     size: np.ndarray
     p: np.ndarray
+    _blocks: dict[int, tuple[slice, ...]] = field(default_factory=dict, repr=False)
 
     @classmethod
     def of(cls, lat: DataFrame, spec: CubeSpec) -> Grid:
         cols = ["view_id", "size"] + (["p"] if "p" in lat.columns else [])
         t = lat.select(*[F.col(c).cast("double" if c != "view_id" else "long") for c in cols]).toPandas().sort_values("view_id")
         if len(t) != spec.n_views:
-            full = np.full(spec.n_views, np.inf)  # views taken out of the lattice cannot be picked
-            full[t["view_id"].to_numpy()] = t["size"].to_numpy()
-            p = np.full(spec.n_views, 1.0 / spec.n_views)
+            # views taken out of the lattice cannot be picked but are still asked for: they share
+            # the probability that is left
+            at = t["view_id"].to_numpy()
+            full, p = np.full(spec.n_views, np.inf), np.full(spec.n_views, 1.0 / spec.n_views)
+            full[at] = t["size"].to_numpy()
+            if "p" in t:
+                p[:] = max(0.0, 1.0 - float(t["p"].sum())) / (spec.n_views - len(t))
+                p[at] = t["p"].to_numpy(float)
             return cls(spec, full, p)
         p = t["p"].to_numpy(float) if "p" in t else np.full(len(t), 1.0 / len(t))
         return cls(spec, t["size"].to_numpy(float), p)
@@ -85,7 +91,9 @@ class Grid:
 
     def block(self, view: int) -> tuple[slice, ...]:
         """Where the views that ``view`` answers lie."""
-        return tuple(slice(0, d.radix - k) for d, k in zip(reversed(self.spec.dims), reversed(self.spec.levels_of(view)), strict=True))
+        if view not in self._blocks:
+            self._blocks[view] = tuple(slice(0, d.radix - k) for d, k in zip(reversed(self.spec.dims), reversed(self.spec.levels_of(view)), strict=True))
+        return self._blocks[view]
 
     def costs(self, picks: list[int]) -> np.ndarray:
         cost = np.full(self.shape, self.base)
@@ -99,8 +107,11 @@ class Grid:
 
     def benefit(self, view: int, cost: np.ndarray, weights: np.ndarray | None = None) -> float:
         b = self.block(view)
-        saved = np.maximum(0.0, cost[b] - self.size[view])
-        return float((saved if weights is None else saved * weights[b]).sum())
+        saved = cost[b] - self.size[view]
+        np.maximum(saved, 0.0, out=saved)
+        if weights is not None:
+            saved *= weights[b]
+        return float(saved.sum())
 
     def order_key(self, view: int) -> tuple:
         return (self.size[view], sum(k < d.radix - 1 for d, k in zip(self.spec.dims, self.spec.levels_of(view), strict=True)), view)
@@ -183,7 +194,7 @@ def _pick_density_frames(lat: DataFrame, spec: CubeSpec, space: float, weighted:
         under = pairs.where(F.col("anc_id") == best["anc_id"]).select("desc_id", F.lit(best["size"]).alias("s"))
         cost = cost.join(F.broadcast(under), "desc_id", "left").select("desc_id", F.least("cost", F.coalesce("s", "cost")).alias("cost"), "w")
         if len(out) % 8 == 0:
-            cost = cost.checkpoint() if spark.sparkContext._jsc.sc().getCheckpointDir().isDefined() else spark.createDataFrame(cost.collect(), cost.schema)
+            cost = cost.checkpoint() if spark.sparkContext._jsc.sc().getCheckpointDir().isDefined() else spark.createDataFrame(cost.collect(), cost.schema)  # a row a view
     return spark.createDataFrame(out, "pick_no int, view_id long, size double, space_left double, benefit double, density double")
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.measures import best_source, guarantee
+from ..operators.measures import best_source, floor_of, largest_fraction
 from .lattice import edges
 from .spec import CubeSpec
 
@@ -76,11 +76,15 @@ def self_or_base(lat: DataFrame, spec: CubeSpec, picks: DataFrame) -> DataFrame:
 
 
 def guarantee_report(lat: DataFrame, spec: CubeSpec, space: float, chunk: float | None = None, **options) -> dict:
-    """f, f' and the floors that apply: the greedy's for any lattice, smallest-first's if restricted."""
-    largest = lat.where(~F.col("is_base") & (F.col("size") < space)).agg(F.max("size")).first()[0] or 0.0
+    """f, f' and the floors that apply: the greedy's for any lattice, smallest-first's if restricted.
+
+    f is the largest view of all, whether it fits or not, over the space; a floor is None
+    where f leaves no bound.
+    """
     sr = bool(check_size_restricted(lat, spec, **options).first()["is_sr"])
-    f = float(largest) / space
-    out = {"f": f, "is_sr": sr, "density_floor": guarantee(f), "smallest_floor": guarantee(f) if sr else None}
+    f = largest_fraction(lat, space)
+    out = {"f": f, "is_sr": sr, "density_floor": floor_of(f), "smallest_floor": floor_of(f) if sr else None}
     if chunk is not None:
-        out |= {"f_chunk": chunk / space, "filled_floor": guarantee(chunk / space) if sr else None}
+        f_chunk = largest_fraction(lat, space, chunk)
+        out |= {"f_chunk": f_chunk, "filled_floor": floor_of(f_chunk) if sr else None}
     return out

@@ -323,21 +323,27 @@ def _(spark, sf):
     return P.pick_smallest_weighted(popular_time(lat), 100_000.0)
 
 
-def _density_rounds(name: str, rounds: int) -> str:
-    """Unrolled greedy: one pick a CTE. Ends in ``got(pick_no, view_id, size, benefit)`` of the full order."""
-    top = (1 << len(_CUBES[name][2])) - 1
-    sql = sizes_cte(name) + f", c0 as materialized (select view_id, (select size from sz where view_id = {top}) as cost from sz)"
+def density_rounds(start: str, top: int, rounds: int, weight: str = "1") -> str:
+    """Unrolled greedy, one pick a CTE, after CTEs ``start`` that end in ``sz(view_id, size)``.
+
+    Carries (view_id, size, cost, gone, wt) from pick to pick; ends in
+    ``got(pick_no, view_id, size, benefit)`` of the full order.
+    """
+    sql = start + f", s0 as materialized (select view_id, size, (select size from sz where view_id = {top}) as cost, view_id = {top} as gone, ({weight})::double as wt from sz)"
     for k in range(rounds):
-        gone = " ".join(f"and u.view_id <> (select view_id from p{j})" for j in range(k))
         sql += (
-            f", p{k} as materialized (select u.view_id, u.size, sum(greatest(0, c.cost - u.size))::double as benefit from sz u join sz v on {_PAIR} join c{k} c on c.view_id = v.view_id"
-            f" where u.view_id < {top} {gone} group by u.view_id, u.size order by sum(greatest(0, c.cost - u.size))::double / u.size desc, u.size, bit_count(u.view_id), u.view_id limit 1)"
-            f", c{k + 1} as materialized (select c.view_id, case when (c.view_id & p.view_id) = c.view_id then least(c.cost, p.size) else c.cost end as cost from c{k} c, p{k} p)"
+            f", p{k} as materialized (select u.view_id, u.size, sum(greatest(0, v.cost - u.size) * v.wt)::double as benefit from s{k} u join s{k} v on {_PAIR}"
+            f" where not u.gone group by u.view_id, u.size order by sum(greatest(0, v.cost - u.size) * v.wt)::double / u.size desc, u.size, bit_count(u.view_id), u.view_id limit 1)"
+            f", s{k + 1} as materialized (select s.view_id, s.size, case when (s.view_id & p.view_id) = s.view_id then least(s.cost, p.size) else s.cost end as cost, s.gone or s.view_id = p.view_id as gone, s.wt from s{k} s, p{k} p)"
         )
     return sql + ", got as (" + " union all ".join(f"select {k + 1} as pick_no, * from p{k}" for k in range(rounds)) + ")"
 
 
-for _k, _name, _n in (("sales", "sales", 7), ("r1", "mail_order", 15)):
+def _density_rounds(name: str, rounds: int) -> str:
+    return density_rounds(sizes_cte(name), (1 << len(_CUBES[name][2])) - 1, rounds)
+
+
+for _k, _name, _n in (("sales", "sales", 7), ("r1", "mail_order", 15), ("r2", "grocery", 31), ("r3", "dept_store", 31), ("r4", "dept_store6", 63)):
 
     @query(
         f"pick_density_{_k}",
@@ -350,14 +356,6 @@ for _k, _name, _n in (("sales", "sales", 7), ("r1", "mail_order", 15)):
         return p.select("pick_no", "view_id", "size", r("space_left", 3).alias("space_left"), "benefit", r("density", 6).alias("density"))
 
 
-for _k, _name in (("r2", "grocery"), ("r3", "dept_store"), ("r4", "dept_store6")):
-
-    @query(f"pick_density_{_k}")
-    def _(spark, sf, name=_name):
-        lat, spec = lat_of(spark, sf, name)
-        return P.pick_density(lat, spec, share_of_space(lat, 0.6))
-
-
 def _optimum_sql(name: str, share: float) -> str:
     n = len(_CUBES[name][2])
     top = (1 << n) - 1
@@ -552,12 +550,6 @@ for _o in (0, 10, 20, 30, 50, 70):
         return out
 
 
-@query("optimum_curve_events")
-def _(spark, sf):
-    lat, spec = lat_of(spark, sf, "activity")
-    return P.optimum_curve(lat, spec, advisor.log_budgets(lat, 30))
-
-
 @query("timing_smallest")
 def _(spark, sf):
     """The hierarchic timing lattice: smallest-first picks within its space."""
@@ -573,17 +565,6 @@ def _(spark, sf):
     return spark.createDataFrame([(int(v), float(b), float(d)) for v, b, d, _ in rows], "view_id long, benefit double, density double")
 
 
-@query("weighted_algorithms_sales")
-def _(spark, sf):
-    """Non-uniform queries: average cost under each algorithm that knows the probabilities."""
-    lat, spec = lat_of(spark, sf, "sales")
-    lat, rows = profiles.level_probabilities(lat, 1.5).persist(), []
-    for space in (3_000.0, 60_000.0, 120_000.0):
-        for name, p in (("smallest", P.pick_smallest(lat, space)), ("weighted_smallest", P.pick_smallest_weighted(lat, space)), ("weighted_density", P.pick_density(lat, spec, space, weighted=True))):
-            rows.append((name, space, float(M.average_query_cost(lat, spec, p).first()[0])))
-    return spark.createDataFrame(rows, "algorithm string, space double, aqc double")
-
-
 # --- structure --------------------------------------------------------------------------------
 
 
@@ -605,16 +586,27 @@ for _k, _name in _NAMED.items():
         return structure.check_size_restricted(lat, spec)
 
 
-@query("sr_check_weighted_sales")
+_EDGES = "(v.view_id & u.view_id) = v.view_id and bit_count(v.view_id) = bit_count(u.view_id) - 1 and u.view_id < 7 and u.size < (select size from sz where view_id = 7)"
+
+
+@query(
+    "sr_check_weighted_sales",
+    sizes_cte("sales") + _W + f", e as (select (v.size / wv.p) / (u.size / wu.p) as ratio, bit_count(u.view_id) as k from sz u join sz v on {_EDGES} join w wu on wu.view_id = u.view_id join w wv on wv.view_id = v.view_id)"
+    " select count(*)::bigint as n_edges, count(*) filter (where ratio > 1 / (1 + k::double))::bigint as n_violations, count(*) filter (where ratio > 1 / (1 + k::double)) = 0 as is_sr from e",
+)
 def _(spark, sf):
     lat, spec = lat_of(spark, sf, "sales")
     return structure.check_size_restricted(popular_time(lat), spec, weighted=True)
 
 
-@query("sr_edges_uncertain_sales")
+@query(
+    "sr_edges_uncertain_sales",
+    sizes_cte("sales") + f", e as (select v.view_id::bigint as child_id, u.view_id::bigint as parent_id, bit_count(u.view_id)::int as k, v.size / u.size::double as ratio from sz u join sz v on {_EDGES})"
+    " select child_id, parent_id, k, round(ratio, 6) as ratio, case when ratio * 1.05 / 0.95 <= 1 / (1 + k::double) then 'pass' when ratio * 0.95 / 1.05 > 1 / (1 + k::double) then 'fail' else 'unknown' end as verdict from e",
+)
 def _(spark, sf):
     lat, spec = lat_of(spark, sf, "sales")
-    return structure.restriction_edges(lat, spec, size_error=0.05)
+    return structure.restriction_edges(lat, spec, size_error=0.05).withColumn("ratio", r("ratio", 6))
 
 
 @query("prune_saturated_sales", sizes_cte("sales") + " select view_id::bigint as view_id, size::double as size from sz where view_id = 7 or size < (select size from sz where view_id = 7) * 0.95")
@@ -641,11 +633,33 @@ def _(spark, sf):
     return structure.self_or_base(lat, spec, picks_of(lat, _THREE))
 
 
-@query("guarantee_sales", sizes_cte("sales") + ", x as (select max(size) / 60000.0 as f from sz where view_id < 7 and size < 60000) select round(f, 6)::double as f, round(greatest(0, 0.63 - f), 6)::double as density_floor, round(2000 / 60000.0, 6)::double as f_chunk from x")
-def _(spark, sf):
+def _guarantee_sql(spaces: tuple[float, ...]) -> str:
+    floor = lambda f: f"case when {f} < 0.63 then round(0.63 - {f}, 6)::double end"
+    return (
+        _sr_sql("sales").replace(" select count(*)::bigint as n_edges", ", sr as (select count(*)::bigint as n_edges", 1)
+        + f"), x as (select space, max(size) / space as f, 2000 / space as g from sz, (values {', '.join(f'({b}::double)' for b in spaces)}) t(space) where view_id < 7 group by space)"
+        + f" select space, round(f, 6)::double as f, {floor('f')} as density_floor, case when is_sr then {floor('f')} end as smallest_floor, round(g, 6)::double as f_chunk, case when is_sr then {floor('g')} end as filled_floor from x, sr"
+    )
+
+
+def _guarantees(spark, sf, spaces: tuple[float, ...]) -> DataFrame:
     lat, spec = lat_of(spark, sf, "sales")
-    g = structure.guarantee_report(lat, spec, 60_000.0, chunk=2_000.0)
-    return spark.createDataFrame([(round(g["f"], 6), round(g["density_floor"], 6), round(g["f_chunk"], 6))], "f double, density_floor double, f_chunk double")
+    rows = []
+    for b in spaces:
+        g = structure.guarantee_report(lat, spec, b, chunk=2_000.0)
+        rows.append((b, *[None if g[k] is None else round(g[k], 6) for k in ("f", "density_floor", "smallest_floor", "f_chunk", "filled_floor")]))
+    return spark.createDataFrame(rows, "space double, f double, density_floor double, smallest_floor double, f_chunk double, filled_floor double")
+
+
+@query("guarantee_sales", _guarantee_sql((60_000.0, 120_000.0, 240_000.0)))
+def _(spark, sf):
+    """The largest view counts, whether it fits or not; too large a one leaves no bound."""
+    return _guarantees(spark, sf, (60_000.0, 120_000.0, 240_000.0))
+
+
+@query("guarantee_small_space", _guarantee_sql((5_000.0,)))
+def _(spark, sf):
+    return _guarantees(spark, sf, (5_000.0,))
 
 
 @query("recommendations")
@@ -655,9 +669,9 @@ def _(spark, sf):
         lat, spec = lat_of(spark, sf, name)
         for chunks in (False, True):
             for bound in (False, True):
-                rec = advisor.recommend_algorithm(lat, spec, chunks, bound, not bound)
+                rec = advisor.recommend_algorithm(lat, spec, chunks, bound, not bound, space=120_000.0, chunk=2_000.0)
                 rows.append((name, chunks, bound, rec["algorithm"], rec["bound"]))
-    return spark.createDataFrame(rows, "cube string, has_chunks boolean, needs_bound boolean, algorithm string, bound string")
+    return spark.createDataFrame(rows, "cube string, has_chunks boolean, needs_bound boolean, algorithm string, bound double")
 
 
 # --- chunks -----------------------------------------------------------------------------------
@@ -905,6 +919,44 @@ def _(spark, sf):
     return load(spark, sf, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count("*").alias("n"))
 
 
+@query("scalar_json_round_trip", "select (props::json->>'k')::int as k, count(*)::bigint as n, '{\"k\":' || (props::json->>'k') || '}' as again from events group by all")
+def _(spark, sf):
+    """Parsed with a schema and written back."""
+    parsed = F.from_json("props", "k int").alias("p")
+    return load(spark, sf, "events").select(parsed).groupBy(F.col("p.k").alias("k"), F.to_json("p").alias("again")).agg(F.count("*").alias("n")).select("k", "n", "again")
+
+
+@query(
+    "scalar_maps",
+    "with c as (select user_id, event_type, count(*)::bigint as n from events group by all) select user_id, count(*)::bigint as kinds, sum(n)::bigint as total, coalesce(max(n) filter (where event_type = (select min(event_type) from events)), 0)::bigint as first_kind, count(*) filter (where n > 5)::bigint as busy from c group by user_id",
+)
+def _(spark, sf):
+    """A map a user from event type to count: entries, lookup, filter, transform and sum of values."""
+    c = load(spark, sf, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    m = c.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
+    first = F.broadcast(load(spark, sf, "events").agg(F.min("event_type").alias("first")))
+    twice = F.aggregate(F.map_values(F.transform_values("m", lambda k, v: v * 2)), F.lit(0).cast("long"), lambda a, x: a + x)
+    busy = F.size(F.map_keys(F.map_filter("m", lambda k, v: v > 5))).cast("long")
+    return m.crossJoin(first).select("user_id", F.size("m").cast("long").alias("kinds"), (twice / 2).cast("long").alias("total"), F.coalesce(F.try_element_at("m", "first"), F.lit(0)).alias("first_kind"), busy.alias("busy"))
+
+
+@query("aggregate_sets", "select event_type, len(list_distinct(list(user_id)))::bigint as users, bit_or(user_id)::bigint as bits, max(value) - min(value) as spread from events group by 1")
+def _(spark, sf):
+    g = load(spark, sf, "events").groupBy("event_type")
+    return g.agg(F.size(F.collect_set("user_id")).cast("long").alias("users"), F.bit_or("user_id").alias("bits"), (F.max("value") - F.min("value")).alias("spread"))
+
+
+@query("page_of_orders", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 20 offset 40")
+def _(spark, sf):
+    return load(spark, sf, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(40).limit(20)
+
+
+@query("join_shuffle_hash", "select s_nationkey, count(*)::bigint as n from lineitem join supplier on l_suppkey = s_suppkey group by 1")
+def _(spark, sf):
+    s = load(spark, sf, "supplier").select("s_suppkey", "s_nationkey").hint("shuffle_hash")
+    return load(spark, sf, "lineitem").join(s, F.col("l_suppkey") == s.s_suppkey).groupBy("s_nationkey").agg(F.count("*").alias("n"))
+
+
 @query("scalar_strings", "select lower(p_brand) as brand, length(p_type)::int as n, count(*)::bigint as parts from part group by all")
 def _(spark, sf):
     return load(spark, sf, "part").groupBy(F.lower("p_brand").alias("brand"), F.length("p_type").alias("n")).agg(F.count("*").alias("parts"))
@@ -930,8 +982,15 @@ def _stream(name: str):
 
 query("stream_tumbling", "select date_trunc('hour', ts) as hour, event_type, count(*)::bigint as n, sum(value::decimal(18,4))::double as total from events group by all")(_stream("hourly"))
 query("stream_view_maintenance", "select user_id, event_type, count(*)::bigint as n_rows, sum(value::decimal(18,4))::double as total from events group by all")(_stream("maintained"))
-query("stream_sessions")(_stream("sessions"))
-query("stream_sliding")(_stream("sliding"))
+query(
+    "stream_sessions",
+    "with g as (select user_id, ts, sum(new) over (partition by user_id order by ts, event_id rows unbounded preceding) as no from (select *, case when ts < lag(ts) over (partition by user_id order by ts, event_id) + interval 30 minute then 0 else 1 end as new from events)) select min(ts) as start, user_id, count(*)::bigint as n from g group by user_id, no",
+)(_stream("sessions"))
+query(
+    "stream_sliding",
+    "select start, count(*)::bigint as n from (select time_bucket(interval 15 minute, ts) - k * interval 15 minute as start from events, generate_series(0, 3) t(k)) group by start",
+)(_stream("sliding"))
+query("stream_update_mode", "select event_type, count(*)::bigint as n, sum(value::decimal(18,4))::double as total from events group by 1")(_stream("by_type"))
 query("stream_dedup", "select count(distinct event_id)::bigint as n from events")(_stream("deduplicated"))
 query("stream_static_join", "select c_mktsegment, count(*)::bigint as n from events join customer on user_id = c_custkey group by 1")(_stream("with_segments"))
 query("stream_running_sizes", "select event_type, count(distinct user_id)::bigint as size from events group by event_type")(_stream("running_sizes"))

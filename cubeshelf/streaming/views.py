@@ -9,6 +9,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 LATE = "2 hours"
 
@@ -25,13 +26,26 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(table.schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def _to_table(stream: DataFrame, mode: str) -> DataFrame:
-    """Run what is there and return the sink's rows."""
-    spark = stream.sparkSession
-    name = f"s{uuid.uuid4().hex[:10]}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", _shared(spark, "stream")).trigger(availableNow=True).start()
+def _to_table(stream: DataFrame, mode: str, key: list[str] | None = None) -> DataFrame:
+    """Run what is there and return the result, from files that hold each batch's rows.
+
+    A batch overwrites its own folder, so a repeated one changes nothing. "complete": the last
+    batch is the result; "append": all are; "update": the last row of each ``key``.
+    """
+    spark, root = stream.sparkSession, _shared(stream.sparkSession, "result")
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{root}/batch={batch_id}")
+
+    q = stream.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", _shared(spark, "stream")).trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    rows = spark.read.schema(StructType([*stream.schema.fields, StructField("batch", LongType())])).parquet(root)
+    if mode == "complete":
+        rows = rows.join(F.broadcast(rows.agg(F.max("batch").alias("batch"))), "batch", "left_semi")
+    elif mode == "update":
+        rest = [c for c in stream.columns if c not in key]
+        rows = rows.groupBy(*key).agg(F.max_by(F.struct(*rest), "batch").alias("x")).select(*key, "x.*")
+    return rows.select(*stream.columns)
 
 
 def hourly(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -42,12 +56,12 @@ def hourly(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = events(spark, sf_dir).withWatermark("ts", LATE)
-    return _to_table(e.groupBy(F.window("ts", "1 hour", "15 minutes")).agg(F.count("*").alias("n")), "append").select("window.start", "n")
+    return _to_table(e.groupBy(F.window("ts", "1 hour", "15 minutes")).agg(F.count("*").alias("n")), "complete").select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
 
 
 def sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = events(spark, sf_dir).withWatermark("ts", LATE)
-    return _to_table(e.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n")), "append").select("session_window.start", "user_id", "n")
+    return _to_table(e.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n")), "complete").select(F.col("session_window.start").cast("timestamp_ntz").alias("start"), "user_id", "n")
 
 
 def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -55,6 +69,19 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _to_table(e.select("event_id"), "append").agg(F.count("*").alias("n"))
 
 
+def late_counts(stream: DataFrame) -> DataFrame:
+    """Events an hour in append mode: an hour is final once the watermark passes it, and rows
+    that come later still are dropped."""
+    g = stream.withWatermark("ts", LATE).groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
+    return _to_table(g, "append").select(F.col("window.start").alias("hour"), "n")
+
+
+def by_type(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Totals an event type in update mode: each batch gives only the rows that changed."""
+    g = events(spark, sf_dir).groupBy("event_type").agg(F.count("*").alias("n"), F.sum(F.col("value").cast("decimal(18,4)")).cast("double").alias("total"))
+    return _to_table(g, "update", ["event_type"])
+
+
 def with_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = spark.read.parquet(f"{sf_dir}/customer.parquet").select("c_custkey", "c_mktsegment")
     x = events(spark, sf_dir).join(c, F.col("user_id") == F.col("c_custkey"))

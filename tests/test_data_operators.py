@@ -1,8 +1,12 @@
 """Sizing, chunks, storage, answers and streams on the given tables."""
 
+import re
+from pathlib import Path
+
 import pytest
 from pyspark.sql import functions as F
 
+from cubeshelf import experiments  # noqa: F401
 from cubeshelf import queries as Q
 from cubeshelf.operators import answer as A
 from cubeshelf.operators import sizing as Z
@@ -55,6 +59,62 @@ def test_store_answers_every_view(spark, sf, tmp_path):
     assert rows(store.answer([]))[0][1] == df.count() + 100
 
 
+def test_chunked_store(spark, sf, tmp_path):
+    df, spec = cube(spark, sf, "sales")
+    old, new = df.where("l_orderkey % 3 <> 0"), df.where("l_orderkey % 3 = 0")
+    grid = ChunkGrid.fit(df, spec, {"l_partkey": 4, "l_suppkey": 2})
+    store = A.ViewStore(spark, str(tmp_path), spec, old, grid)
+    store.write_chunks(3, [1, 4, 7])
+    store.materialise_all([0])
+    first = store.manifest[3]["path"]
+    store.refresh(new)
+    assert store.manifest[3]["chunks"] == [1, 4, 7] and store.manifest[3]["path"] != first and not Path(first).exists()
+    assert store.source_of([]) == 0  # a view in part never answers for the whole
+    whole = grid.with_chunks(A.aggregate(df, ["l_partkey", "l_suppkey"], spec.measures), ["l_partkey", "l_suppkey"])
+    assert rows(store.read(3).select("chunk_no", "l_partkey", "l_suppkey", "n_rows")) == rows(whole.where("chunk_no in (1, 4, 7)").select("chunk_no", "l_partkey", "l_suppkey", "n_rows"))
+    want = A.finish(A.aggregate(df, ["l_suppkey"], spec.measures), ["l_suppkey"], spec.measures)
+    assert rows(store.answer_chunked(3, ["l_suppkey"])) == rows(want)
+    scan = store.read_chunks(3, [4])._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters" in scan and "chunk_no" in scan.split("PushedFilters")[1].split("]")[0]
+    assert sorted(r[0] for r in store.read_chunks(3, [4, 5]).select("chunk_no").distinct().collect()) == [4]
+
+
+def test_missing_chunks_prune_the_base(spark, sf):
+    df, spec = cube(spark, sf, "sales")
+    view = ["l_partkey", "l_suppkey"]
+    for grid in (ChunkGrid.fit(df, spec, {"l_partkey": 4, "l_suppkey": 4}), ChunkGrid.explicit(spec, {"l_partkey": [50, 100, 150], "l_suppkey": [3, 5, 8]})):
+        for chunks in ([6, 10], [0, 5], [15], []):
+            want = spark.createDataFrame([(c,) for c in chunks], "chunk_no long")
+            cut = grid.prune(df, view, want)
+            inside = grid.with_chunks(df, view).where(F.col("chunk_no").isin(chunks or [-1])).count()
+            assert grid.with_chunks(cut, view).where(F.col("chunk_no").isin(chunks or [-1])).count() == inside
+            assert (cut.count() < df.count()) == (chunks != [0, 5])
+        plan = grid.prune(df, view, spark.createDataFrame([(10,)], "chunk_no long"))._jdf.queryExecution().executedPlan().toString()
+        scan = plan.split("DataFilters: [")[1]  # the ranges reach the scan
+        assert re.search(r"l_partkey#\d+L? >= 1", scan) and "PushedFilters" in plan
+
+
+def test_sums_keep_large_and_small_digits(spark):
+    df = spark.createDataFrame([("a", 1e15), ("a", 0.000001), ("a", -1e15)], "k string, x double")
+    ms = (Measure("s", "sum", "x"), Measure("v", "var", "x"))
+    got = A.finish(A.aggregate(df, ["k"], ms), ["k"], ms).first()
+    assert float(got["s"]) == pytest.approx(0.000001) and got["v"] > 0
+
+
+def test_late_events_are_dropped(spark, tmp_path):
+    from cubeshelf.streaming import views
+
+    import time
+
+    rows_of = [[(1, "2024-01-01 00:10:00"), (2, "2024-01-01 09:10:00")], [(4, "2024-01-01 08:20:00")], [(3, "2024-01-01 00:20:00"), (5, "2024-01-01 20:00:00")], [(6, "2024-01-01 20:30:00")]]
+    for part in rows_of:
+        time.sleep(1.1)  # files are taken in the order of their times
+        spark.createDataFrame(part, "event_id long, ts string").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    got = {r["hour"].hour: r["n"] for r in views.late_counts(stream).collect()}
+    assert got[0] == 1 and got[8] == 1 and got[9] == 1  # event 3 came ten hours late
+
+
 def test_algebraic_and_sketch_measures(spark, sf):
     df, _ = cube(spark, sf, "sales")
     ms = (Measure("m", "avg", "l_quantity"), Measure("v", "var", "l_quantity"), Measure("d", "distinct", "l_suppkey"))
@@ -118,7 +178,7 @@ def test_scans_are_pruned(spark, sf):
     assert "PushedFilters: [IsNotNull(l_partkey), LessThan(l_partkey,10)]" in plan and "l_extendedprice" not in plan
 
 
-@pytest.mark.parametrize("name", ["stream_sessions", "stream_sliding", "recommendations", "weighted_algorithms_sales", "sr_edges_uncertain_sales", "timing_density_first_pick", "pick_density_many", "replay_tiny"])
+@pytest.mark.parametrize("name", ["recommendations", "timing_density_first_pick", "pick_density_many", "replay_tiny", "pick_smallest_refilled_sales"])
 def test_queries_without_sql_run(spark, sf, name):
     assert Q.QUERIES[name](spark, sf).count() > 0
 

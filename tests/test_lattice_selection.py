@@ -165,10 +165,24 @@ def test_bounds_and_frontier(sales):
     picks = lat.where("view_id in (0, 1, 2)").select("view_id", "size")
     assert {r[0] for r in structure.frontier(lat, spec, picks).collect()} == {3, 4}
     assert structure.self_or_base(lat, spec, picks).count() == 0
-    rec = advisor.recommend_algorithm(lat, spec, True, False, True)
-    assert rec["algorithm"] == "smallest_chunked" and rec["size_restricted"]
-    rep = structure.guarantee_report(lat, spec, 60_000.0, chunk=60.0)
-    assert rep["f_chunk"] == 0.001 and rep["smallest_floor"] is not None
+    largest = lat.where("not is_base").agg({"size": "max"}).first()[0]
+    for space, bound in ((largest, None), (4 * largest, 0.38)):
+        for chunks in (False, True):
+            rec = advisor.recommend_algorithm(lat, spec, chunks, False, True, space=space)
+            assert rec["size_restricted"] and rec["algorithm"] == ("smallest_chunked" if chunks else "smallest")
+            assert rec["bound"] == (bound if bound is None else pytest.approx(bound))
+    assert advisor.recommend_algorithm(lat, spec, True, False, True, space=largest, chunk=largest / 10)["bound"] == pytest.approx(0.53)
+    rep = structure.guarantee_report(lat, spec, largest, chunk=largest / 1000)
+    assert rep["f"] == 1 and rep["f_chunk"] == pytest.approx(0.001) and rep["smallest_floor"] is None and rep["filled_floor"] == pytest.approx(0.629)
+
+
+def test_pruned_lattice_keeps_probabilities(sales):
+    lat, spec = sales
+    from pyspark.sql import functions as F
+
+    p = lat.withColumn("p", F.when(F.col("view_id") == 4, 0.5).otherwise(0.5 / 7))
+    whole, pruned = P.Grid.of(p, spec), P.Grid.of(structure.prune_saturated(p, 0.05), spec)
+    assert len(np.flatnonzero(np.isinf(pruned.size))) and np.allclose(whole.p, pruned.p)
 
 
 def test_chunks_never_beat_their_view(sales):
