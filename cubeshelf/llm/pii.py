@@ -1,13 +1,16 @@
 """Personal data replaced by keyed surrogates, with DataFrame and SQL functions only.
 
-Detected: mail addresses, phone numbers, card numbers, IPv4 addresses, social-security
-numbers, access keys and secrets after a telling name, and persons after an honorific. An
-entity's canonical form (case and separators folded) decides its surrogate, so that all
+Detected: mail addresses, phone numbers, card and bank account (IBAN) numbers, IPv4 and IPv6
+addresses, social-security numbers, access keys and secrets after a telling name, and persons
+after an honorific or title; once so named, a person's bare name and bare surname count in
+the rest of the text too, and a surname after an honorific is the person of that surname
+whom the text names in full. An entity's canonical form (case and separators folded) decides its surrogate, so that all
 its mentions agree (coreference); the surrogate is drawn by a keyed digest and has the same
 type: digits for digits, letters for letters in the same case, the mention's own
 separators, a mail address's last label and a phone's digits before its last ten kept, a card that
-passes its check digit stays one that passes, a person gets a name of the honorific's
-gender in the same script.
+passes its check digit stays one that passes, and so does an account number, which keeps its
+country; a person gets a name of the honorific's gender (any after a title) in the same
+script: Latin, Cyrillic, Greek, Arabic, Han or Hangul.
 
 Collision checks over all distinct entities of the corpus: two entities that drew one
 surrogate, or one that drew another's original, draw again, until all are distinct;
@@ -17,7 +20,8 @@ more each time, so that a small pool cannot run out. A secret needs a letter or
 
 Null text stays null, text without entities stays as it is; null and repeated doc_ids and
 repeated rows keep their rows; an empty table gives an empty result; all columns pass
-through, and only ``text`` is rewritten (working columns carry a reserved prefix).
+through, and only ``text`` is rewritten (working columns carry the reserved prefix ``_pii_``;
+an input column ``n_replaced`` gives way to the result's, which counts the patterns' entities).
 """
 
 from __future__ import annotations
@@ -26,12 +30,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import drop_stage, stage
+from .common import drop_stage, stage, width
 
 #: Draws after which an entity without a free surrogate is an error.
 MOST_DRAWS = 40
 
 _MAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"
+_IP6 = r"(?<![\w:])(?:(?:[0-9a-fA-F]{1,4}:){7}[0-9a-fA-F]{1,4}|(?:[0-9a-fA-F]{1,4}:){2,6}(?::[0-9a-fA-F]{1,4}){1,5})(?![\w:])"
+_IBAN = r"(?<!\w)[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?!\w)"
 _IP = r"(?<![\w.])(?:\d{1,3}\.){3}\d{1,3}(?!\w|\.\d)"
 _PLAIN_PHONE = r"(?<![\w+.-])\d{3}[ .-]\d{3}[ .-]\d{4}(?![\w-])"
 _PHONE = r"(?<![\w+])(?:\+\d{1,3}[ .-]?)?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\w)|(?<![\w+])\+\d{1,3}(?:[ .-]?\d{2,4}){2,4}(?!\w)|" + _PLAIN_PHONE
@@ -40,7 +46,11 @@ _CARD = r"(?<![\w.-])\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{1,7}(?!\w)"
 _KEY = r"(?<!\w)(?:AKIA|ASIA)[0-9A-Z]{16}(?!\w)"
 _SECRET = r"(?<=(?i:token|password|passwd|secret|api_key|apikey)[ ]{0,2}[=:][ ]{0,2}[\"']?)(?=[_\-]*[A-Za-z0-9])[A-Za-z0-9_\-]{8,}"
 #: Honorifics by gender, and names to draw from by gender and script.
-HONORIFICS = {"m": ["Mr", "Herr", "Señor", "Monsieur", "Господин"], "f": ["Mrs", "Ms", "Miss", "Frau", "Señora", "Madame", "Госпожа"]}
+HONORIFICS = {
+    "m": ["Mr", "Herr", "Señor", "Monsieur", "Господин", "Κύριος"],
+    "f": ["Mrs", "Ms", "Miss", "Frau", "Señora", "Madame", "Госпожа", "Κυρία"],
+    "n": ["Dr", "Prof", "Doctor", "Professor", "Доктор", "Профессор"],
+}
 NAMES = {
     ("m", "latin"): ["Adam", "Bruno", "Carl", "David", "Emil", "Felix", "Hugo", "Jonas", "Leon", "Marco", "Oscar", "Paul", "Simon", "Tomas", "Victor", "Walter"],
     ("f", "latin"): ["Alma", "Bella", "Clara", "Diana", "Elena", "Flora", "Greta", "Helena", "Iris", "Julia", "Laura", "Maria", "Nora", "Olivia", "Paula", "Sara"],
@@ -49,16 +59,23 @@ NAMES = {
     ("s", "latin"): ["Arden", "Becker", "Castell", "Dorn", "Ellis", "Fontan", "Garner", "Hale", "Ibarra", "Keller", "Lorenz", "Morel", "Norden", "Orta", "Prado", "Quint", "Rivera", "Salas", "Thorn", "Ulrich", "Vidal", "Weiss", "Yates", "Zeller"],
     ("s", "cyrillic"): ["Белов", "Волков", "Громов", "Зимин", "Козлов", "Лосев", "Морозов", "Орлов"],
 }
-_PERSON = rf"(?<!\w)(?:{'|'.join(HONORIFICS['m'] + HONORIFICS['f'])})\.? \p{{Lu}}\p{{L}}+(?: \p{{Lu}}\p{{L}}+)?"
-PATTERN = "|".join((_MAIL, _SECRET, _KEY, _IP, _PHONE, _SSN, _CARD, _PERSON))
+_TITLES = "|".join(HONORIFICS["m"] + HONORIFICS["f"] + HONORIFICS["n"])
+_PERSON = rf"(?<!\w)(?:{_TITLES})\.? [\p{{Lu}}\p{{Lo}}]\p{{L}}+(?: [\p{{Lu}}\p{{Lo}}]\p{{L}}+)?"
+PATTERN = "|".join((_MAIL, _SECRET, _KEY, _IBAN, _IP6, _IP, _PHONE, _SSN, _CARD, _PERSON))
 SYLLABLES = {
     "latin": ["ba", "ce", "di", "fo", "gu", "ha", "ke", "li", "mo", "nu", "pa", "re", "si", "to", "vu", "ze"],
     "cyrillic": ["ба", "ве", "ги", "до", "жу", "за", "ке", "ли", "мо", "ну", "па", "ре", "си", "то", "фу", "ха"],
+    "greek": ["βα", "γε", "δι", "ζο", "θυ", "κα", "λε", "μι", "νο", "ξυ", "πα", "ρε", "σι", "το", "φυ", "χα"],
+    "arabic": ["با", "تي", "جو", "حا", "دي", "رو", "زا", "سي", "شو", "عا", "في", "قو", "كا", "لي", "مو", "نا"],
+    "han": ["安", "白", "成", "德", "飞", "国", "海", "佳", "康", "林", "明", "宁", "平", "文", "新", "永"],
+    "hangul": ["가", "나", "다", "라", "마", "바", "사", "아", "자", "하", "도", "미", "수", "연", "영", "준"],
 }
+#: How a name's script is told; Latin otherwise.
+SCRIPTS = {"cyrillic": r"\p{IsCyrillic}", "greek": r"\p{IsGreek}", "arabic": r"\p{IsArabic}", "han": r"\p{IsHan}", "hangul": r"\p{IsHangul}"}
 #: Draws from which a surrogate grows by a sign a draw.
 GROWS = 8
 #: Text without any of these holds no entity; it spares most texts the full pattern.
-_HINT = rf"[0-9@]|(?i:token|password|passwd|secret|api_?key)|{'|'.join(HONORIFICS['m'] + HONORIFICS['f'])}"
+_HINT = rf"[0-9@]|(?i:token|password|passwd|secret|api_?key)|{_TITLES}"
 
 
 def found(text: Column) -> Column:
@@ -71,6 +88,8 @@ def kind_of(raw: Column) -> Column:
     return (
         F.when(raw.contains("@"), "mail")
         .when(raw.rlike(r"^(?:\d{1,3}\.){3}\d{1,3}$"), "ip")
+        .when(raw.rlike(r"^[0-9a-fA-F:]+:[0-9a-fA-F:]+:[0-9a-fA-F:]+$"), "ip6")
+        .when(whole(_IBAN.replace(r"(?<!\w)", "").replace(r"(?!\w)", "")), "iban")
         .when(raw.rlike(r"^(?:AKIA|ASIA)[0-9A-Z]{16}$"), "key")
         .when(raw.rlike(r"^\d{3}-\d{2}-\d{4}$"), "ssn")
         .when(raw.rlike(r"^[+(]|^\d{3}[ .-]\d{3}[ .-]\d{4}$"), "phone")
@@ -82,9 +101,11 @@ def kind_of(raw: Column) -> Column:
 
 def canonical_of(raw: Column, kind: Column) -> Column:
     person = F.regexp_replace(raw, r"^\S+ ", "")
-    gender = F.when(raw.rlike(rf"^(?:{'|'.join(HONORIFICS['f'])})\b"), "f").otherwise("m")
+    said = F.regexp_extract(raw, r"^[^\s.]+", 0)
+    gender = F.when(said.isin(HONORIFICS["f"]), "f").when(said.isin(HONORIFICS["n"]), "n").otherwise("m")
     return (
-        F.when(kind == "mail", F.lower(raw))
+        F.when(kind.isin("mail", "ip6"), F.lower(raw))
+        .when(kind == "iban", F.replace(raw, F.lit(" "), F.lit("")))
         .when(kind.isin("phone", "card", "ssn"), F.regexp_replace(raw, r"\D", ""))
         .when(kind == "person", F.concat_ws(":", gender, F.lower(person)))
         .otherwise(raw)
@@ -113,7 +134,7 @@ def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Colum
     label = n - F.length(F.regexp_extract(canon, r"\.[a-z]+$", 0))
     hexes = canon.rlike(r"^[0-9a-f]+$")
     upper_hexes = canon.rlike(r"^[0-9A-F]+$")
-    fixed = F.when(kind == "key", 4).when(kind == "phone", F.greatest(n - 10, F.lit(0))).when(kind == "card", 1).otherwise(0)
+    fixed = F.when(kind == "key", 4).when(kind == "iban", 2).when(kind == "phone", F.greatest(n - 10, F.lit(0))).when(kind == "card", 1).otherwise(0)
 
     def letter(i: Column) -> Column:
         c = canon.substr(i + 1, F.lit(1))
@@ -121,7 +142,7 @@ def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Colum
         of = lambda abc: F.lit(abc).substr((b % len(abc) + 1).cast("int"), F.lit(1))
         return (
             F.when((i < fixed) | ((kind == "mail") & (i >= label)), c)
-            .when((kind == "secret") & hexes, of("0123456789abcdef"))
+            .when(((kind == "secret") & hexes) | ((kind == "ip6") & c.rlike("[0-9a-f]")), of("0123456789abcdef"))
             .when((kind == "secret") & upper_hexes, of("0123456789ABCDEF"))
             .when(c.rlike("[0-9]"), of("0123456789"))
             .when(c.rlike("[a-z]"), of("abcdefghijklmnopqrstuvwxyz"))
@@ -135,6 +156,7 @@ def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Colum
     more = F.greatest(draw - GROWS + 1, F.lit(1))
     grown = (
         F.when((draw >= GROWS) & (kind == "mail"), F.concat(signs("abcdefghijklmnopqrstuvwxyz", 15, more), plain))
+        .when((draw >= GROWS) & (kind == "ip6"), F.replace(plain, F.lit("::"), F.concat(F.lit("::"), signs("0123456789abcdef", 15, F.lit(4)), F.lit(":"))))
         .when((draw >= GROWS) & (kind == "phone"), F.concat(plain, signs("0123456789", 15, more)))
         .when((draw >= GROWS) & (kind == "secret"), F.concat(plain, signs("0123456789abcdef", 15, more)))
         .otherwise(plain)
@@ -142,13 +164,37 @@ def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Colum
     num = lambda i: _byte(first, F.lit(i)) * 256 + _byte(first, F.lit(i + 1))
     ip = F.concat_ws(".", F.lit(1) + num(0) % 223, num(2) % 256, num(4) % 256, F.lit(1) + num(6) % 254)
     card = F.when(_luhn_rest(canon) == 0, _with_check(plain)).otherwise(plain)
-    cyr = canon.rlike(r"\p{IsCyrillic}")
-    given = lambda g: F.when(cyr, _pick(NAMES[g, "cyrillic"], num(0))).otherwise(_pick(NAMES[g, "latin"], num(0)))
-    family = lambda i: F.when(cyr, _pick(NAMES["s", "cyrillic"], num(i))).otherwise(_pick(NAMES["s", "latin"], num(i)))
-    name = F.initcap(F.when(cyr, signs(SYLLABLES["cyrillic"], 15, draw + 2)).otherwise(signs(SYLLABLES["latin"], 15, draw + 2)))
-    last = F.when(draw < 2, family(4)).otherwise(F.concat_ws("-", family(4), name))
-    person = F.when(canon.contains(" "), F.concat_ws(" ", F.when(canon.startswith("f:"), given("f")).otherwise(given("m")), last)).otherwise(last)
-    return F.when(kind == "ip", ip).when(kind == "person", person).when(kind == "card", card).otherwise(grown)
+    iban = F.when(_mod97(canon) == 1, _with_iban_check(plain)).otherwise(plain)
+
+    def by_script(of) -> Column:
+        out = None
+        for script, letters in SCRIPTS.items():
+            out = F.when(canon.rlike(letters), of(script)) if out is None else out.when(canon.rlike(letters), of(script))
+        return out.otherwise(of("latin"))
+
+    name = F.initcap(by_script(lambda x: signs(SYLLABLES[x], 15, draw + 2)))
+    short_name = F.initcap(by_script(lambda x: signs(SYLLABLES[x], 40, F.lit(2))))
+    listed = lambda g, at: F.when(canon.rlike(SCRIPTS["cyrillic"]), _pick(NAMES[g, "cyrillic"], num(at))).when(~canon.rlike("|".join(SCRIPTS.values())), _pick(NAMES[g, "latin"], num(at)))
+    given = F.coalesce(F.when(canon.startswith("f:") | (canon.startswith("n:") & (num(8) % 2 == 0)), listed("f", 0)).otherwise(listed("m", 0)), short_name)
+    family = listed("s", 4)
+    last = F.when((draw < 2) & family.isNotNull(), family).otherwise(F.concat_ws("-", family, name))
+    person = F.when(canon.contains(" "), F.concat_ws(" ", given, last)).otherwise(last)
+    return F.when(kind == "ip", ip).when(kind == "person", person).when(kind == "card", card).when(kind == "iban", iban).otherwise(grown)
+
+
+_VALUES = "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+
+
+def _mod97(account: Column) -> Column:
+    """Remainder of an account number with its first four signs moved to the end, letters as 10 to 35."""
+    moved = F.concat(account.substr(F.lit(5), F.length(account)), account.substr(F.lit(1), F.lit(4)))
+    value = lambda i: F.position(moved.substr(i, F.lit(1)), F.lit(_VALUES)) - 1
+    return F.aggregate(F.sequence(F.lit(1), F.length(moved)), F.lit(0), lambda a, i: (a * F.when(value(i) < 10, 10).otherwise(100) + value(i)).cast("int") % 97)
+
+
+def _with_iban_check(account: Column) -> Column:
+    open_ = F.concat(account.substr(F.lit(1), F.lit(2)), F.lit("00"), account.substr(F.lit(5), F.length(account)))
+    return F.concat(account.substr(F.lit(1), F.lit(2)), F.lpad((F.lit(98) - _mod97(open_)).cast("string"), 2, "0"), account.substr(F.lit(5), F.length(account)))
 
 
 def _luhn_rest(digits: Column) -> Column:
@@ -173,24 +219,27 @@ def as_mentioned(raw: Column, kind: Column, surrogate: Column) -> Column:
     """The surrogate in the mention's own format."""
     n = F.length(raw)
     digit = lambda i: F.length(F.regexp_replace(raw.substr(F.lit(1), i + 1), r"\D", ""))
+    sign = lambda i: F.length(F.replace(raw.substr(F.lit(1), i + 1), F.lit(" "), F.lit("")))
+    grouped = F.array_join(F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.when(raw.substr(i + 1, F.lit(1)) == " ", " ").otherwise(surrogate.substr(sign(i), F.lit(1)))), "")
     by_digit = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.when(raw.substr(i + 1, F.lit(1)).rlike(r"\d"), surrogate.substr(digit(i), F.lit(1))).otherwise(raw.substr(i + 1, F.lit(1))))
     by_case = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.when(raw.substr(i + 1, F.lit(1)).rlike(r"\p{Lu}"), F.upper(surrogate.substr(i + 1, F.lit(1)))).otherwise(surrogate.substr(i + 1, F.lit(1))))
     over = lambda k: surrogate.substr(k + 1, F.length(surrogate))
     shout = F.regexp_replace(raw, r"^\S+ ", "").rlike(r"^[\p{Lu} .-]+$")
     person = F.concat_ws(" ", F.regexp_extract(raw, r"^\S+", 0), F.when(shout, F.upper(surrogate)).otherwise(surrogate))
-    return F.when(kind.isin("phone", "card", "ssn"), F.concat(F.array_join(by_digit, ""), over(digit(n - 1)))).when(kind == "mail", F.concat(F.array_join(by_case, ""), over(n))).when(kind == "person", person).otherwise(surrogate)
+    return F.when(kind.isin("phone", "card", "ssn"), F.concat(F.array_join(by_digit, ""), over(digit(n - 1)))).when(kind == "mail", F.concat(F.array_join(by_case, ""), over(n))).when(kind == "person", person).when(kind == "iban", grouped).when((kind == "ip6") & (raw == F.upper(raw)), F.upper(surrogate)).otherwise(surrogate)
 
 
 def assign(entities: DataFrame, key: str) -> DataFrame:
     """(kind, canon, surrogate) of distinct canonical forms, all surrogates distinct."""
     spark = entities.sparkSession
-    base = entities.select("kind", "canon").distinct().withColumn("draw", F.lit(0))
+    # dealt by key: drawing is work for all cores, however few bytes the entities have
+    base = entities.select("kind", "canon").repartition(width(spark), "kind", "canon").distinct().withColumn("draw", F.lit(0))
     now = stage(base.withColumn("surrogate", draw_surrogate(key, F.col("kind"), F.col("canon"), F.col("draw"))), "surrogates")
     for _ in range(MOST_DRAWS):
         same = W.partitionBy("kind", "surrogate").orderBy("draw", "canon")
         twice = now.select("kind", "canon", F.row_number().over(same).alias("no")).where("no > 1").select("kind", "canon")
         person = F.col("kind") == "person"  # by name alone, whatever the honorific said
-        originals = now.select("kind", F.when(person, F.regexp_replace("canon", "^[mf]:", "")).otherwise(F.col("canon")).alias("plain"))
+        originals = now.select("kind", F.when(person, F.regexp_replace("canon", "^[mfn]:", "")).otherwise(F.col("canon")).alias("plain"))
         taken = now.withColumn("plain", F.when(person, F.lower("surrogate")).otherwise(F.col("surrogate"))).join(originals, ["kind", "plain"], "left_semi").select("kind", "canon")
         again = stage(twice.unionByName(taken).distinct(), "redraw")
         if not again.limit(1).count():
@@ -204,30 +253,56 @@ def assign(entities: DataFrame, key: str) -> DataFrame:
     raise RuntimeError("some entities found no free surrogate")
 
 
+def resolved(mentions: DataFrame) -> DataFrame:
+    """``mentions`` (k, raw, kind, canon) with ``short``: whether a surname stands for a person whom
+    the text names in full, whose ``canon`` it then gets (of the same gender, or where one has none)."""
+    person = F.col("kind") == "person"
+    name, gender = F.substring_index("canon", ":", -1), F.substring_index("canon", ":", 1)
+    full = mentions.where(person & name.contains(" ")).groupBy("k", F.substring_index(name, " ", -1).alias("family"), gender.alias("gender")).agg(F.min("canon").alias("whole"))
+    known = full.groupBy("k", "family").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("gender", "whole")))).alias("who"))  # three genders at most
+    x = mentions.withColumn("family", F.when(person & ~name.contains(" "), name)).withColumn("gender", gender).join(known, ["k", "family"], "left")
+    whole = F.coalesce(F.try_element_at("who", F.col("gender")), F.try_element_at("who", F.lit("n")), F.when(F.col("gender") == "n", F.get(F.map_values("who"), F.lit(0))))
+    return x.select("k", "raw", "kind", F.coalesce(whole, "canon").alias("canon"), whole.isNotNull().alias("short"))
+
+
 def pseudonymise(docs: DataFrame, key: str = "change-this-key") -> DataFrame:
     """``docs`` with ``text`` rewritten and ``n_replaced`` added."""
-    kept = docs.columns
+    kept = [c for c in docs.columns if c != "n_replaced"]
     text = F.col("text")
-    with_found = docs.withColumn("_pii_found", found(text)).withColumn("_pii_key", F.struct(F.xxhash64("text").alias("a"), F.sha1(text).alias("b"), F.length("text").alias("n")))
+    # staged with what was found, so that the patterns run over each text once
+    base = stage(docs.select(*kept, found(text).alias("_pii_found"), F.struct(F.xxhash64("text").alias("a"), F.sha1(text).alias("b"), F.length("text").alias("n")).alias("_pii_key")), "found")
     has = F.size("_pii_found") > 0
-    mentions = stage(
-        with_found.where(has).select(F.col("_pii_key").alias("k"), F.explode(F.array_distinct("_pii_found")).alias("raw")).distinct().withColumn("kind", kind_of(F.col("raw"))).withColumn("canon", canonical_of(F.col("raw"), F.col("kind"))),
-        "mentions",
-    )
+    raws = base.where(has).select(F.col("_pii_key").alias("k"), F.explode(F.array_distinct("_pii_found")).alias("raw")).distinct()
+    mentions = stage(resolved(raws.withColumn("kind", kind_of(F.col("raw"))).withColumn("canon", canonical_of(F.col("raw"), F.col("kind")))), "mentions")
     table = assign(mentions, key)
-    raws = mentions.select("raw", "kind", "canon").distinct().join(table.select("kind", "canon", "surrogate"), ["kind", "canon"])
-    spelled = raws.select("raw", as_mentioned(F.col("raw"), F.col("kind"), F.col("surrogate")).alias("instead"))
+    told = mentions.select("raw", "kind", "canon", "short").distinct().join(table.select("kind", "canon", "surrogate"), ["kind", "canon"])
+    mine = F.when(F.col("short"), F.substring_index("surrogate", " ", -1)).otherwise(F.col("surrogate"))
+    spelled = told.select("raw", "kind", "canon", "short", as_mentioned(F.col("raw"), F.col("kind"), mine).alias("instead"))
     # a text's own mentions only: bounded by its length
-    of_text = stage(mentions.select("k", "raw").join(spelled, "raw").groupBy("k").agg(F.map_from_entries(F.collect_list(F.struct("raw", "instead"))).alias("_pii_map")).withColumnRenamed("k", "_pii_key"), "spelled")
+    bare = lambda c: F.regexp_replace(c, r"^\S+ ", "")
+    names = F.struct((-F.length(bare("raw"))).alias("n"), bare("raw").alias("raw"), bare("instead").alias("instead"))
+    families = F.struct((-F.length(F.substring_index("raw", " ", -1))).alias("n"), F.substring_index("raw", " ", -1).alias("raw"), F.substring_index("instead", " ", -1).alias("instead"))
+    of_text = stage(
+        mentions.join(spelled, ["raw", "kind", "canon", "short"])
+        .groupBy("k")
+        .agg(
+            F.map_from_entries(F.collect_list(F.struct("raw", "instead"))).alias("_pii_map"),
+            # the longest first, so that a whole name goes before its surname
+            F.sort_array(F.flatten(F.collect_list(F.when(F.col("kind") == "person", F.when(bare("raw").contains(" "), F.array(names, families)).otherwise(F.array(names)))))).alias("_pii_names"),
+        )
+        .withColumnRenamed("k", "_pii_key"),
+        "spelled",
+    )
     drop_stage(mentions, table)
-    split = F.split(text, PATTERN, -1)
     ents = F.col("_pii_found")
     said = F.transform(F.sequence(F.lit(0), F.size(ents) - 1), lambda i: F.concat(F.element_at("_pii_map", F.get(ents, i)), F.get(F.col("_pii_split"), i + 1)))
+    again = F.aggregate("_pii_names", F.col("text"), lambda t, x: F.when(F.contains(t, x["raw"]), F.regexp_replace(t, F.concat(F.lit(r"(?<![\p{L}\p{N}_@.-])"), x["raw"], F.lit(r"(?![\p{L}\p{N}_@-])")), x["instead"])).otherwise(t))
     changed = (
-        with_found.where(has)
+        base.where(has)
         .join(of_text, "_pii_key")
-        .withColumn("_pii_split", split)
+        .withColumn("_pii_split", F.split(text, PATTERN, -1))
         .withColumn("text", F.concat(F.get("_pii_split", F.lit(0)), F.array_join(said, "")))
+        .withColumn("text", again)
         .select(*kept, F.size(ents).alias("n_replaced"))
     )
-    return with_found.where(~has).select(*kept, F.lit(0).alias("n_replaced")).unionByName(changed)
+    return base.where(~has).select(*kept, F.lit(0).alias("n_replaced")).unionByName(changed)

@@ -343,6 +343,29 @@ def test_surrogates(spark):
     assert pii.pseudonymise(make(spark, [])).count() == 0
 
 
+def test_surrogates_keep_persons_and_formats_together(spark):
+    rows = [
+        (1, "Dr. John Smith spoke. John Smith left; Smith and Mr. Smith stayed. Mary Jones too, Smithson too."),
+        (2, "Host 2001:db8:85a3:0:0:8a2e:370:7334 and 2001:DB8:85A3:0:0:8A2E:370:7334, fe80:1:2::3."),
+        (3, "IBAN DE89 3704 0044 0532 0130 00 is DE89370400440532013000, not GB00 AAAA 0000 1111 22."),
+        (4, "Mr. Παπαδόπουλος, Mrs. 王伟, Mr. محمد and Prof. 김민수 met Prof. Olga Jones."),
+        (5, "Mr. Smith alone; ratio 12:30:45 and 1:2 stay."),
+        (6, "x" * 2_000_000 + " Mr. John Smith " + "y " * 1_000_000 + "John Smith"),
+    ]
+    got = {r["doc_id"]: r["text"] for r in pii.pseudonymise(make(spark, rows)).collect()}
+    m = re.fullmatch(r"Dr\. (\S+) (\S+) spoke\. (\S+) (\S+) left; (\S+) and Mr\. (\S+) stayed\. Mary Jones too, Smithson too\.", got[1])
+    assert m and (m[1], m[2]) == (m[3], m[4]) and m[2] == m[5] == m[6] and "Smith " not in got[1] and "John" not in got[1]
+    m = re.fullmatch(r"Host (\S+) and (\S+), (\S+)\.", got[2])
+    assert m and m[1].upper() == m[2] and [len(x) for x in m[1].split(":")] == [4, 3, 4, 1, 1, 4, 3, 4] and m[1] not in rows[1][1] and m[3] != "fe80:1:2::3"
+    m = re.fullmatch(r"IBAN (DE\d\d \d{4} \d{4} \d{4} \d{4} \d\d) is (DE\d{20}), not (GB\d\d [A-Z]{4} \d{4} \d{4} \d\d)\.", got[3])
+    assert m and m[1].replace(" ", "") == m[2] != "DE89370400440532013000"
+    assert int("".join(str(int(c, 36)) for c in m[2][4:] + m[2][:4])) % 97 == 1
+    m = re.fullmatch(r"Mr\. ([\u0370-\u03ff]+), Mrs\. ([\u4e00-\u9fff]+), Mr\. ([\u0600-\u06ff]+) and Prof\. ([\uac00-\ud7af]+) met Prof\. ([A-Z][a-z]+) (\S+)\.", got[4])
+    assert m and not {m[1], m[2], m[3], m[4], m[6]} & {"Παπαδόπουλος", "王伟", "محمد", "김민수", "Jones"}
+    assert got[5].endswith("alone; ratio 12:30:45 and 1:2 stay.") and "Smith" not in got[5]
+    assert len(got[6]) > 4_000_000 and "Smith" not in got[6]
+
+
 def test_surrogates_stay_distinct(spark):
     rows = [(k, f"Mr. A{chr(97 + k // 26)}{chr(97 + k % 26)} wrote") for k in range(200)]
     out = [r["text"] for r in pii.pseudonymise(make(spark, rows)).collect()]
