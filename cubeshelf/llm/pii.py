@@ -127,10 +127,21 @@ def _pick(names: list[str], n: Column) -> Column:
     return F.element_at(F.array(*map(F.lit, names)), (n % len(names) + 1).cast("int"))
 
 
-def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Column:
-    """Surrogate of a canonical form: of its length and classes, except persons and addresses."""
+def draw_surrogate(entities: DataFrame, key: str) -> DataFrame:
+    """``entities`` (kind, canon, draw, ...) with ``drawn``: of the canonical form's length and
+    classes, except persons and addresses. Digests, script and numbers are columns of their own,
+    so that each is worked out once."""
+    kind, canon, draw = F.col("kind"), F.col("canon"), F.col("draw")
     n = F.length(canon)
-    streams = F.transform(F.sequence(F.lit(0), (n / 64).cast("int")), lambda b: _digest(key, kind, canon, draw, b))
+    x = entities.withColumn("_pii_streams", F.transform(F.sequence(F.lit(0), (n / 64).cast("int")), lambda b: _digest(key, kind, canon, draw, b)))
+    streams = F.col("_pii_streams")
+    x = x.withColumn("_pii_bytes", F.transform(F.sequence(F.lit(0), F.lit(63)), lambda i: _byte(F.get(streams, F.lit(0)), i)))
+    script = None
+    for k, letters in SCRIPTS.items():
+        script = F.when(canon.rlike(letters), k) if script is None else script.when(canon.rlike(letters), k)
+    x = x.withColumn("_pii_script", F.when(kind == "person", script.otherwise("latin")))
+    x = x.withColumn("_pii_syllables", F.try_element_at(F.create_map(*[y for k, v in SYLLABLES.items() for y in (F.lit(k), F.array(*map(F.lit, v)))]), "_pii_script"))
+    bytes_ = lambda i: F.get(F.col("_pii_bytes"), i if isinstance(i, Column) else F.lit(i))
     label = n - F.length(F.regexp_extract(canon, r"\.[a-z]+$", 0))
     hexes = canon.rlike(r"^[0-9a-f]+$")
     upper_hexes = canon.rlike(r"^[0-9A-F]+$")
@@ -150,36 +161,31 @@ def draw_surrogate(key: str, kind: Column, canon: Column, draw: Column) -> Colum
             .otherwise(c)
         )
 
-    plain = F.array_join(F.transform(F.sequence(F.lit(0), n - 1), letter), "")
-    first = F.get(streams, F.lit(0))
-    signs = lambda abc, at, k: F.array_join(F.transform(F.sequence(F.lit(1), k), lambda i: F.element_at(F.array(*map(F.lit, abc)), (_byte(first, i + at) % len(abc) + 1).cast("int"))), "")
+    x = x.withColumn("_pii_plain", F.when(kind.isin("person", "ip"), canon).otherwise(F.array_join(F.transform(F.sequence(F.lit(0), n - 1), letter), "")))
+    plain = F.col("_pii_plain")
+    signs = lambda abc, at, k: F.array_join(F.transform(F.sequence(F.lit(1), k), lambda i: F.element_at(abc, (bytes_(i + at) % F.size(abc) + 1).cast("int"))), "")
+    of = lambda abc: F.array(*map(F.lit, abc))
     more = F.greatest(draw - GROWS + 1, F.lit(1))
     grown = (
-        F.when((draw >= GROWS) & (kind == "mail"), F.concat(signs("abcdefghijklmnopqrstuvwxyz", 15, more), plain))
-        .when((draw >= GROWS) & (kind == "ip6"), F.replace(plain, F.lit("::"), F.concat(F.lit("::"), signs("0123456789abcdef", 15, F.lit(4)), F.lit(":"))))
-        .when((draw >= GROWS) & (kind == "phone"), F.concat(plain, signs("0123456789", 15, more)))
-        .when((draw >= GROWS) & (kind == "secret"), F.concat(plain, signs("0123456789abcdef", 15, more)))
+        F.when((draw >= GROWS) & (kind == "mail"), F.concat(signs(of("abcdefghijklmnopqrstuvwxyz"), 15, more), plain))
+        .when((draw >= GROWS) & (kind == "ip6"), F.replace(plain, F.lit("::"), F.concat(F.lit("::"), signs(of("0123456789abcdef"), 15, F.lit(4)), F.lit(":"))))
+        .when((draw >= GROWS) & (kind == "phone"), F.concat(plain, signs(of("0123456789"), 15, more)))
+        .when((draw >= GROWS) & (kind == "secret"), F.concat(plain, signs(of("0123456789abcdef"), 15, more)))
         .otherwise(plain)
     )
-    num = lambda i: _byte(first, F.lit(i)) * 256 + _byte(first, F.lit(i + 1))
+    num = lambda i: bytes_(i) * 256 + bytes_(i + 1)
     ip = F.concat_ws(".", F.lit(1) + num(0) % 223, num(2) % 256, num(4) % 256, F.lit(1) + num(6) % 254)
     card = F.when(_luhn_rest(canon) == 0, _with_check(plain)).otherwise(plain)
     iban = F.when(_mod97(canon) == 1, _with_iban_check(plain)).otherwise(plain)
-
-    def by_script(of) -> Column:
-        out = None
-        for script, letters in SCRIPTS.items():
-            out = F.when(canon.rlike(letters), of(script)) if out is None else out.when(canon.rlike(letters), of(script))
-        return out.otherwise(of("latin"))
-
-    name = F.initcap(by_script(lambda x: signs(SYLLABLES[x], 15, draw + 2)))
-    short_name = F.initcap(by_script(lambda x: signs(SYLLABLES[x], 40, F.lit(2))))
-    listed = lambda g, at: F.when(canon.rlike(SCRIPTS["cyrillic"]), _pick(NAMES[g, "cyrillic"], num(at))).when(~canon.rlike("|".join(SCRIPTS.values())), _pick(NAMES[g, "latin"], num(at)))
+    syllables, own = F.col("_pii_syllables"), F.col("_pii_script")
+    name, short_name = F.initcap(signs(syllables, 15, draw + 2)), F.initcap(signs(syllables, 10, F.lit(2)))
+    listed = lambda g, at: F.when(own == "cyrillic", _pick(NAMES[g, "cyrillic"], num(at))).when(own == "latin", _pick(NAMES[g, "latin"], num(at)))
     given = F.coalesce(F.when(canon.startswith("f:") | (canon.startswith("n:") & (num(8) % 2 == 0)), listed("f", 0)).otherwise(listed("m", 0)), short_name)
     family = listed("s", 4)
     last = F.when((draw < 2) & family.isNotNull(), family).otherwise(F.concat_ws("-", family, name))
     person = F.when(canon.contains(" "), F.concat_ws(" ", given, last)).otherwise(last)
-    return F.when(kind == "ip", ip).when(kind == "person", person).when(kind == "card", card).when(kind == "iban", iban).otherwise(grown)
+    drawn = F.when(kind == "ip", ip).when(kind == "person", person).when(kind == "card", card).when(kind == "iban", iban).otherwise(grown)
+    return x.select(*entities.columns, drawn.alias("drawn"))
 
 
 _VALUES = "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -234,7 +240,7 @@ def assign(entities: DataFrame, key: str) -> DataFrame:
     spark = entities.sparkSession
     # dealt by key: drawing is work for all cores, however few bytes the entities have
     base = entities.select("kind", "canon").repartition(width(spark), "kind", "canon").distinct().withColumn("draw", F.lit(0))
-    now = stage(base.withColumn("surrogate", draw_surrogate(key, F.col("kind"), F.col("canon"), F.col("draw"))), "surrogates")
+    now = stage(draw_surrogate(base, key).withColumnRenamed("drawn", "surrogate"), "surrogates")
     for _ in range(MOST_DRAWS):
         same = W.partitionBy("kind", "surrogate").orderBy("draw", "canon")
         twice = now.select("kind", "canon", F.row_number().over(same).alias("no")).where("no > 1").select("kind", "canon")
@@ -247,7 +253,8 @@ def assign(entities: DataFrame, key: str) -> DataFrame:
             return now
         marked = now.join(again.withColumn("again", F.lit(1)), ["kind", "canon"], "left")
         drawn = marked.select("kind", "canon", (F.col("draw") + F.coalesce("again", F.lit(0))).alias("draw"), "surrogate", "again")
-        nxt = stage(drawn.select("kind", "canon", "draw", F.when(F.col("again").isNull(), F.col("surrogate")).otherwise(draw_surrogate(key, F.col("kind"), F.col("canon"), F.col("draw"))).alias("surrogate")), "surrogates")
+        fresh = draw_surrogate(drawn.where("again is not null").select("kind", "canon", "draw"), key).withColumnRenamed("drawn", "surrogate")
+        nxt = stage(drawn.where("again is null").select("kind", "canon", "draw", "surrogate").unionByName(fresh), "surrogates")
         drop_stage(now, again)
         now = nxt
     raise RuntimeError("some entities found no free surrogate")
