@@ -36,6 +36,8 @@ FIT_QUERIES = 200
 #: Vectors of a shard, and queries of one block of the exact scan.
 SHARD_ROWS = 40_000
 SCAN_QUERIES = 2_048
+#: Queries that one task holds: beyond as many visits to a shard, its rows go to several tasks.
+SHARD_QUERIES = 40_000
 
 
 @lru_cache(maxsize=8)
@@ -149,16 +151,21 @@ def _matrix(column: pa.Array) -> np.ndarray:
 def nearest_of(q: np.ndarray, q_id: np.ndarray, x: np.ndarray, x_id: np.ndarray, k: int, allowed: np.ndarray | None = None):
     """(query, row, distance) of each query's k nearest allowed rows, exact and tie-safe."""
     out_q, out_x, out_d = [], [], []
-    nx = (x**2).sum(1)
+    # about the rows' mean, so that a large common offset costs no digits
+    mid = x.mean(0) if len(x) else 0.0
+    x_, q_ = x - mid, q - mid
+    nx, nq = (x_**2).sum(1), (q_**2).sum(1)
+    # what rounding can do to a distance that is computed from norms and products
+    slack = 8 * np.finfo(float).eps * (x.shape[1] + 4) * (nq + (nx.max() if len(x) else 0.0))
     for a in range(0, len(q), 256):
-        d = (q[a : a + 256] ** 2).sum(1)[:, None] + nx[None] - 2 * q[a : a + 256] @ x.T
+        d = nq[a : a + 256, None] + nx[None] - 2 * q_[a : a + 256] @ x_.T
         d[q_id[a : a + 256, None] == x_id[None]] = np.inf
         if allowed is not None:
             d[~allowed[a : a + 256]] = np.inf
         kk = min(k, d.shape[1])
         lim = np.partition(d, kk - 1, axis=1)[:, kk - 1]
         for i in range(len(d)):
-            c = np.flatnonzero((d[i] <= lim[i] + 1e-9 * (1 + abs(lim[i]))) & np.isfinite(d[i])) if np.isfinite(lim[i]) else np.flatnonzero(np.isfinite(d[i]))
+            c = np.flatnonzero((d[i] <= lim[i] + slack[a + i]) & np.isfinite(d[i])) if np.isfinite(lim[i]) else np.flatnonzero(np.isfinite(d[i]))
             e = np.sqrt(((x[c] - q[a + i]) ** 2).sum(1))
             o = np.lexsort((x_id[c], e))[:k]
             out_q.append(np.full(len(o), a + i))
@@ -286,7 +293,12 @@ def search(vectors: DataFrame, is_query: str = "vec_id % 100 = 0", k: int = 10,
     queries = rows.where(is_query).dropDuplicates(["vec_id"])
     dealt = indexed.mapInArrow(deal, "shard long, key long, vec_id long, x array<double>")
     asked = queries.select("vec_id", "x").mapInArrow(ask, "shard long, keys array<long>, query_id long, q array<double>")
-    found = dealt.groupBy("shard").cogroup(asked.groupBy("shard")).applyInArrow(meet, _FOUND)
+    # of the queries at most min(1, visits / shards) go to a shard with even buckets
+    visits = h.tables * h.probes
+    blocks = max(1, -(-int(queries.count() * min(1.0, visits / shards)) // SHARD_QUERIES))
+    dealt = dealt.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    asked = asked.withColumn("block", F.pmod(F.xxhash64("query_id"), F.lit(blocks)).cast("int"))
+    found = dealt.groupBy("shard", "block").cogroup(asked.groupBy("shard", "block")).applyInArrow(meet, _FOUND)
     top = _top(found, k).persist()
     enough = min(k, n - 1)
     short = queries.join(top.groupBy("query_id").count().where(F.col("count") >= enough).select(F.col("query_id").alias("vec_id")), "vec_id", "left_anti")

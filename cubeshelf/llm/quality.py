@@ -27,6 +27,8 @@ from pyspark.sql import functions as F
 
 TRAIN_ROWS = 6_000
 BITS = 18
+#: Rounds of the fit after which words without a weight are left out.
+WARM = 80
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -71,8 +73,9 @@ class Ordinal:
         return 1 - logistic(self.cuts[None, :] - score[:, None])
 
 
-def fit(rows: list[np.ndarray], grades: np.ndarray, rounds: int = 250, rate: float = 0.15, decay: float = 2e-3, least_df: int = 4) -> Ordinal:
-    """Maximum likelihood with shrinkage, by per-weight steps over the whole sample."""
+def fit(rows: list[np.ndarray], grades: np.ndarray, rounds: int = 600, rate: float = 0.3, sparse: float = 5e-4, least_df: int = 4) -> Ordinal:
+    """Maximum likelihood by per-weight steps over the whole sample, each followed by a pull of
+    ``sparse`` towards zero, so that only words that tell grades apart keep a weight."""
     top = int(grades.max()) if len(grades) else 0
     size = 1 << BITS
     if top == 0 or len(set(grades.tolist())) < 2:
@@ -88,14 +91,19 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, rounds: int = 250, rate: flo
     cuts = np.maximum.accumulate(np.log(share / (1 - share)) + 1e-3 * np.arange(top))
     gc = np.full(top, 1e-6)
     n = len(grades)
-    for _ in range(rounds):
+    for k in range(rounds):
+        if k == WARM:  # words without a weight by now get none
+            keep = w[flat] != 0
+            flat, by = flat[keep], by[keep]
         s = np.bincount(by, w[flat], n)
         up = logistic(np.concatenate([cuts, [np.inf]])[grades] - s)
         lo = logistic(np.concatenate([[-np.inf], cuts])[grades] - s)
         p = np.maximum(up - lo, 1e-9)
-        g = np.bincount(flat, (up + lo - 1)[by], size) / n - decay / 10 * w
+        g = np.bincount(flat, (up + lo - 1)[by], size) / n
         gw += g * g
-        w += rate * g / np.sqrt(gw)
+        step = rate / np.sqrt(gw)
+        w += step * g
+        w = np.sign(w) * np.maximum(0.0, np.abs(w) - step * sparse)
         d = np.zeros(top)
         for j in range(top):
             f = logistic(cuts[j] - s)
@@ -114,7 +122,9 @@ def rated_sample(docs: DataFrame, ratings: DataFrame, most: int = TRAIN_ROWS) ->
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(1), pa.array([features(t).astype(np.int32) for t in b.column(0).to_pylist()], pa.list_(pa.int32()))], names=["grade", "f"])
 
-    got = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("text", F.col("grade").cast("int").alias("grade")).mapInArrow(run, "grade int, f array<int>")
+    # one text a doc_id, so that ``most`` holds whatever repeats
+    one = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "grade").agg(F.min("text").alias("text"))
+    got = one.select("text", F.col("grade").cast("int").alias("grade")).mapInArrow(run, "grade int, f array<int>")
     rows = got.toArrow()
     f = rows["f"].combine_chunks()
     ends = np.concatenate([[0], np.cumsum(np.asarray(f.value_lengths()))]) if len(f) else np.zeros(1, int)

@@ -54,18 +54,23 @@ def op7_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), "n_passages", "n_passage_bytes")
 
 
+#: Least probability of a grade above toxic for a document to stay.
+KEEP = 0.7
+
+
 def ratings_of(labels: DataFrame) -> DataFrame:
     """Grades 0 toxic, 1 poor, 2 good."""
     return labels.select("doc_id", F.when(F.col("toxic") == 1, 0).when(F.col("quality") == 0, 1).when(F.col("quality") == 1, 2).alias("grade"))
 
 
 def op8_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Expected grade of every whole document, and whether it is kept as not toxic."""
+    """Expected grade of every whole document, and whether it is kept: not toxic at odds of
+    ``KEEP`` or better."""
     docs = table(spark, sf_dir, "documents")
     model = quality.fit(*quality.rated_sample(docs, ratings_of(table(spark, sf_dir, "labels"))))
     got = quality.grade(docs, model)
     tail = lambda j: F.coalesce(F.get("tails", F.lit(j - 1)), F.lit(0.0))
-    return got.select("doc_id", "expected_grade", tail(1).alias("p_not_toxic"), tail(2).alias("p_good"), (tail(1) >= 0.5).alias("keep"))
+    return got.select("doc_id", "expected_grade", tail(1).alias("p_not_toxic"), tail(2).alias("p_good"), (tail(1) >= KEEP).alias("keep"))
 
 
 def op9_multiprobe_search(spark: SparkSession, sf_dir: str) -> DataFrame:

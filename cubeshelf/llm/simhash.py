@@ -12,8 +12,8 @@ are thinned to a forest before they leave a task (components are the same), and
 distributed contraction joins them.
 
 Null text counts as a text with no words: fingerprint zero, compared like any other.
-Null doc_ids: such a row keeps its fingerprint and has a null component unless others
-share it; repeated rows are copies. An empty table gives an empty result. Only doc_id and
+Null doc_ids: such a row keeps its fingerprint, links others like any, and has a null
+component where no row of its component has a doc_id; repeated rows are copies. An empty table gives an empty result. Only doc_id and
 text are read.
 """
 
@@ -232,10 +232,14 @@ def link_classes(classes: DataFrame, radius: int = 2, segments: int = 4, block:
 def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, segments: int = 4) -> DataFrame:
     """(doc_id, fp, component_id) of every row: the smallest doc_id reachable by links."""
     own = stage(fingerprints(docs, words), "fingerprints")
-    classes = stage(own.groupBy("fp").agg(F.min("doc_id").alias("rep")), "classes")
-    links = link_classes(classes.where("rep is not null"), radius, segments)
-    comp = connected_components(links)
-    moved = classes.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("fp", F.coalesce("component", "rep").alias("component_id"))
+    classes = stage(own.groupBy("fp").agg(F.min("doc_id").alias("least")), "classes")
+    # fingerprints are the nodes, so that one that only null doc_ids hold links others too
+    links = link_classes(classes.select("fp", F.col("fp").alias("rep")), radius, segments)
+    comp = connected_components(links).withColumnRenamed("node", "fp")
+    rooted = classes.join(comp, "fp", "left").select("fp", "least", F.coalesce("component", "fp").alias("root"))
+    least = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
+    moved = stage(rooted.join(least, "root").select("fp", "component_id"), "moved")
+    drop_stage(links, classes)
     return own.join(moved, "fp").select("doc_id", "fp", "component_id")
 
 

@@ -68,6 +68,22 @@ def test_quality_grades(spark):
     assert m[0]["e"] < m[1]["e"] < m[2]["e"] and m[2]["k"] > 0.99 and m[0]["k"] < 0.2
 
 
+def test_quality_held_out(spark):
+    """Fitted on rated documents of even hash, judged on the others."""
+    sf = "/root/testdata/sf0.1"
+    docs, rated = spark.read.parquet(f"{sf}/documents.parquet"), Q.ratings_of(spark.read.parquet(f"{sf}/labels.parquet"))
+    part = F.pmod(F.xxhash64("doc_id"), F.lit(2))
+    model = quality.fit(*quality.rated_sample(docs, rated.where(part == 0)))
+    other = docs.join(rated.where(part == 1).select("doc_id", F.col("grade").alias("truth")), "doc_id")
+    got = quality.grade(other, model).join(rated, "doc_id").select("grade", "expected_grade", F.get("tails", F.lit(0)).alias("p")).collect()
+    mean = {g: np.mean([r["expected_grade"] for r in got if r["grade"] == g]) for g in (0, 1, 2)}
+    assert len(got) > 1500 and mean[0] < mean[1] < mean[2]
+    toxic = [r["p"] for r in got if r["grade"] == 0]
+    clean = [r["p"] for r in got if r["grade"] == 2]
+    # some three in ten toxic documents hold no word that other toxic ones share
+    assert np.mean(np.array(toxic) < Q.KEEP) > 0.65 and np.mean(np.array(clean) >= Q.KEEP) > 0.98
+
+
 def test_quality_edges(spark):
     with pytest.MonkeyPatch.context():
         d = spark.createDataFrame([(1, "good fine words", 7), (2, None, 7), (None, "", 7), (1, "good fine words", 7)], "doc_id long, text string, grade int")
@@ -119,6 +135,25 @@ def test_search(spark):
     assert {(r["query_id"], r["vec_id"]) for r in exact.collect()} == {(q, a) for q, v in want.items() for a, _ in v}
 
 
+def test_nearest_is_exact_far_from_the_origin():
+    r = np.random.default_rng(4)
+    x = 1e6 + 0.01 * r.standard_normal((500, 16))
+    ids = np.arange(500)
+    q, row, d = ann.nearest_of(x[:50], ids[:50], x, ids, 10)
+    want = brute(np.arange(500) * 100, x, 10)
+    for i in range(50):
+        assert [(int(a) * 100, float(b)) for a, b in zip(row[q == i], d[q == i], strict=True)] == want[100 * i]
+
+
+def test_queries_are_dealt_over_tasks(spark, monkeypatch):
+    r = np.random.default_rng(5)
+    rows = [(100 * k, v.tolist()) for k, v in enumerate(r.standard_normal((300, 8)))]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    whole = ann.search(df).collect()
+    monkeypatch.setattr(ann, "SHARD_QUERIES", 40)
+    assert sorted(map(tuple, ann.search(df).collect())) == sorted(map(tuple, whole)) and len(whole) == 3000
+
+
 def test_probe_order():
     sets = ann.probe_order(3, 27)
     assert sets[0] == () and len(set(sets)) == len(sets) == 27

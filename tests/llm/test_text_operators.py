@@ -108,6 +108,13 @@ def test_similar_documents_link_by_shingles(spark):
     assert found == {(d - 1, d) for d, _ in rows[-40:] if want[d] == d - 1}
 
 
+def test_fingerprints_of_null_ids_link(spark, monkeypatch):
+    own = spark.createDataFrame([(1, 0), (None, 3), (2, 15), (None, 1 << 40), (7, 1 << 50)], "doc_id long, fp long")
+    monkeypatch.setattr(simhash, "fingerprints", lambda docs, words: own)
+    got = {r["fp"]: r["component_id"] for r in simhash.near_duplicates(own).collect()}
+    assert got == {0: 1, 3: 1, 15: 1, 1 << 40: 1, 1 << 50: 1}  # single bits are within two of each other through zero
+
+
 def test_components(spark):
     e = spark.createDataFrame([(k, k + 1) for k in range(1, 60)] + [(100, 100), (5, 4), (201, 200), (203, 200)], "a long, b long")
     got = dict(map(tuple, connected_components(e).collect()))
