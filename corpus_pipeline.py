@@ -13,11 +13,17 @@ from cubeshelf.llm import decontam, langid, packing, pii, simhash
 from cubeshelf.llm.common import drop_stage, stage
 from cubeshelf.llm.tokens import vocabulary_path
 
+#: Share of a document's words that its language has at least.
+LEAST_SHARE = 0.5
+
 
 def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language the random field can tell; those without a letter go."""
+    """Documents whose language the random field can tell: those without a letter go, and those
+    in which no language has a share of ``LEAST_SHARE`` of the words. Working columns are the
+    stage's own, whatever the table's columns are called."""
     model = langid.train(langid.sample(docs))
-    return langid.identify(docs, model).where("lang_pred <> 'und'").select(*docs.columns)
+    told = langid.identify(docs.select(F.struct(*docs.columns).alias("row"), "text"), model)
+    return told.where(f"lang_pred <> 'und' and lang_score >= {LEAST_SHARE}").select("row.*")
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,9 +35,12 @@ def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold no benchmark item within its edit budget."""
-    leaks = decontam.find_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return docs.join(leaks.select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+    """Documents that hold no benchmark item within its edit budget. A row is judged by its own
+    text, known by a hash of doc_id and text, so null and repeated doc_ids are no exception."""
+    row = F.xxhash64("doc_id", "text")
+    leaks = decontam.find_leaks(docs.select(row.alias("doc_id"), "text"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    gone = leaks.select(F.col("doc_id").alias("leak")).distinct()
+    return docs.join(gone, row == F.col("leak"), "left_anti").select(*docs.columns)
 
 
 def replace_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
