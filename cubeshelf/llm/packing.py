@@ -5,7 +5,8 @@ runs over a histogram whose size does not grow with the corpus: it yields fillin
 multiplicities. Each filling completes the largest piece left; the undominated ones are
 enumerated, pruned by the waste they could still reach, and the least waste is kept.
 Once few pieces remain, branch-and-bound over whole packings takes over from the best-fit
-incumbent. Pieces then find their places in parallel, by their rank among equals.
+incumbent. Best-fit of all pieces, over the histogram too, is the incumbent of the whole and
+kept where the completion needs more sequences. Pieces then find their places in parallel, by their rank among equals.
 
 Null text counts as empty, and an empty document is its end id alone; null and repeated
 doc_ids keep their pieces; an empty table gives an empty result; only doc_id and text are
@@ -31,8 +32,8 @@ FILL_STEPS = 20_000
 TREE_STEPS = 3_000
 #: Pieces left at which whole packings are searched.
 TREE_PIECES = 60
-#: Up to so many pieces plain best-fit is tried beside the completion, and the better kept.
-BEST_FIT_PIECES = 50_000
+#: Rows of the counts by task and length up to which they are broadcast to the pieces.
+MOST_SENT = 1_000_000
 
 
 def fillings(room: int, lengths: list[int], count: dict[int, int], keep: int, steps: int = FILL_STEPS) -> list[tuple[int, ...]]:
@@ -111,25 +112,39 @@ def lower_bound(hist: dict[int, int], cap: int) -> int:
     return best
 
 
-def best_fit(hist: dict[int, int], cap: int) -> list[tuple[int, ...]]:
-    """Best-fit decreasing: each piece into the fullest sequence that holds it."""
-    by_room: dict[int, list[list[int]]] = {}
-    done: list[list[int]] = []
+def best_fit(hist: dict[int, int], cap: int) -> list[tuple[tuple[int, ...], int]]:
+    """Best-fit decreasing over the histogram: (filling, how many sequences have it).
+
+    Each piece goes into the fullest sequence that holds it. A sequence that got a piece is
+    the fullest for the next equal one while it fits, so equal sequences are filled alike, all
+    but one a length, and the work depends on the lengths alone.
+    """
+    open_: dict[int, list[tuple[tuple[int, ...], int]]] = {}
     for x in sorted(hist, reverse=True):
-        for _ in range(hist[x]):
-            room = min((r for r in by_room if r >= x and by_room[r]), default=None)
-            seq = by_room[room].pop() if room is not None else []
-            if room is None:
-                done.append(seq)
-                room = cap
-            seq.append(x)
-            by_room.setdefault(room - x, []).append(seq)
-    return [tuple(s) for s in done]
+        n, rooms = hist[x], sorted(r for r in open_ if r >= x)
+        for r in [*rooms, cap]:
+            had = open_.pop(r, [])
+            if r == cap:
+                had.append(((), -(-n // (cap // x))))
+            put: dict[int, list] = {}
+            for filling, times in had:
+                most = r // x
+                whole = min(times, n // most)
+                rest = min(n - whole * most, most - 1) if whole < times else 0
+                n -= whole * most + rest
+                for extra, count in ((most, whole), (rest, 1 if rest else 0), (0, times - whole - (1 if rest else 0))):
+                    if count and (filling or extra):
+                        put.setdefault(r - extra * x, []).append((filling + (x,) * extra, count))
+            for k, v in put.items():
+                open_.setdefault(k, []).extend(v)
+            if not n:
+                break
+    return [f for v in open_.values() for f in v]
 
 
 def pack_exactly(hist: dict[int, int], cap: int, steps: int = TREE_STEPS) -> list[tuple[int, ...]]:
     """Bin-completion branch-and-bound over whole packings, best-fit as incumbent."""
-    best = best_fit(hist, cap)
+    best = [f for f, times in best_fit(hist, cap) for _ in range(times)]
     bound, left = lower_bound(hist, cap), steps
     seen: dict[tuple, int] = {}
 
@@ -186,10 +201,10 @@ def solve(hist: dict[int, int], cap: int) -> list[tuple[tuple[int, ...], int]]:
         left -= len(filling) * times
     out += [(f, 1) for f in (pack_exactly(count, cap) if count else [])]
     made = sum(n for _, n in out)
-    if made > lower_bound(hist, cap) and sum(hist.values()) <= BEST_FIT_PIECES:
-        plain = best_fit(hist, cap)
-        if len(plain) < made:
-            return [(f, 1) for f in plain]
+    if made > lower_bound(hist, cap):
+        plain = best_fit({x: n for x, n in hist.items() if n}, cap)
+        if sum(n for _, n in plain) < made:
+            return plain
     return out
 
 
@@ -227,12 +242,13 @@ def place(cut: DataFrame, cap: int) -> DataFrame:
     """Add ``sequence_id`` and ``offset`` to staged pieces.
 
     Per task and length one count is aggregated; their running sums give each piece its
-    rank among all of its length. The plan's runs (at most a few per filling) are the
-    only thing broadcast, and their number does not grow with the corpus.
+    rank among all of its length. Up to ``MOST_SENT`` of them are broadcast, so that the ids
+    stay where they are; beyond that the pieces are joined to them by task and length. The
+    plan's runs (at most a few per filling) do not grow with the corpus.
     """
-    spark = cut.sparkSession
-    per_task = cut.groupBy("length", "task").agg(F.count("*").alias("n"))
-    hist = {r[0]: r[1] for r in per_task.groupBy("length").agg(F.sum("n")).collect()}
+    per_task = stage(cut.groupBy("length", "task").agg(F.count("*").alias("n")), "counts")
+    sizes = per_task.groupBy("length").agg(F.sum("n"), F.count("*")).collect()
+    hist, n_counts = {r[0]: r[1] for r in sizes}, sum(r[2] for r in sizes)
     runs: dict[int, list[tuple[int, int, int]]] = {}
     used: dict[int, int] = {}
     base = 0
@@ -260,7 +276,7 @@ def place(cut: DataFrame, cap: int) -> DataFrame:
 
     before = W.partitionBy("length").orderBy("task").rowsBetween(W.unboundedPreceding, -1)
     bases = per_task.select("length", "task", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
-    ranked = cut.join(bases, ["length", "task"]).withColumn("seat", seat("length", F.col("before") + F.col("rank")))
+    ranked = cut.join(F.broadcast(bases) if n_counts <= MOST_SENT else bases, ["length", "task"]).withColumn("seat", seat("length", F.col("before") + F.col("rank")))
     return ranked.select(*[c for c in cut.columns if c not in ("task", "rank")], "seat.sequence_id", "seat.offset")
 
 

@@ -206,6 +206,17 @@ def test_packing(spark, corpus):
     assert packing.pack(make(spark, []), path, 2).count() == 0
 
 
+def plain_best_fit(hist, cap):
+    """Sequences of best-fit decreasing, piece by piece."""
+    rooms = []
+    for x in sorted(hist.elements(), reverse=True):
+        fits = [r for r in rooms if r >= x]
+        if fits:
+            rooms.remove(min(fits))
+        rooms.append((min(fits) if fits else cap) - x)
+    return len(rooms)
+
+
 def test_packing_search():
     r = random.Random(3)
     for n in (1, 5, 12):
@@ -218,7 +229,9 @@ def test_packing_search():
                 used.update({x: f.count(x) * m for x in f})
             assert used == hist
             made = sum(m for _, m in plan)
-            assert packing.lower_bound(hist, 30) <= made <= len(packing.best_fit(hist, 30))
+            plain = packing.best_fit(hist, 30)
+            assert packing.lower_bound(hist, 30) <= made <= sum(m for _, m in plain) == plain_best_fit(hist, 30)
+            assert sum((Counter({x: f.count(x) * m for x in f}) for f, m in plain), Counter()) == hist and all(sum(f) <= 30 for f, _ in plain)
     hist = {x: 2000 for x in range(20, 1000, 7)}
     assert sum(m for _, m in packing.solve(hist, 1024)) <= 1.01 * packing.lower_bound(hist, 1024)
     assert not packing._dominates((5, 4), (6,)) and packing._dominates((6,), (4, 2))
