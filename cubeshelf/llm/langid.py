@@ -245,7 +245,9 @@ def sample(docs: DataFrame, keep: str = "pmod(crc32(cast(doc_id as string)), 3)
 
 
 def identify(docs: DataFrame, model: Model) -> DataFrame:
-    """``docs`` with ``lang_pred`` and ``lang_score``; every column of ``docs`` passes through."""
+    """``docs`` with ``lang_pred`` and ``lang_score``; every other column of ``docs`` passes through
+    unread, and columns of these two names give way."""
+    docs = docs.drop("lang_pred", "lang_score")
     sent = docs.sparkSession.sparkContext.broadcast((model.labels, model.weights.astype(np.float32), model.moves))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
