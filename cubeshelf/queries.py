@@ -993,6 +993,7 @@ query(
 query("stream_update_mode", "select event_type, count(*)::bigint as n, sum(value::decimal(18,4))::double as total from events group by 1")(_stream("by_type"))
 query("stream_dedup", "select count(distinct event_id)::bigint as n from events")(_stream("deduplicated"))
 query("stream_static_join", "select c_mktsegment, count(*)::bigint as n from events join customer on user_id = c_custkey group by 1")(_stream("with_segments"))
+query("stream_running_sizes_processor", "select event_type, count(distinct user_id)::bigint as size from events group by event_type")(_stream("running_sizes_by_processor"))
 query("stream_running_sizes", "select event_type, count(distinct user_id)::bigint as size from events group by event_type")(_stream("running_sizes"))
 
 

@@ -9,6 +9,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.types import LongType, StructField, StructType
 
 LATE = "2 hours"
@@ -118,3 +119,34 @@ def running_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = events(spark, sf_dir).select("event_type", "user_id")
     s = e.groupBy("event_type", "user_id").applyInPandasWithState(count_new, "event_type string, new long", "seen long", "append", "NoTimeout")
     return _to_table(s, "append").groupBy("event_type").agg(F.sum("new").alias("size"))
+
+
+class NewMembers(StatefulProcessor):
+    """1 for a key's first rows, 0 for later ones; the state is one value a key."""
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.seen = handle.getValueState("seen", "n long")
+
+    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803 (Spark's names)
+        for _ in rows:
+            pass
+        new = 0 if self.seen.exists() else 1
+        self.seen.update((1,))
+        yield pd.DataFrame({"event_type": [key[0]], "new": [new]})
+
+    def close(self) -> None:
+        pass
+
+
+def running_sizes_by_processor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``running_sizes`` by a state processor, whose state store has to be the one on RocksDB."""
+    name, rocks = "spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+    before = spark.conf.get(name)
+    spark.conf.set(name, rocks)
+    try:
+        e = events(spark, sf_dir).select("event_type", "user_id")
+        s = e.groupBy("event_type", "user_id").transformWithStateInPandas(NewMembers(), "event_type string, new long", "append", "None")
+        rows = _to_table(s, "append")
+    finally:
+        spark.conf.set(name, before)
+    return rows.groupBy("event_type").agg(F.sum("new").alias("size"))
