@@ -12,10 +12,11 @@ from pyspark.sql import functions as F
 from .operators import answer as A
 from .operators import measures as M
 from .operators import sizing as Z
-from .operators.chunks import ChunkGrid
+from .operators.chunks import ChunkGrid, choose_chunks, chunk_helps, chunk_probabilities, chunk_sizes, dense_chunks
 from .plans import advisor, structure
 from .plans import selection as P
-from .plans.lattice import build_lattice, with_uniform
+from .plans.lattice import ancestors, build_lattice, children, descendants, parents, with_uniform
+from .plans.spec import CubeSpec, flat
 from .queries import _BUDGETS, _CUBES, _PAIR, _RUN, _STAR, _SUMS, _SYN_BUDGETS, _W, _out, _profile_sql, _quarters, _synthetic_values, density_rounds, lat_of, popular_time, query, r, sizes_cte
 from .sources import profiles
 from .sources.tables import cube, load
@@ -318,6 +319,145 @@ def _(spark, sf):
     return P.pick_smallest_chunked(lat, spec, 30_000.0, {3: 16, 5: 16, 6: 16, 1: 4, 2: 4, 4: 4, 0: 1}, max_partial_views=7)[0]
 
 
+# --- lattice, measures and chunks one by one ---------------------------------------------------
+
+
+@query("lattice_families", "select 'below' as kind, i as view_id from generate_series(0, 7) t(i) where i & 5 = i union all select 'above', i from generate_series(0, 7) t(i) where i & 5 = 5 union all select 'child', i from generate_series(0, 7) t(i) where i in (1, 4) union all select 'parent', 7")
+def _(spark, sf):
+    """What can be answered from the view {0, 2} of three dimensions, what answers it, and its neighbours."""
+    spec = CubeSpec(flat("a", "b", "c"))
+    lat, out = build_lattice(spark, spec), None
+    for kind, f in (("below", descendants), ("above", ancestors), ("child", children), ("parent", parents)):
+        one = f(lat, spec, 5).select(F.lit(kind).alias("kind"), "view_id")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("benefit_identity_sales", sizes_cte("sales") + _smallest_order(7) + curve_sql(7, _SPACES, None) + " select space, round((select size from sz where view_id = 7) - aqc, 4) as from_cost, round((select size from sz where view_id = 7) - aqc, 4) as summed from curve")
+def _(spark, sf):
+    """Weighted benefit from the average cost, and as the sum over views of what each saves."""
+    lat, spec = lat_of(spark, sf, "sales")
+    base, out = lat.where("is_base").first()["size"], None
+    for space in _SPACES:
+        picks = P.pick_smallest(lat, space)
+        cost = M.average_query_cost(lat, spec, picks).select(F.round(F.lit(base) - F.col("aqc"), 4).alias("from_cost"))
+        saved = M.set_benefit(lat, spec, picks).select(F.round(F.col("total_benefit") / 8, 4).alias("summed"))
+        one = cost.crossJoin(F.broadcast(saved)).select(F.lit(space).alias("space"), "from_cost", "summed")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_PIECES = [(16, 4, 51_731.0, 2_000.0), (80, 40, 2_000.0, 1_000.0), (4, 4, 2_499.0, 100.0)]
+
+
+@query("chunk_savings", "select n_w, n_u, size_u / n_u as piece, n_w / n_u * (size_w / n_w) - size_u / n_u as saved from (values " + ", ".join(f"({a}::double, {b}::double, {c}::double, {d}::double)" for a, b, c, d in _PIECES) + ") t(n_w, n_u, size_w, size_u)")
+def _(spark, sf):
+    """Tuples of a chunk, and tuples that one stored chunk saves over the chunks it stands for."""
+    rows = [(float(a), float(b), M.chunk_size(d, b), M.chunk_saving(a, b, c, d)) for a, b, c, d in _PIECES]
+    return spark.createDataFrame(rows, "n_w double, n_u double, piece double, saved double")
+
+
+@query("frontier_bounds", "select i::int as i, j::int as j, (factorial(j::int) / factorial(i::int) + 1)::double as answers, (10 * factorial(j::int + 1) / factorial(i::int + 1))::double as size from generate_series(0, 3) a(i), generate_series(1, 6) b(j) where j > i")
+def _(spark, sf):
+    """Most views that a view of level j over a frontier view of level i answers, and its least size."""
+    rows = [(i, j, *M.frontier_bound(i, j, 10.0)) for i in range(4) for j in range(i + 1, 7)]
+    return spark.createDataFrame(rows, "i int, j int, answers double, size double")
+
+
+def _same_sql(name: str) -> str:
+    top = _top(name)
+    picks = density_rounds(sizes_cte(name), top, top) + _DENSITY_ORDER + f", small as ({_smallest_order(top)[2:].split('(', 1)[1]}, lim as (select 0.3 * sum(size) as space from sz where view_id < {top})"
+    return picks + " select not exists (select view_id from ordered, lim where used < space except select view_id from small, lim where used < space) and not exists (select view_id from small, lim where used < space except select view_id from ordered, lim where used < space) as same"
+
+
+for _k in ("sales", "r1"):
+
+    @query(f"same_picks_{_k}", _same_sql(_REAL[_k]))
+    def _(spark, sf, name=_REAL[_k]):
+        """Whether both algorithms pick the same views within three tenths of the cube."""
+        lat, spec = lat_of(spark, sf, name)
+        space = 0.3 * lat.where("not is_base").agg({"size": "sum"}).first()[0]
+        return spark.createDataFrame([(structure.same_picks(P.pick_smallest(lat, space), P.pick_density(lat, spec, space)),)], "same boolean")
+
+
+@query("pick_none_and_all_sales", sizes_cte("sales") + " select 'none' as plan, 0::bigint as picks, (select size from sz where view_id = 7)::double as aqc union all select 'all', 7, round(sum(size) / 8.0, 4) from sz")
+def _(spark, sf):
+    lat, spec = lat_of(spark, sf, "sales")
+    out = None
+    for name, p in (("none", P.pick_none(lat)), ("all", P.pick_all(lat))):
+        one = p.agg(F.count("*").alias("picks")).crossJoin(M.average_query_cost(lat, spec, p)).select(F.lit(name).alias("plan"), "picks", r("aqc").alias("aqc"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_RANGES = "pr as (select l_partkey, ntile(4) over (order by l_partkey) - 1 as a from (select distinct l_partkey from lineitem)), sr as (select l_suppkey, ntile(4) over (order by l_suppkey) - 1 as b from (select distinct l_suppkey from lineitem)), ch as (select a + 4 * b as chunk_no, count(distinct (l_partkey, l_suppkey))::bigint as size from lineitem join pr using (l_partkey) join sr using (l_suppkey) group by 1)"
+
+
+def _chunk_sizes(spark: SparkSession, sf: str) -> DataFrame:
+    df, spec = cube(spark, sf, "sales")
+    grid = ChunkGrid.fit(df, spec, {"l_partkey": 4, "l_suppkey": 4})
+    return chunk_sizes(grid.with_chunks(A.aggregate(df, ["l_partkey", "l_suppkey"], spec.measures), ["l_partkey", "l_suppkey"]))
+
+
+for _how, _order in (("first", "chunk_no"), ("densest", "size desc, chunk_no")):
+
+    @query(f"choose_chunks_{_how}", f"with {_RANGES}, x as (select *, sum(size) over (order by {_order} rows unbounded preceding) as used from ch) select chunk_no, size from x where used <= 12000")
+    def _(spark, sf, how=_how):
+        """Chunks of the view of parts and suppliers that fit in 12,000 tuples."""
+        return choose_chunks(_chunk_sizes(spark, sf), 12_000.0, choose=how)
+
+
+@query("chunk_probabilities_sales", "select i as view_id, case bit_count(i) when 2 then 16 when 1 then 4 else 1 end::int as chunks, 0.125 / case bit_count(i) when 2 then 16 when 1 then 4 else 1 end as p_chunk from generate_series(0, 7) t(i)")
+def _(spark, sf):
+    spec = CubeSpec(flat("l_partkey", "l_suppkey", "l_shipdate"))
+    return chunk_probabilities(with_uniform(build_lattice(spark, spec), spec), {1: 4, 2: 4, 4: 4, 3: 16, 5: 16, 6: 16})
+
+
+@query("chunk_helps_pairs", "select u::int as u, v::int as v, s::int as source from generate_series(0, 7) a(u), generate_series(0, 7) b(v), generate_series(0, 7) c(s) where (v & u) = v and (u & s) = u and u <> s")
+def _(spark, sf):
+    """Stored chunks of u serve v, read from a source, only where v lies under u and u strictly under the source."""
+    spec = CubeSpec(flat("a", "b", "c"))
+    rows = [(u, v, s) for u in range(8) for v in range(8) for s in range(8) if chunk_helps(spec, u, v, s)]
+    return spark.createDataFrame(rows, "u int, v int, source int")
+
+
+@query("aligned_ranges", "select p_partkey, rng::int as range_no from part join (select p_brand, ntile(5) over (order by p_brand) - 1 as rng from (select distinct p_brand from part join lineitem on p_partkey = l_partkey)) using (p_brand) where p_partkey in (select l_partkey from lineitem)")
+def _(spark, sf):
+    """Ranges cut at the brand: every part lies in its brand's range."""
+    df, spec = cube(spark, sf, "star_hier")
+    grid = ChunkGrid.align(df, spec, "part", 5)
+    return grid.with_ranges(df.select(F.col("l_partkey")).distinct(), ["l_partkey"]).select(F.col("l_partkey").alias("p_partkey"), F.col("_r_l_partkey").cast("int").alias("range_no"))
+
+
+@query("dense_chunk_arrays", "with pr as (select l_partkey, ntile(4) over (order by l_partkey) - 1 as chunk_no, count(*) as n from lineitem group by l_partkey) select chunk_no::bigint as chunk_no, min(l_partkey) as first, count(*)::bigint as cells, sum(n)::bigint as n_rows from pr group by 1")
+def _(spark, sf):
+    """A one-dimensional view as an array a chunk."""
+    df, spec = cube(spark, sf, "sales")
+    grid = ChunkGrid.fit(df, spec, {"l_partkey": 4})
+    view = df.groupBy("l_partkey").agg(F.count("*").alias("n_rows"))
+    x = dense_chunks(view, grid, "l_partkey", "n_rows")
+    return x.select("chunk_no", "first", F.size("cells").cast("long").alias("cells"), F.aggregate("cells", F.lit(0).cast("long"), lambda a, c: a + c).alias("n_rows"))
+
+
+for _how in ("sketch", "merged", "sampled"):
+
+    @query(f"{_how}_sizes_within_sales", "select i as view_id, true as within from generate_series(1, 7) t(i)" if _how != "sampled" else "select i as view_id, true as within from generate_series(0, 2) t(i)")
+    def _(spark, sf, how=_how):
+        """Sizes by sketches within a tenth of the exact ones; by a sample, of views far smaller than it."""
+        df, spec = cube(spark, sf, "sales")
+        if how == "sketch":
+            got = Z.sketch_sizes(df, spec).where("view_id > 0")
+        elif how == "merged":
+            got = Z.merge_states(Z.sketch_states(df, spec, ["l_returnflag"]), spec).where("view_id > 0")
+        else:
+            got = Z.sampled_sizes(df, spec, fraction=0.5).where("view_id < 3")
+        if how == "merged":  # a sketch counts the base's groups, not its rows
+            exact = Z.exact_sizes(df, spec).where("view_id < 7").unionByName(df.select(*spec.columns_of(7)).distinct().agg(F.lit(7).cast("long").alias("view_id"), F.count("*").alias("size")))
+        else:
+            exact = Z.exact_sizes(df, spec)
+        return Z.sizing_error(got, exact).select("view_id", (F.col("rel_error") < 0.1).alias("within"))
+
+
 # --- SQL surface ------------------------------------------------------------------------------
 
 

@@ -146,6 +146,12 @@ def chunk_sizes(view: DataFrame) -> DataFrame:
     return view.groupBy("chunk_no").agg(F.count("*").alias("size"))
 
 
+def chunk_probabilities(lat: DataFrame, chunks_of: dict[int, int]) -> DataFrame:
+    """(view_id, chunks, p_chunk): a view's probability falls on each of its chunks alike."""
+    n = F.create_map(*[x for v, k in chunks_of.items() for x in (F.lit(v).cast("long"), F.lit(k))])
+    return lat.withColumn("chunks", F.coalesce(F.try_element_at(n, F.col("view_id")), F.lit(1))).select("view_id", "chunks", (F.col("p") / F.col("chunks")).alias("p_chunk"))
+
+
 def choose_chunks(sizes: DataFrame, space: float, k: int | None = None, choose: str = "first") -> DataFrame:
     """Chunks to store: the first ``k``, or as many as fit by running size, densest or first."""
     order = W.orderBy(F.desc("size"), "chunk_no") if choose == "densest" else W.orderBy("chunk_no")

@@ -226,3 +226,12 @@ def test_ablation_shape(spark):
         best = {r["space"]: r["aqc"] for r in P.optimum_curve(lat, spec, b).collect()}
         for r in advisor.space_curve(lat, spec, "smallest", b).collect():
             assert r["aqc"] >= best[r["space"]] - 1e-6
+
+
+def test_fill_goes_on_to_further_views(sales):
+    lat, spec = sales
+    for space in (700.0, 30_000.0, 70_000.0, 130_000.0):
+        one, many = (P.pick_smallest_chunked(lat, spec, space, CH, max_partial_views=k) for k in (1, 7))
+        rows = many[0].collect()
+        assert sum(r["size"] for r in rows) <= space and min(r["space_left"] for r in rows) >= 0
+        assert len({r["view_id"] for r in rows}) == len(rows) and many[1] <= one[1] + 1e-9
