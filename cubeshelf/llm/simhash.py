@@ -34,6 +34,10 @@ from .common import connected_components, drop_stage, stage, width
 #: Shingles whose bits are counted at once, and fingerprints of a block.
 SHINGLES_AT_ONCE = 1 << 15
 BLOCK = 4096
+#: Rows of a small bucket, lanes of a block that small buckets share, and the radius up to which they do.
+FEW = 24
+SHARED_LANES = 1024
+NARROW = 8
 _BLANK = re.compile(rb"[\x20\x09-\x0d]+")
 
 
@@ -159,7 +163,7 @@ def _forest(n: int, pairs: Iterator[tuple[np.ndarray, np.ndarray]], alike: Calla
 def _links(sketch: np.ndarray, side: np.ndarray, radius: int, alike: Callable[[int, int], bool] | None = None) -> list[tuple[int, int]]:
     """Forest of links among a bucket's sketches; of two blocks only links across."""
     n = len(sketch)
-    if n <= 24:  # too few lanes for planes to pay
+    if n <= FEW:  # too few lanes for planes to pay; of narrow radii see _links_of_few
         d = np.bitwise_count(sketch[:, None] ^ sketch[None, :]).sum(2, dtype=np.int64) <= radius
         a, b = np.nonzero(np.triu(d, 1))
         return _forest(n, [(a, b)], alike)
@@ -175,6 +179,28 @@ def _links(sketch: np.ndarray, side: np.ndarray, radius: int, alike: Callable[[i
     return _forest(n, pairs(), alike)
 
 
+def _links_of_few(sketch: np.ndarray, bucket: np.ndarray, radius: int) -> list[tuple[int, int]]:
+    """Forest of links within small buckets, rows sorted by bucket: many share a block's lanes, and
+    pairs of different buckets, rare at a narrow radius, are passed over."""
+    out, a = [], 0
+    while a < len(sketch):
+        z = min(len(sketch), a + SHARED_LANES)
+        if z < len(sketch):  # no bucket is cut: it has far fewer rows than a block has lanes
+            z = int(np.searchsorted(bucket, bucket[z], "left"))
+        slices, own = BitSlices(sketch[a:z]), bucket[a:z]
+
+        def pairs(a=a, z=z, slices=slices, own=own):
+            for k in range(a, z, 256):
+                q, lane = slices.within(sketch[k : min(z, k + 256)], radius)
+                q = q + (k - a)
+                ok = (own[q] == own[lane]) & (q < lane)
+                yield q[ok], lane[ok]
+
+        out += [(a + x, a + y) for x, y in _forest(z - a, pairs())]
+        a = z
+    return out
+
+
 def link_buckets(keyed: DataFrame, sketch: list[str], radius: int, block: int = BLOCK) -> DataFrame:
     """Links (a, b) of ``rep`` among rows of one (choice, key) whose sketches are within the radius."""
     # keys of more rows than a block: a table of at most (keys a row) N / block rows, joined, not collected
@@ -198,7 +224,12 @@ def link_buckets(keyed: DataFrame, sketch: list[str], radius: int, block: int =
             cut = np.flatnonzero((rows[1:, :3] != rows[:-1, :3]).any(axis=1)) + 1
             edge = np.concatenate([[0], cut, [len(rows)]])
             size = np.diff(edge)[: len(edge) - (1 if last else 2)]
-            for k in np.flatnonzero(size > 1):
+            shared = (size > 1) & (size <= FEW) if radius <= NARROW else np.zeros(len(size), bool)
+            if shared.any():
+                bucket = np.repeat(np.arange(len(size)), size)
+                mine = np.flatnonzero(shared[bucket])
+                out += [(int(rows[mine[a], 4]), int(rows[mine[b], 4])) for a, b in _links_of_few(rows[mine, 5:].astype(np.uint64), bucket[mine], radius)]
+            for k in np.flatnonzero((size > 1) & ~shared):
                 own = rows[edge[k] : edge[k + 1]]
                 out += [(int(own[a, 4]), int(own[b, 4])) for a, b in _links(own[:, 5:].astype(np.uint64), own[:, 3], radius)]
             held[:] = [] if last else [rows[edge[-2] :]]
