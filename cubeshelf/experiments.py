@@ -186,8 +186,6 @@ for _name in ("R1", "R2", "R3"):
 # --- weighted queries -----------------------------------------------------------------------
 
 
-_PRUNED = "sz as materialized (select * from all_ where view_id = 7 or size < (select size from all_ where view_id = 7) * 0.95)"
-
 
 @query(
     "pick_weighted_pruned_sales",
