@@ -33,7 +33,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_stage, stage, width
+from .common import stage, width
 
 BACKOFF = 0.4
 #: Text bytes of a batch (a longer text is a batch of its own), and words a bucket.
