@@ -305,3 +305,12 @@ def search(vectors: DataFrame, is_query: str = "vec_id % 100 = 0", k: int = 10,
     if short.limit(1).count():
         top = top.join(short.select(F.col("vec_id").alias("query_id")), "query_id", "left_anti").unionByName(exact_scan(short, rows, k))
     return top.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+
+
+def measured_recall(vectors: DataFrame, found: DataFrame, k: int = 10, most: int = 200) -> float:
+    """Share of the true nearest that ``found`` holds, over up to ``most`` of its queries (by hash)."""
+    asked = found.select(F.col("query_id").alias("vec_id")).distinct().orderBy(F.xxhash64("vec_id"), "vec_id").limit(most)
+    rows = usable(vectors)
+    true = exact_scan(rows.join(F.broadcast(asked), "vec_id").dropDuplicates(["vec_id"]).select("vec_id", "x"), rows, k).select("query_id", "vec_id")
+    n = true.count()
+    return true.join(found.select("query_id", "vec_id"), ["query_id", "vec_id"], "left_semi").count() / n if n else 1.0

@@ -135,6 +135,12 @@ def test_search(spark):
     assert {(r["query_id"], r["vec_id"]) for r in exact.collect()} == {(q, a) for q, v in want.items() for a, _ in v}
 
 
+def test_recall_on_the_given_table(spark):
+    vectors = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    found = Q.op9_multiprobe_search(spark, "/root/testdata/sf0.1").persist()
+    assert found.select("query_id").distinct().count() == 20 and ann.measured_recall(vectors, found) >= 0.9
+
+
 def test_nearest_is_exact_far_from_the_origin():
     r = np.random.default_rng(4)
     x = 1e6 + 0.01 * r.standard_normal((500, 16))
