@@ -189,3 +189,17 @@ def test_pipeline_stages(spark):
     assert {r[0] for r in packed.select("doc_id").distinct().collect()} == {r[0] for r in private.select("doc_id").collect()}
     assert packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 1024").count() == 0
     assert P.run(spark, sf).count() > 0 and [n for n, _ in P.STAGES] == ["language_id", "near_dedup", "decontamination", "pii", "packing"]
+
+
+def test_pipeline_decides_row_by_row(spark):
+    import corpus_pipeline as P
+
+    sf = "/root/testdata/sf0.001"
+    item = spark.read.parquet(f"{sf}/benchmark.parquet").first()["text"]
+    docs = spark.createDataFrame([(None, f"so it says {item} and on", "x"), (1, f"see {item}", "x"), (1, "a clean text of its own", "x"), (None, "another clean one", "x"), (2, None, "x")], "doc_id long, text string, lang_pred string")
+    kept = P.drop_leaks(spark, docs, sf)
+    assert kept.columns == docs.columns
+    assert sorted((r["doc_id"] or 0, r["text"] or "") for r in kept.collect()) == [(0, "another clean one"), (1, "a clean text of its own"), (2, "")]
+    none = spark.read.parquet(f"{sf}/documents.parquet").where("false")
+    for name, step in P.STAGES:
+        assert step(spark, none, sf).count() == 0, name
