@@ -319,7 +319,7 @@ def band_keys(h: np.ndarray) -> list[int]:
 
 
 #: Characters of a group's texts that are compared as one block.
-GROUP_CHARS = 1 << 20
+GROUP_CHARS = 1 << 23
 
 
 def verified_links(docs: DataFrame, groups: DataFrame, words: int, similarity: float, radius: int, chars: int = GROUP_CHARS) -> DataFrame:
