@@ -141,6 +141,17 @@ def test_recall_on_the_given_table(spark):
     assert found.select("query_id").distinct().count() == 20 and ann.measured_recall(vectors, found) >= 0.9
 
 
+def test_recall_of_queries_unlike_the_rows(spark):
+    """Every tenth row, and so every query, lies farther out than the others."""
+    r = np.random.default_rng(1)
+    x = r.standard_normal((3000, 16))
+    x[::10] *= 2.5
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    want = {(q, a) for q, v in brute(np.arange(3000), x, 10).items() for a, _ in v}
+    got = {(q["query_id"], q["vec_id"]) for q in ann.search(df).collect()}
+    assert len(got) == len(want) == 300 and len(got & want) >= 0.9 * len(want)
+
+
 def test_nearest_is_exact_far_from_the_origin():
     r = np.random.default_rng(4)
     x = 1e6 + 0.01 * r.standard_normal((500, 16))
