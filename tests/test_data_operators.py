@@ -165,6 +165,35 @@ def test_chunk_choice_and_layouts(spark, sf):
     assert both.where("_r_l_partkey <> _r_p_brand").count() == 0
 
 
+def test_ranges_beyond_a_dictionary(spark, monkeypatch):
+    """Bounds by rank give the ranges of a dictionary, and dense arrays need none."""
+    from cubeshelf.operators import chunks as C
+
+    df = spark.createDataFrame([(v * v % 10_007,) for v in range(4_000)] + [(None,)], "a long")
+    spec = CubeSpec(flat("a"))
+    view = df.where("a is not null").groupBy("a").agg(F.count("*").alias("n"))
+    for r in (1, 4, 7):
+        g = ChunkGrid.fit(df, spec, {"a": r})
+        ranged, arrays = sorted(g.with_chunks(df, ["a"]).collect(), key=str), sorted((x[0], x[1], list(x[2])) for x in dense_chunks(view, g, "a", "n").collect())
+        with monkeypatch.context() as m:
+            m.setattr(C, "MOST_DICTIONARY", 100)
+            b = ChunkGrid.fit(df, spec, {"a": r})
+        assert not b.dicts and len(b.bounds["a"]) == r - 1
+        assert sorted(b.with_chunks(df, ["a"]).collect(), key=str) == ranged
+        assert sorted((x[0], x[1], list(x[2])) for x in dense_chunks(view, b, "a", "n").collect()) == arrays
+
+
+def test_unfilled_view_is_shown(spark):
+    """Where not one chunk fits, the view that was to be filled is shown with none."""
+    from cubeshelf.plans import selection as P
+    from cubeshelf.sources import profiles
+
+    lat, spec = profiles.chunk_example(spark)
+    p, aqc = P.pick_smallest_chunked(lat, spec, 20.0, {1: 4, 2: 4, 3: 4}, show_unfilled=True)
+    assert [(r["part_view"], r["chunks"], r["n_whole"]) for r in Q._filled_summary(p, aqc).collect()] == [(1, 0, 1)]
+    assert P.pick_smallest_chunked(lat, spec, 20.0, {1: 4, 2: 4, 3: 4})[0].count() == 1
+
+
 def test_other_sources(spark, tmp_path):
     df = spark.createDataFrame([(1, "x"), (2, None)], "a int, b string")
     for fmt in ("csv", "json", "orc", "parquet"):
