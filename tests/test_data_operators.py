@@ -38,6 +38,21 @@ def test_null_dimension_values_count(spark):
     assert Z.dimension_ndv(df, ["a", "b"]) == {"a": 2, "b": 2}
 
 
+def test_exact_sizes_hold_nothing(spark, monkeypatch):
+    """Views are counted where their rows were dealt: no frame is persisted on the way."""
+    data = [(v % 7 or None, v % 5 / 5 * (-1) ** v, f"x{v % 3}", v % 11) for v in range(300)]
+    df = spark.createDataFrame(data, "a long, b double, c string, d int")
+    spec = CubeSpec(flat("a", "b", "c", "d"))
+
+    def refuse(*_):
+        raise AssertionError("persisted")
+
+    monkeypatch.setattr(type(df), "persist", refuse)
+    got = dict(rows(Z.exact_sizes(df, spec)))
+    assert got == {v: 300 if v == 15 else len({tuple(x for k, x in enumerate(r) if v >> k & 1) for r in data}) for v in range(16)}
+    assert set(dict(rows(Z.exact_sizes(df.where("false"), spec))).values()) == {0}
+
+
 def test_store_answers_every_view(spark, sf, tmp_path):
     df, spec = cube(spark, sf, "tiny")
     store = A.ViewStore(spark, str(tmp_path), spec, df)
