@@ -53,6 +53,18 @@ def test_exact_sizes_hold_nothing(spark, monkeypatch):
     assert set(dict(rows(Z.exact_sizes(df.where("false"), spec))).values()) == {0}
 
 
+def test_examples_follow_their_tables(spark, sf, tmp_path):
+    """Estimates, chunk maps, hits, probabilities and bounds come from the rows given."""
+    n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    assert {r["view_id"]: r["size"] for r in Q.QUERIES["analytic_sizes_r1"](spark, sf).collect()}[15] == n
+    spark.read.parquet(f"{sf}/lineitem.parquet").limit(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    one = str(tmp_path)
+    assert rows(Q.QUERIES["chunk_map_4x4"](spark, one)) == [(0, 0, "ALL"), (0, 0, "P"), (0, 0, "S")]
+    assert rows(Q.QUERIES["chunk_hits_misses"](spark, one)) == []
+    assert rows(Q.QUERIES["chunk_probabilities_sales"](spark, one)) == [(v, 1, 0.125) for v in range(8)]
+    assert {r["f"] for r in Q.QUERIES["bound_examples"](spark, one).collect()} == {round(1 / 7, 6)}
+
+
 def test_store_answers_every_view(spark, sf, tmp_path):
     df, spec = cube(spark, sf, "tiny")
     store = A.ViewStore(spark, str(tmp_path), spec, df)
