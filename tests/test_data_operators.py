@@ -53,6 +53,42 @@ def test_exact_sizes_hold_nothing(spark, monkeypatch):
     assert set(dict(rows(Z.exact_sizes(df.where("false"), spec))).values()) == {0}
 
 
+def _shuffled(spark) -> int:
+    sc = spark.sparkContext._jsc.sc()
+    sc.listenerBus().waitUntilEmpty(30_000)
+    return sc.statusStore().executorList(False).apply(0).totalShuffleWrite()
+
+
+def test_sizing_joins_once_and_sends_blocks(spark):
+    """The star's joins are done once, and its rows travel in few bytes."""
+    data = "/root/testdata/sf0.01"
+    for k, v in (("spark.sql.autoBroadcastJoinThreshold", "-1"), ("spark.sql.adaptive.autoBroadcastJoinThreshold", "-1")):
+        spark.conf.set(k, v)
+    try:
+        for name in ("star_hier_sizes", "sr_check_r4"):
+            n, before = spark.read.parquet(f"{data}/lineitem.parquet").count(), _shuffled(spark)
+            Q.QUERIES[name](spark, data).collect()
+            assert (_shuffled(spark) - before) / n < 140, name
+    finally:
+        for k in ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold"):
+            spark.conf.unset(k)
+
+
+def test_exact_sizes_of_every_kind(spark):
+    """Counts do not hang on the order of columns, on their types, or on what is said about the table."""
+    from datetime import date, datetime
+    from decimal import Decimal
+
+    data = [(date(2020, 1, 1 + v % 9) if v % 10 else None, datetime(2020, 1, 1, v % 5), Decimal(v % 7) / 4, [float("nan"), -0.0, 0.0, None][v % 4], v % 3 == 0, b"ab"[: v % 3], f"\u00e9{v % 6}") for v in range(500)]
+    names = ("day", "at", "money", "x", "flag", "raw", "text")
+    df = spark.createDataFrame(data, "day date, at timestamp, money decimal(9,2), x double, flag boolean, raw binary, text string")
+    spec = CubeSpec(flat(*names))
+    near = (500, dict(zip(names, (1, 2, 3, 4, 5, 6, 7), strict=True)))
+    plain = {v: len({tuple(str(x + 0.0 if isinstance(x, float) else x) for k, x in enumerate(r) if v >> k & 1) for r in data}) for v in range(127)} | {127: 500}
+    assert dict(rows(Z.exact_sizes(df, spec))) == plain == dict(rows(Z.exact_sizes(df.repartition(5), spec, near)))
+    assert dict(rows(Z.exact_sizes(df, CubeSpec(flat("day"))))) == {0: 1, 1: 500}
+
+
 def test_examples_follow_their_tables(spark, sf, tmp_path):
     """Estimates, chunk maps, hits, probabilities and bounds come from the rows given."""
     n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
