@@ -89,6 +89,24 @@ def test_exact_sizes_of_every_kind(spark):
     assert dict(rows(Z.exact_sizes(df, CubeSpec(flat("day"))))) == {0: 1, 1: 500}
 
 
+def _one_row(spark, sf, tmp_path) -> str:
+    spark.read.parquet(f"{sf}/lineitem.parquet").limit(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    return str(tmp_path)
+
+
+def test_chunk_examples_are_of_lineitem(spark, sf, tmp_path):
+    """Benefits of whole views and of chunks come from the parts and suppliers of the rows given."""
+    df = spark.read.parquet(f"{sf}/lineitem.parquet")
+    n, p, s = df.count(), df.select("l_partkey").distinct().count(), df.select("l_suppkey").distinct().count()
+    curve = {r["space"]: (r["whole"], r["filled"]) for r in Q.QUERIES["chunk_curve_example"](spark, sf).collect()}
+    assert curve[3000.0] == (3 * n - p - s - 1,) * 2
+    got = dict(rows(Q.QUERIES["chunk_example"](spark, sf)))
+    assert got["filled"] > got["whole"] == 2 * n - s - 1
+    one = _one_row(spark, sf, tmp_path)
+    assert {r[1:] for r in rows(Q.QUERIES["chunk_curve_example"](spark, one))} == {(0.0, 0.0)}
+    assert dict(rows(Q.QUERIES["chunk_example"](spark, one))) == {"whole": 0.0, "filled": 0.0}
+
+
 def test_examples_follow_their_tables(spark, sf, tmp_path):
     """Estimates, chunk maps, hits, probabilities and bounds come from the rows given."""
     n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
