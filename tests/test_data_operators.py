@@ -107,6 +107,13 @@ def test_chunk_examples_are_of_lineitem(spark, sf, tmp_path):
     assert dict(rows(Q.QUERIES["chunk_example"](spark, one))) == {"whole": 0.0, "filled": 0.0}
 
 
+def test_chunk_pairs_save_tuples_of_lineitem(spark, sf, tmp_path):
+    df = spark.read.parquet(f"{sf}/lineitem.parquet")
+    got = {r[:3]: r[3] for r in rows(Q.QUERIES["chunk_helps_pairs"](spark, sf))}
+    assert len(got) == 37 and got[1, 0, 7] == df.count() - df.select("l_partkey").distinct().count()
+    assert {r[3] for r in rows(Q.QUERIES["chunk_helps_pairs"](spark, _one_row(spark, sf, tmp_path)))} == {0.0}
+
+
 def test_examples_follow_their_tables(spark, sf, tmp_path):
     """Estimates, chunk maps, hits, probabilities and bounds come from the rows given."""
     n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
