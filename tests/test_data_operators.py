@@ -114,6 +114,16 @@ def test_chunk_pairs_save_tuples_of_lineitem(spark, sf, tmp_path):
     assert {r[3] for r in rows(Q.QUERIES["chunk_helps_pairs"](spark, _one_row(spark, sf, tmp_path)))} == {0.0}
 
 
+def test_chunk_savings_are_of_lineitem(spark, sf, tmp_path):
+    p = spark.read.parquet(f"{sf}/lineitem.parquet").select("l_partkey").distinct().count()
+    got = {r[:2]: r[2:] for r in rows(Q.QUERIES["chunk_savings"](spark, sf))}
+    assert sorted(got) == [(1, 0), (2, 0), (3, 0), (3, 1), (3, 2)] and got[1, 0] == (4.0, 1.0, 1.0, p - 1.0)
+    one = _one_row(spark, sf, tmp_path)
+    assert {r[2:] for r in rows(Q.QUERIES["chunk_savings"](spark, one))} == {(1.0, 1.0, 1.0, 0.0)}
+    spark.read.parquet(f"{one}/lineitem.parquet").where("false").write.parquet(f"{tmp_path}/none/lineitem.parquet")
+    assert rows(Q.QUERIES["chunk_savings"](spark, f"{tmp_path}/none")) == []
+
+
 def test_examples_follow_their_tables(spark, sf, tmp_path):
     """Estimates, chunk maps, hits, probabilities and bounds come from the rows given."""
     n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
