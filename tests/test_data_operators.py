@@ -3,13 +3,16 @@
 import re
 from pathlib import Path
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from cubeshelf import experiments  # noqa: F401
 from cubeshelf import queries as Q
 from cubeshelf.operators import answer as A
+from cubeshelf.operators import blocks
 from cubeshelf.operators import sizing as Z
+from cubeshelf.operators.blocks import Joined
 from cubeshelf.operators.chunks import ChunkGrid, choose_chunks, chunk_helps, chunk_sizes, dense_chunks, split_hits
 from cubeshelf.plans.spec import CubeSpec, Measure, flat
 from cubeshelf.sources.tables import SALES, cube, read_any
@@ -74,6 +77,44 @@ def test_sizing_joins_once_and_sends_blocks(spark):
             spark.conf.unset(k)
 
 
+@pytest.mark.parametrize("name", ["curve_density_r4", "curves_star_hier"])
+def test_sizing_joins_by_blocks(spark, name):
+    """Rows travel as blocks to the joins too."""
+    data = "/root/testdata/sf0.01"
+    for k, v in (("spark.sql.autoBroadcastJoinThreshold", "-1"), ("spark.sql.adaptive.autoBroadcastJoinThreshold", "-1")):
+        spark.conf.set(k, v)
+    try:
+        n, before = spark.read.parquet(f"{data}/lineitem.parquet").count(), _shuffled(spark)
+        Q.QUERIES[name](spark, data).collect()
+        assert (_shuffled(spark) - before) / n < 40
+    finally:
+        for k in ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold"):
+            spark.conf.unset(k)
+
+
+def test_sizes_of_joined_tables(spark, monkeypatch):
+    """Keys that are null, missing, repeated or of another width; a table with a table of its own;
+    the first count at the last join and elsewhere; rows of a key that come in many cuts."""
+    facts = [(v % 17 if v % 9 else None, v % 5, v % 7 / 7 * (-1) ** v, "ab"[v % 2]) for v in range(800)]
+    mids = [(v % 13, v % 3 if v % 4 else None, f"m{v}" if v % 6 else None) for v in range(20)]
+    fars = [(v, v // 2) for v in range(2)] + [(1, 9)]
+    tags = [(v % 4 if v else None, "t" * v) for v in range(6)]
+    f = spark.createDataFrame(facts, "f_mid long, f_tag int, x double, flag string")
+    m, z, t = spark.createDataFrame(mids, "m_key int, m_far long, m_name string"), spark.createDataFrame(fars, "z_key long, z_band int"), spark.createDataFrame(tags, "t_key long, t_name string")
+    joined = Joined(f, (("f_mid", Joined(m, (("m_far", z, "z_key"),)), "m_key"), ("f_tag", t, "t_key")))
+    plain = f.join(m, f.f_mid == m.m_key).join(z, F.col("m_far") == z.z_key).join(t, F.col("f_tag") == t.t_key)
+    spec = CubeSpec(flat("f_mid", "f_tag", "x", "m_name", "z_band", "t_name"))
+    want = dict(rows(Z.cube_sizes(plain.withColumn("x", F.col("x") + 0.0), spec).select("view_id", "size")))
+    names = [d.name for d in spec.dims]
+    for k in range(2):
+        near = plain.count(), {c: 9 + (c in (("f_tag",), ("m_name",))[k]) for c in names}
+        assert dict(rows(Z.exact_sizes(joined, spec, near))) == want
+    monkeypatch.setattr(blocks, "ROWS_A_CUT", 10)
+    cut = list(blocks.arrived(iter([blocks.blocks(pa.table({"a": list(range(50)), "b": [1] * 50}), "b", 3), blocks.blocks(pa.table({"c": [1, 1, 2]}), "c", 3, blocks.TABLE)]), ("b", "c"), ["a"]))
+    assert sorted(x for c in cut for x in c["a"].to_pylist()) == sorted([*range(50)] * 2)
+    assert set(dict(rows(Z.exact_sizes(Joined(f, (("f_tag", t.where("false"), "t_key"),)), CubeSpec(flat("x", "t_name")), (0, {"x": 1, "t_name": 1})))).values()) == {0}
+
+
 def test_exact_sizes_of_every_kind(spark):
     """Counts do not hang on the order of columns, on their types, or on what is said about the table."""
     from datetime import date, datetime
