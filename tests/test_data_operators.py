@@ -77,7 +77,7 @@ def test_sizing_joins_once_and_sends_blocks(spark):
             spark.conf.unset(k)
 
 
-@pytest.mark.parametrize("name", ["curve_density_r4", "curves_star_hier"])
+@pytest.mark.parametrize("name", ["curve_density_r4", "curve_filled_r4", "curve_smallest_r4", "curves_star_hier", "pick_density_r4", "pick_smallest_r4"])
 def test_sizing_joins_by_blocks(spark, name):
     """Rows travel as blocks to the joins too."""
     data = "/root/testdata/sf0.01"
