@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cubeshelf.llm import decontam, langid, packing, pii, simhash
-from cubeshelf.llm.common import drop_stage, stage
+from cubeshelf.llm.common import drop_stage, possible, stage
 from cubeshelf.llm.tokens import vocabulary_path
 
 #: Share of a document's words that its language has at least.
@@ -28,10 +28,12 @@ def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document of smallest doc_id of each class of texts alike to 0.8 in five-word
-    shingles. A null doc_id stays; rows that share a doc_id are one document."""
+    shingles. A null doc_id stays; rows that share a doc_id are one document. Texts that surely
+    stay are not shuffled."""
     near = simhash.similar_documents(docs, words=5, similarity=0.8)
-    extra = near.where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(extra, "doc_id", "left_anti").select(*docs.columns)
+    extra = stage(near.where("doc_id <> component_id").select("doc_id").distinct(), "extra")
+    asked, kept = possible(docs, "doc_id", extra)
+    return kept.unionAll(asked.join(extra, "doc_id", "left_anti").select(*docs.columns))
 
 
 def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -9,6 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _OWN_DIR: dict[str, str] = {}
+#: Bits of ``possible``: 4 MB are broadcast, however many keys there are.
+MARKED_BITS = 1 << 25
+#: Bits that ``bitmap_construct_agg`` puts into one value.
+_BITMAP = 1 << 15
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -60,6 +64,24 @@ def width(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200")))
 
 
+def possible(rows: DataFrame, key: str, keys: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """``rows`` whose ``key``, taken as a long, may be among the one column of ``keys``, and the others,
+    which surely are not. A join of the first is exact; the others need no shuffle for it.
+
+    A key sets the bit of its hash, so that rows of other keys are among the first by chance
+    only: a share of (keys / ``MARKED_BITS``) or less, and all of them at worst. ``keys`` and
+    ``rows`` are read twice.
+    """
+    at = lambda c: F.pmod(F.xxhash64(F.col(c).cast("long")), F.lit(MARKED_BITS))
+    part, bit = F.expr(f"cast(at div {_BITMAP} as int)"), F.expr(f"cast(at % {_BITMAP} as int)")
+    dealt = keys.select(at(keys.columns[0]).alias("at")).select(part.alias("part"), bit.alias("bit")).repartition(width(rows.sparkSession), "part")
+    marked = F.broadcast(dealt.groupBy("part").agg(F.bitmap_construct_agg("bit").alias("bits")))
+    asked = rows.select(F.struct(*rows.columns).alias("row"), at(key).alias("at")).withColumn("part", part).join(marked, "part", "left")
+    byte = F.conv(F.hex(F.substring("bits", F.expr(f"cast(at % {_BITMAP} div 8 as int)") + 1, F.lit(1))), 16, 10).cast("int")
+    found = F.coalesce(F.getbit(byte, F.expr("cast(at % 8 as int)")) == 1, F.lit(False))
+    return asked.where(found).select("row.*"), asked.where(~found).select("row.*")
+
+
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """Smallest reachable node of each node that has an edge: (node, component).
 

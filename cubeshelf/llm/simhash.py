@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import connected_components, drop_stage, stage, width
+from .common import connected_components, drop_stage, possible, stage, width
 
 #: Shingles whose bits are counted at once, and fingerprints of a block.
 SHINGLES_AT_ONCE = 1 << 15
@@ -327,8 +327,12 @@ def verified_links(docs: DataFrame, groups: DataFrame, words: int, similarity: f
 
     Of a group all pairs within the radius are checked on the sets themselves unless links
     join them already; a group of more characters than a block is dealt as pairs of blocks.
+    Texts of no group are left out before the join, which would shuffle all of them.
     """
-    texts = stage(docs.select(F.col("doc_id").cast("long").alias("node"), "text").join(groups, "node"), "alike")
+    groups = stage(groups, "groups")
+    mine, _ = possible(docs.select(F.col("doc_id").cast("long").alias("node"), "text"), "node", groups.select("node"))
+    texts = stage(mine.join(groups, "node"), "alike")
+    drop_stage(groups)
     size = texts.groupBy("component").agg(F.ceil(F.sum(F.length("text")) / chars).cast("int").alias("parts"))
     mine = texts.join(size, "component").withColumn("part", F.pmod(F.xxhash64("node"), F.greatest("parts", F.lit(1))).cast("int"))
     cell = F.least("part", "other") * F.col("parts") + F.greatest("part", "other")

@@ -12,7 +12,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from cubeshelf.llm import decontam, ngram_lm, packing, pii, rans, simhash, suffix
+from cubeshelf.llm import common, decontam, ngram_lm, packing, pii, rans, simhash, suffix
 from cubeshelf.llm.common import connected_components
 from cubeshelf.llm.tokens import encoder, forget, vocabulary_path
 
@@ -108,6 +108,51 @@ def test_similar_documents_link_by_shingles(spark):
     assert found == {(d - 1, d) for d, _ in rows[-40:] if want[d] == d - 1}
 
 
+@pytest.mark.parametrize("bits", [1 << 25, 1 << 16, 1])
+def test_possible_rows_hold_all_that_a_join_finds(spark, monkeypatch, bits):
+    """Nothing is lost with few bits either; keys that are null, repeated or of another width; clashing columns."""
+    monkeypatch.setattr(common, "MARKED_BITS", bits)
+    rows = make(spark, [(d, str(d)) for d in [*range(500), 7, -3, None, 1 << 40]]).withColumn("bits", F.lit(1)).withColumn("at", F.col("doc_id"))
+    for keys in ([(d,) for d in range(0, 500, 9)] + [(7,), (7,), (None,), (-3,)], [(1 << 40,)], []):
+        few = spark.createDataFrame(keys, "their long")
+        may, others = common.possible(rows, "doc_id", few)
+        assert may.columns == others.columns == rows.columns
+        text = lambda x: Counter(r[0] for r in x.select("text").collect())
+        assert text(may) + text(others) == text(rows)
+        known = {d for d, in keys if d is not None}
+        assert not known & {r[0] for r in others.select("doc_id").collect()}
+        if bits > 1 << 20:
+            assert {r[0] for r in may.select("doc_id").collect()} - {None} == known & {*range(500), -3, 1 << 40}
+    narrow = rows.select(F.expr("try_cast(at as int)").alias("doc_id"), "text")
+    assert {r[0] for r in common.possible(narrow, "doc_id", spark.createDataFrame([(5,)], "k long"))[0].collect()} >= {5}
+
+
+def test_near_dedup_shuffles_no_unlike_texts(spark):
+    """Texts without a near copy take part in no join's shuffle, whatever is broadcast by size."""
+    import corpus_pipeline
+
+    def shuffled():
+        sc = spark.sparkContext._jsc.sc()
+        sc.listenerBus().waitUntilEmpty(30_000)
+        return sc.statusStore().executorList(False).apply(0).totalShuffleWrite()
+
+    r = random.Random(3)
+    rows = [(k, " ".join(f"{r.getrandbits(40):x}" for _ in range(2000))) for k in range(200)]
+    rows += [(k, rows[k - 200][1] + " more") for k in range(200, 203)]
+    docs = make(spark, rows)
+    settings = ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold")
+    for k in settings:
+        spark.conf.set(k, "-1")
+    try:
+        before = shuffled()
+        kept = corpus_pipeline.keep_one_of_near_copies(spark, docs, "")
+        assert sorted(r[0] for r in kept.collect()) == list(range(200))
+        assert shuffled() - before < 0.3 * sum(len(t) for _, t in rows)
+    finally:
+        for k in settings:
+            spark.conf.unset(k)
+
+
 def test_fingerprints_of_null_ids_link(spark, monkeypatch):
     own = spark.createDataFrame([(1, 0), (None, 3), (2, 15), (None, 1 << 40), (7, 1 << 50)], "doc_id long, fp long")
     monkeypatch.setattr(simhash, "fingerprints", lambda docs, words: own)
